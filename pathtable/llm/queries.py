@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from pathtable.llm import byte_cnn, edit_counts, gif, mixing, packing, pii, quality, secrets
+from pathtable.llm import byte_cnn, edit_counts, gif, mixing, packing, pii, quality, secrets, suffix_tree
 from pathtable.llm.common import table
 
 
@@ -14,6 +14,10 @@ def op1_pii_boosting(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pii.pii_report(table(spark, sf_dir, "documents"))
 
 
+def op2_suffix_tree_scores(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return suffix_tree.lm_report(table(spark, sf_dir, "documents"))
+
+
 def op3_edit_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return edit_counts.edit_report(table(spark, sf_dir, "documents"))
 
@@ -44,6 +48,7 @@ def op10_gif_media(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_pii_boosting": op1_pii_boosting,
+    "op2_suffix_tree_scores": op2_suffix_tree_scores,
     "op3_edit_counts": op3_edit_counts,
     "op4_language_id": op4_language_id,
     "op5_quality_rules": op5_quality_rules,
