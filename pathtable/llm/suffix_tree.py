@@ -31,7 +31,7 @@ from pathtable.llm.common import crc_mod, durable
 
 #: Depth of contexts; least share of all symbols of a kept context (which bounds the tree at DEPTH / SHARE contexts);
 #: least divergence in nats; weight of the suffix's distribution in smoothing.
-DEPTH, SHARE, DIVERGENCE, PRIOR = 8, 1e-5, 0.01, 4.0
+DEPTH, SHARE, DIVERGENCE, PRIOR = 6, 1e-5, 0.01, 4.0
 HELD = (7, 2)
 #: The text's end, and in contexts the word's start and in symbols its end. None of them occurs in a word.
 END, EDGE = b"\n", b" "
@@ -39,7 +39,7 @@ SYMBOLS = 257
 #: Weights of the tree that are tried.
 WEIGHTS = (0.01, 0.03, 0.1, 0.2, 0.35, 0.5, 0.65, 0.8)
 #: Bytes of text of a chunk.
-CHUNK = 6_000_000
+CHUNK = 20_000_000
 
 
 def tokens(text: str | None) -> list[bytes]:
@@ -47,14 +47,16 @@ def tokens(text: str | None) -> list[bytes]:
     return text.encode("utf-8", "surrogatepass").lower().split() if isinstance(text, str) else []
 
 
-def context_counts(words: Iterator[tuple[bytes, int]], depth: int = DEPTH) -> Iterator[dict[bytes, int]]:
-    """Counts of context + next symbol. The last byte of a key is the symbol; EDGE as a symbol is the word's end."""
+def context_counts(words: Iterator[tuple[bytes, int]], levels: tuple[int, ...], within: frozenset[bytes] | None = None) -> Iterator[dict[bytes, int]]:
+    """Counts of context + next symbol for contexts of the lengths given. The last byte of a key is the symbol; EDGE as a symbol
+    is the word's end. With within, only contexts whose next shorter suffix is in it count."""
     got: dict[bytes, int] = defaultdict(int)
     for w, c in words:
         s = EDGE + w + EDGE
         for i in range(1, len(s)):
-            for k in range(0, min(depth, i) + 1):
-                got[s[i - k : i + 1]] += c
+            for k in levels:
+                if k <= i and (within is None or s[i - k + 1 : i] in within):
+                    got[s[i - k : i + 1]] += c
         if len(got) > 400_000:
             yield got
             got = defaultdict(int)
@@ -116,7 +118,25 @@ def lm_report(docs: DataFrame, id_col: str = "doc_id", text: str = "text") -> Da
     d = docs.select(F.col(f"`{id_col}`").cast("long").alias("doc_id"), (crc_mod(F.col(f"`{id_col}`"), m) == r).alias("held_out"), F.col(f"`{text}`").alias("text"))
     size = d.select(F.sum(F.octet_length("text")), F.count(F.lit(1))).first()
     chunks = max(1, -(-(size[0] or 0) // CHUNK), -(-size[1] // 20_000))
-    dealt = d.withColumn("chunk", F.pmod(F.xxhash64("doc_id", "text"), F.lit(chunks)).cast("int")).repartition(chunks, "chunk")
+
+    def packed(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        # texts cross the network as their words, compressed
+        import zstandard
+
+        z = zstandard.ZstdCompressor(level=3)
+        for b in batches:
+            b["text"] = [z.compress(b" ".join(tokens(t))) for t in b["text"]]
+            yield b
+
+    def unpacked(b: pd.DataFrame) -> Iterator[list[bytes]]:
+        import zstandard
+
+        z = zstandard.ZstdDecompressor()
+        for t in b["text"]:
+            yield [*z.decompress(t).split(), END]
+
+    d = d.withColumn("chunk", F.pmod(F.xxhash64("doc_id", "text"), F.lit(chunks)).cast("int"))
+    dealt = d.mapInPandas(packed, "doc_id long, held_out boolean, text binary, chunk int").repartition(chunks, "chunk")
 
     def vocabulary(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         # a partition may hold several chunks, in any order; their words are let go once they are many
@@ -131,10 +151,9 @@ def lm_report(docs: DataFrame, id_col: str = "doc_id", text: str = "text") -> Da
                     yield pd.DataFrame({"chunk": np.full(len(part), k, np.int32), "word": part, "n": [c[w] for w in part]})
 
         for b in batches:
-            for k, h, t in zip(b["chunk"], b["held_out"], b["text"], strict=True):
-                c, w = held[k], tokens(t)
+            for k, h, w in zip(b["chunk"], b["held_out"], unpacked(b), strict=True):
+                c = held[k]
                 room -= len(c)
-                w.append(END)
                 if h:
                     for x in set(w):
                         c[x] += 0
@@ -146,33 +165,42 @@ def lm_report(docs: DataFrame, id_col: str = "doc_id", text: str = "text") -> Da
                 held, room = defaultdict(Counter), 0
         yield from out()
 
-    words = durable(dealt.select("chunk", "held_out", "text").mapInPandas(vocabulary, "chunk int, word binary, n long").groupBy("chunk", "word").agg(F.sum("n").alias("n")))
+    words = durable(dealt.mapInPandas(vocabulary, "chunk int, word binary, n long").groupBy("chunk", "word").agg(F.sum("n").alias("n")))
     vocab = words.groupBy("word").agg(F.sum("n").alias("c"))
     train_tokens, distinct = (x or 0 for x in vocab.where(F.col("c") > 0).select(F.sum("c"), F.count(F.lit(1))).first())
 
-    def count(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        def pairs():
-            for b in batches:
-                for w, c in zip(b["word"], b["c"], strict=True):
-                    if w != END:
-                        yield bytes(w), int(c)
-                    else:
-                        ends[0] += int(c)
-
-        ends = [0]
-        for got in context_counts(pairs()):
-            yield pd.DataFrame({"key": list(got), "n": list(got.values())})
-        if ends[0]:
-            yield pd.DataFrame({"key": [END, EDGE + END], "n": [ends[0]] * 2})
-
-    symbols = vocab.where(F.col("c") > 0).select("word", "c")
-    keys = symbols.mapInPandas(count, "key binary, n long").groupBy("key").agg(F.sum("n").alias("n"))
-    # what the driver gets is bounded: a context and its next symbols are gathered only if frequent enough against all
-    all_symbols = (vocab.where(F.col("c") > 0).select(F.sum(F.col("c") * (F.octet_length("word") + 1))).first()[0]) or 0
+    symbols = durable(vocab.where(F.col("c") > 0).select("word", "c"))
+    # what comes to the driver is bounded: the contexts that are frequent enough against all symbols, level by level, as
+    # no context is more frequent than its suffix
+    all_symbols = symbols.select(F.sum(F.when(F.col("word") == F.lit(END), F.col("c")).otherwise(F.col("c") * (F.octet_length("word") + 1)))).first()[0] or 0
     least = max(1, int(SHARE * all_symbols))
-    contexts = keys.groupBy(F.expr("substring(key, 1, octet_length(key) - 1)").alias("ctx")).agg(F.sum("n").alias("total"), F.collect_list(F.struct("key", "n")).alias("nexts"))
-    rows = contexts.where((F.col("total") >= least) | (F.octet_length("ctx") == 0)).select(F.explode("nexts").alias("x")).select("x.*").collect()
-    tree = Tree(sorted((bytes(k), n) for k, n in rows))
+    rows: list[tuple[bytes, int]] = []
+    frequent: frozenset[bytes] | None = None
+    for levels in ((0, 1, 2), *[(k,) for k in range(3, DEPTH + 1)]):
+
+        def count(batches: Iterator[pd.DataFrame], levels=levels, within=frequent) -> Iterator[pd.DataFrame]:
+            def pairs():
+                for b in batches:
+                    for w, c in zip(b["word"], b["c"], strict=True):
+                        if w != END:
+                            yield bytes(w), int(c)
+                        else:
+                            ends[0] += int(c)
+
+            ends = [0]
+            for got in context_counts(pairs(), levels, within):
+                yield pd.DataFrame({"key": list(got), "n": list(got.values())})
+            if ends[0] and 0 in levels:
+                yield pd.DataFrame({"key": [END, EDGE + END], "n": [ends[0]] * 2})
+
+        keys = symbols.mapInPandas(count, "key binary, n long").groupBy("key").agg(F.sum("n").alias("n"))
+        contexts = keys.groupBy(F.expr("substring(key, 1, octet_length(key) - 1)").alias("ctx")).agg(F.sum("n").alias("total"), F.collect_list(F.struct("key", "n")).alias("nexts"))
+        new = [(bytes(k), n) for k, n in contexts.where((F.col("total") >= least) | (F.octet_length("ctx") == 0)).select(F.explode("nexts").alias("x")).select("x.*").collect()]
+        rows += new
+        frequent = frozenset(k[:-1] for k, _ in new if len(k) - 1 == levels[-1])
+        if not frequent:
+            break
+    tree = Tree(sorted(rows))
 
     floor = math.log10(train_tokens + distinct + 1)
     end_score = math.log10(tree.probs.get(EDGE, tree.probs[b""]).get(END[0], tree.rest.get(EDGE, tree.rest[b""])))
@@ -197,9 +225,7 @@ def lm_report(docs: DataFrame, id_col: str = "doc_id", text: str = "text") -> Da
         at = {bytes(w): i for i, w in enumerate(t["word"])}
         known, base, lm = t["known"].to_numpy(), t["base"].to_numpy(), t["lm"].to_numpy()
         rows = []
-        for i, h, x in zip(d["doc_id"], d["held_out"], d["text"], strict=True):
-            w = tokens(x)
-            w.append(END)
+        for i, h, w in zip(d["doc_id"], d["held_out"], unpacked(d), strict=True):
             ix = np.fromiter(map(at.__getitem__, w), np.int64, len(w))
             rows.append((i, h, len(w), int(known[ix].sum()), train_tokens, math.fsum(base[ix]), math.fsum(lm[ix])))
         out = pd.DataFrame(rows, columns=["doc_id", "held_out", "n_tokens", "n_known", "train_tokens", "base_score", "score"])
