@@ -52,36 +52,80 @@ def _mixed(h: np.ndarray) -> np.ndarray:
     return h ^ (h >> np.uint64(33))
 
 
-def word_hashes(raw: bytes) -> np.ndarray:
-    """A 64-bit hash of each word: Horner sums of mixed bytes, by prefix sums over the whole text."""
+#: Bytes hashed at once; longer texts are cut at a blank.
+AT_ONCE = 2_000_000
+
+
+def word_hashes(raw: bytes) -> tuple[np.ndarray, np.ndarray]:
+    """A 64-bit hash and the first byte's place of each word: sums of mixed bytes times powers, by prefix sums."""
+    out, places, at = [], [], 0
+    while at < len(raw):
+        end = min(len(raw), at + AT_ONCE)
+        while end < len(raw) and not _BLANK[raw[end]]:
+            end += 1
+        h, p = _block_hashes(raw[at:end])
+        out.append(h)
+        places.append(p + at)
+        at = end
+    return (np.concatenate(out), np.concatenate(places)) if out else (np.zeros(0, np.uint64), np.zeros(0, np.int64))
+
+
+def _block_hashes(raw: bytes) -> tuple[np.ndarray, np.ndarray]:
     b = _LOWER[np.frombuffer(raw, np.uint8)]
     inside = ~_BLANK[b]
     edge = np.diff(np.concatenate(([0], inside.view(np.int8), [0])))
     start, stop = np.flatnonzero(edge == 1), np.flatnonzero(edge == -1)
     if not len(start):
-        return np.zeros(0, np.uint64)
-    # place of each byte in its word; its weight is a power of one odd number
-    place = np.arange(len(b)) - np.repeat(start, np.diff(np.append(start, len(b)))) if start[0] == 0 else np.concatenate((np.zeros(start[0], np.int64), np.arange(start[0], len(b)) - np.repeat(start, np.diff(np.append(start, len(b))))))
-    longest = int((stop - start).max())
-    powers = np.ones(longest + 1, np.uint64)
-    if longest:
-        powers[1:] = np.cumprod(np.full(longest, _MIX[256]), dtype=np.uint64)
-    term = np.where(inside, _MIX[b] * powers[np.minimum(place, longest)], np.uint64(0))
-    sums = np.concatenate((np.zeros(1, np.uint64), np.cumsum(term, dtype=np.uint64)))
-    return _mixed((sums[stop] - sums[start]) + (stop - start).astype(np.uint64) * _MIX[257])
-
-
-def shingles(text: str | None) -> np.ndarray:
-    """The sorted distinct shingle hashes of a text."""
-    w = word_hashes(text.encode("utf-8", "surrogatepass")) if isinstance(text, str) else np.zeros(0, np.uint64)
-    if not len(w):
-        return w
-    k = min(WORDS, len(w))
+        return np.zeros(0, np.uint64), start
+    size = stop - start
+    # each byte's place in its word; its weight is a power of one odd number
+    letters = b[inside]
+    first = np.cumsum(size) - size
+    place = np.arange(len(letters)) - np.repeat(first, size)
+    powers = np.ones(int(size.max()), np.uint64)
+    powers[1:] = np.cumprod(np.full(len(powers) - 1, _MIX[256]), dtype=np.uint64)
+    sums = np.add.reduceat(_MIX[letters] * powers[place], first)
+    return _mixed(sums + size.astype(np.uint64) * _MIX[257]), start
+
+
+def _windows(w: np.ndarray, k: int) -> np.ndarray:
     n = len(w) - k + 1
     h = np.full(n, np.uint64(k)) * _MIX[258]
     for j in range(k):
         h = _mixed(h * _MIX[259] + w[j : j + n])
-    return np.unique(h)
+    return h
+
+
+def shingle_sets(texts: list[str | bytes | None]) -> list[np.ndarray]:
+    """The sorted distinct shingle hashes of each text; many texts are hashed in one go."""
+    raws = [t if isinstance(t, bytes) else t.encode("utf-8", "surrogatepass") if isinstance(t, str) else b"" for t in texts]
+    out: list[np.ndarray] = []
+    group: list[bytes] = []
+    held = 0
+    for r in [*raws, None]:
+        if r is None or held + len(r) > AT_ONCE and group:
+            out += _group_sets(group)
+            group, held = [], 0
+        if r is not None:
+            group.append(r)
+            held += len(r) + 1
+    return out
+
+
+def _group_sets(raws: list[bytes]) -> list[np.ndarray]:
+    w, at = word_hashes(b" ".join(raws))
+    ends = np.cumsum([len(r) + 1 for r in raws]) if raws else np.zeros(0, np.int64)
+    cut = np.concatenate(([0], np.searchsorted(at, ends)))
+    full = _windows(w, WORDS) if len(w) >= WORDS else np.zeros(0, np.uint64)
+    out = []
+    for lo, hi in zip(cut, cut[1:], strict=False):
+        n = hi - lo
+        out.append(np.unique(full[lo : hi - WORDS + 1]) if n >= WORDS else _windows(w[lo:hi], n) if n else w[:0])
+    return out
+
+
+def shingles(text: str | None) -> np.ndarray:
+    return shingle_sets([text])[0]
 
 
 def needed(a, b):
@@ -89,22 +133,24 @@ def needed(a, b):
     return -(-PERCENT * (a + b) // (100 + PERCENT))
 
 
-def prefix(h: np.ndarray, heavy: np.ndarray) -> np.ndarray:
-    """The first n - ceil(t n) + 1 shingles in the order: light ones by hash, then heavy ones, the most frequent last.
+class Order:
+    """The fixed order of shingles: light ones by hash, then the heavy ones given, the most frequent last."""
 
-    heavy is in that order of frequency.
-    """
-    keep = len(h) - -(-PERCENT * len(h) // 100) + 1
-    if not len(heavy):
-        return h[:keep]
-    order = np.argsort(heavy, kind="stable")
-    at = np.minimum(np.searchsorted(heavy, h, sorter=order), len(heavy) - 1)
-    rank = np.where(heavy[order[at]] == h, order[at] + 1, 0)
-    light = h[rank == 0]
-    if len(light) >= keep:
-        return light[:keep]
-    loud = h[rank > 0][np.argsort(rank[rank > 0], kind="stable")]
-    return np.concatenate((light, loud))[:keep]
+    def __init__(self, heavy: np.ndarray):
+        self.rank = np.argsort(heavy, kind="stable")
+        self.sorted = heavy[self.rank]
+
+    def prefix(self, h: np.ndarray) -> np.ndarray:
+        """The first n - ceil(t n) + 1 shingles of a set sorted by hash."""
+        keep = len(h) - -(-PERCENT * len(h) // 100) + 1
+        if not len(self.sorted):
+            return h[:keep]
+        at = np.minimum(np.searchsorted(self.sorted, h), len(self.sorted) - 1)
+        loud = self.sorted[at] == h
+        light = h[~loud]
+        if len(light) >= keep:
+            return light[:keep]
+        return np.concatenate((light, h[loud][np.argsort(self.rank[at[loud]], kind="stable")]))[:keep]
 
 
 def width(n: int) -> int:
@@ -113,10 +159,9 @@ def width(n: int) -> int:
 
 
 def bitmap(h: np.ndarray, bits: int) -> np.ndarray:
-    out = np.zeros(bits // 8, np.uint8)
-    at = (h >> np.uint64(7)) & np.uint64(bits - 1)
-    np.bitwise_or.at(out, (at >> np.uint64(3)).astype(np.intp), np.uint8(1) << (at & np.uint64(7)).astype(np.uint8))
-    return out
+    on = np.zeros(bits, bool)
+    on[((h >> np.uint64(7)) & np.uint64(bits - 1)).astype(np.intp)] = True
+    return np.packbits(on, bitorder="little")
 
 
 class SignatureTree:
@@ -232,7 +277,14 @@ def components(edges: DataFrame, a: str = "a", b: str = "b") -> DataFrame:
             return e.groupBy("u").agg(F.min("v").alias("component")).select(F.col("u").alias("node"), "component").union(tops)
 
 
-_INFO = "id long, n long, bits binary, hashes binary"
+_INFO = "id long, n long, bits binary, words binary"
+
+
+def _opened(words) -> list[bytes]:
+    import zstandard
+
+    z = zstandard.ZstdDecompressor()
+    return [z.decompress(w) for w in words]
 
 
 def linked(docs: DataFrame, id_col: str = "doc_id", text: str = "text") -> tuple[DataFrame, DataFrame, DataFrame]:
@@ -245,7 +297,7 @@ def linked(docs: DataFrame, id_col: str = "doc_id", text: str = "text") -> tuple
         for b in batches:
             for lo in range(0, len(b), 2000):
                 part = b.iloc[lo : lo + 2000]
-                hs = [shingles(t) for t in part["text"]]
+                hs = shingle_sets(part["text"].tolist())
                 prints = [hashlib.blake2b(h.tobytes(), digest_size=16).digest() if len(h) else None for h in hs]
                 rows = pd.DataFrame({"id": part["id"].astype("Int64"), "n": [len(h) for h in hs], "print": prints})
                 rows["heavy"] = None
@@ -265,15 +317,14 @@ def linked(docs: DataFrame, id_col: str = "doc_id", text: str = "text") -> tuple
 
     classes = rows.where(F.col("print").isNotNull()).groupBy("print").agg(F.min("id").alias("class"))
     heads = classes.where(F.col("class").isNotNull()).select(F.col("class").alias("id")).distinct()
-    # a class is stood for by the rows of its smallest id
-    chosen = d.join(heads, "id")
+    order = Order(last)
 
     def postings(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for b in batches:
-            for lo in range(0, len(b), 2000):
-                part = b.iloc[lo : lo + 2000]
-                hs = [shingles(t) for t in part["text"]]
-                ps = [prefix(h, last) if len(h) else h for h in hs]
+            for lo in range(0, len(b), 1000):
+                part = b.iloc[lo : lo + 1000]
+                hs = shingle_sets(part["text"].tolist())
+                ps = [order.prefix(h) if len(h) else h for h in hs]
                 k = [len(p) for p in ps]
                 yield pd.DataFrame({"h": np.concatenate([*ps, np.zeros(0, np.uint64)]).view(np.int64), "id": np.repeat(part["id"].to_numpy(np.int64), k), "n": np.repeat([len(h) for h in hs], k)})
 
@@ -330,44 +381,72 @@ def linked(docs: DataFrame, id_col: str = "doc_id", text: str = "text") -> tuple
             run(tail[:, 1], tail[:, 2])
         yield from flush()
 
-    posts = chosen.mapInPandas(postings, "h long, id long, n long")
+    # a class is stood for by the rows of its smallest id; the narrow rows are joined, not the texts
+    posts = d.where(F.col("id").isNotNull()).mapInPandas(postings, "h long, id long, n long").join(heads, "id", "left_semi")
     units = posts.repartition("h").sortWithinPartitions("h", "n", "id").mapInPandas(runs, "unit long, members array<long>")
     units = units.select(F.md5(F.concat_ws(",", "members").cast("binary")).alias("unit"), "members").dropDuplicates(["unit"])
     placed = durable(units.select("unit", F.explode("members").alias("id")))
 
+    def packed(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        import zstandard
+
+        z = zstandard.ZstdCompressor(level=3)
+        for b in batches:
+            b["words"] = [z.compress(b" ".join(t.encode("utf-8", "surrogatepass").lower().split()) if isinstance(t, str) else b"") for t in b["text"]]
+            yield b[["id", "words"]]
+
     def info(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for b in batches:
-            for lo in range(0, len(b), 2000):
-                part = b.iloc[lo : lo + 2000]
-                hs = [shingles(t) for t in part["text"]]
-                yield pd.DataFrame({"id": part["id"], "n": [len(h) for h in hs], "bits": [bitmap(h, width(len(h))).tobytes() for h in hs], "hashes": [h.tobytes() for h in hs]})
+            for lo in range(0, len(b), 1000):
+                part = b.iloc[lo : lo + 1000]
+                hs = shingle_sets(_opened(part["words"]))
+                yield pd.DataFrame({"id": part["id"], "n": [len(h) for h in hs], "bits": [bitmap(h, width(len(h))).tobytes() for h in hs], "words": part["words"]})
 
-    sets_ = durable(d.join(placed.select("id").distinct(), "id").mapInPandas(info, _INFO))
+    small = d.where(F.col("id").isNotNull()).mapInPandas(packed, "id long, words binary")
+    sets_ = durable(small.join(placed.select("id").distinct(), "id", "left_semi").mapInPandas(info, _INFO))
     light = sets_.select("id", "n", "bits")
 
     def candidates(comps: DataFrame, forest: bool) -> DataFrame:
-        def of(g: pd.DataFrame) -> pd.DataFrame:
-            got = unit_pairs(g["id"].to_numpy(np.int64), g["n"].to_numpy(np.int64), g["bits"].tolist(), g["comp"].to_numpy(np.int64), forest)
-            return pd.DataFrame(got, columns=["a", "b"], dtype=np.int64)
+        def of(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+            """Sorted by unit; a unit may go on in the next batch."""
+            tail: pd.DataFrame | None = None
+
+            def found(g: pd.DataFrame) -> Iterator[pd.DataFrame]:
+                unit = g["unit"].to_numpy()
+                cut = [0, *(np.flatnonzero(unit[1:] != unit[:-1]) + 1).tolist(), len(g)]
+                ids, n, comp, bits = g["id"].to_numpy(np.int64), g["n"].to_numpy(np.int64), g["comp"].to_numpy(np.int64), g["bits"].tolist()
+                got = {p for lo, hi in zip(cut, cut[1:], strict=False) if hi - lo > 1 for p in unit_pairs(ids[lo:hi], n[lo:hi], bits[lo:hi], comp[lo:hi], forest)}
+                yield pd.DataFrame(sorted(got), columns=["a", "b"], dtype=np.int64)
+
+            for b in batches:
+                g = b if tail is None else pd.concat([tail, b], ignore_index=True)
+                unit = g["unit"].to_numpy()
+                last = int(np.searchsorted(unit, unit[-1])) if len(g) else 0
+                if last:
+                    yield from found(g.iloc[:last])
+                tail = g.iloc[last:]
+            if tail is not None and len(tail):
+                yield from found(tail)
 
         rows = placed.join(comps.withColumnRenamed("node", "id"), "id", "left").select("unit", "id", F.coalesce("component", "id").alias("comp"))
         # units whose documents are all connected have nothing left to say
         open_ = rows.groupBy("unit").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo < hi").select("unit")
-        rows = rows.join(open_, "unit").join(light, "id")
-        return rows.groupBy("unit").applyInPandas(of, "a long, b long").distinct()
+        rows = rows.join(open_, "unit").join(light, "id").select("unit", "id", "n", "comp", "bits")
+        return rows.repartition("unit").sortWithinPartitions("unit").mapInPandas(of, "a long, b long").distinct()
 
     def verified(pairs: DataFrame) -> DataFrame:
         def check(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
             for b in batches:
                 keep = []
-                for x, y in zip(b["x"], b["y"], strict=True):
-                    p, q = np.frombuffer(x, np.uint64), np.frombuffer(y, np.uint64)
-                    both = len(np.intersect1d(p, q, assume_unique=True))
-                    keep.append(100 * both >= PERCENT * (len(p) + len(q) - both))
+                for lo in range(0, len(b), 1000):
+                    part = b.iloc[lo : lo + 1000]
+                    for p, q in zip(shingle_sets(_opened(part["x"])), shingle_sets(_opened(part["y"])), strict=True):
+                        both = len(np.intersect1d(p, q, assume_unique=True))
+                        keep.append(100 * both >= PERCENT * (len(p) + len(q) - both))
                 yield b.loc[keep, ["a", "b"]]
 
-        left = sets_.select(F.col("id").alias("a"), F.col("hashes").alias("x"))
-        right = sets_.select(F.col("id").alias("b"), F.col("hashes").alias("y"))
+        left = sets_.select(F.col("id").alias("a"), F.col("words").alias("x"))
+        right = sets_.select(F.col("id").alias("b"), F.col("words").alias("y"))
         return pairs.join(left, "a").join(right, "b").select("a", "b", "x", "y").mapInPandas(check, "a long, b long").distinct()
 
     none = d.sparkSession.createDataFrame([], "node long, component long")
