@@ -18,7 +18,7 @@ from pathtable.sources.catalog import Catalog
 
 ALGORITHMS = ("theta", "index_nl", "broadcast_search", "prefix_hash", "stack_merge", "sort_merge", "bucket_range", "prefix_explode")
 #: Most contexts that the driver turns into key ranges, and most that are broadcast to be searched.
-RANGES, SEARCHED = 2_000, 5_000_000
+RANGES, SEARCHED = 200, 5_000_000
 
 
 def lengths(cat: Catalog, pairs: set[tuple[int, int]]) -> dict[int, list[int]]:

@@ -9,7 +9,7 @@ from collections.abc import Iterator
 from dataclasses import dataclass, field
 
 import pandas as pd
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from pathtable.functions import dewey
@@ -90,8 +90,10 @@ def trade(spark: SparkSession, sf_dir: str) -> Store:
     cu = customer.select("c_custkey", F.col("ord").alias("up"), F.col("path").alias("up_path"))
     order = t("orders").join(cu, F.col("o_custkey") == F.col("c_custkey")).select("o_orderkey", "o_orderstatus", "o_totalprice", "o_orderdate", "o_orderpriority", dewey.child(F.col("up"), 5, F.col("o_orderkey")).alias("ord"), F.concat("up_path", F.lit("/order")).alias("path"))
     ou = order.select("o_orderkey", F.col("ord").alias("up"), F.col("path").alias("up_path"))
-    line = t("lineitem").join(ou, F.col("l_orderkey") == F.col("o_orderkey")).select(
-        "l_linenumber", "l_partkey", "l_suppkey", "l_quantity", "l_extendedprice", "l_discount", "l_tax", "l_returnflag", "l_linestatus", "l_shipdate", dewey.child(F.col("up"), 4, F.col("l_linenumber"), F.col("l_partkey"), F.col("l_suppkey")).alias("ord"), F.concat("up_path", F.lit("/lineitem")).alias("path")
+    # rows may agree in all key columns; their rank among equals tells them apart
+    same = Window.partitionBy("l_orderkey", "l_linenumber", "l_partkey", "l_suppkey").orderBy("l_extendedprice", "l_quantity", "l_discount", "l_tax", "l_returnflag", "l_linestatus", "l_shipdate")
+    line = t("lineitem").withColumn("nth", F.row_number().over(same)).join(ou, F.col("l_orderkey") == F.col("o_orderkey")).select(
+        "l_linenumber", "l_partkey", "l_suppkey", "l_quantity", "l_extendedprice", "l_discount", "l_tax", "l_returnflag", "l_linestatus", "l_shipdate", dewey.child(F.col("up"), 4, F.col("l_linenumber"), F.col("l_partkey"), F.col("l_suppkey"), F.col("nth")).alias("ord"), F.concat("up_path", F.lit("/lineitem")).alias("path")
     )
     me = lambda **kw: _node(F.col("ord"), F.col("path"), None, **kw)
     day = lambda c: F.date_format(c, "yyyy-MM-dd")
