@@ -53,9 +53,9 @@ def context_counts(words: Iterator[tuple[bytes, int]], levels: tuple[int, ...],
     got: dict[bytes, int] = defaultdict(int)
     for w, c in words:
         s = EDGE + w + EDGE
-        for i in range(1, len(s)):
-            for k in levels:
-                if k <= i and (within is None or s[i - k + 1 : i] in within):
+        for k in levels:
+            for i in range(max(1, k), len(s)):
+                if within is None or s[i - k + 1 : i] in within:
                     got[s[i - k : i + 1]] += c
         if len(got) > 400_000:
             yield got
@@ -97,18 +97,19 @@ class Tree:
             for b, x in d.items():
                 out[b] = (x + PRIOR * below.get(b, other)) / (n + PRIOR)
             self.probs[ctx] = out
+        self.logs = {c: {b: math.log10(p) for b, p in d.items()} for c, d in self.probs.items()}
+        self.log_rest = {c: math.log10(p) for c, p in self.rest.items()}
 
     def score(self, word: bytes) -> float:
         """log10 of a word's probability, its end included."""
-        s, out, ctx = EDGE + word + EDGE, 0.0, EDGE
-        probs, rest, depth = self.probs, self.rest, self.depth
+        s, out = EDGE + word + EDGE, 0.0
+        logs, rest, depth = self.logs, self.log_rest, self.depth
         for i in range(1, len(s)):
-            while ctx not in probs:
+            ctx = s[i - depth : i] if i > depth else s[:i]
+            while (d := logs.get(ctx)) is None:
                 ctx = ctx[1:]
-            b = s[i]
-            p = probs[ctx].get(b)
-            out += math.log10(p if p is not None else rest[ctx])
-            ctx = s[max(0, i + 1 - depth) : i + 1]
+            p = d.get(s[i])
+            out += rest[ctx] if p is None else p
         return out
 
 
@@ -183,7 +184,7 @@ def lm_report(docs: DataFrame, id_col: str = "doc_id", text: str = "text") -> Da
                 for b in batches:
                     for w, c in zip(b["word"], b["c"], strict=True):
                         if w != END:
-                            yield bytes(w), int(c)
+                            yield w, c
                         else:
                             ends[0] += int(c)
 
@@ -208,7 +209,7 @@ def lm_report(docs: DataFrame, id_col: str = "doc_id", text: str = "text") -> Da
     def scored(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for b in batches:
             c = b["c"]
-            ws = [bytes(w) for w in b["word"]]
+            ws = b["word"].tolist()
             yield pd.DataFrame({"word": ws, "c": c, "tree": [end_score if w == END else tree.score(w) for w in ws]})
 
     table = durable(vocab.mapInPandas(scored, "word binary, c long, tree double"))
@@ -222,7 +223,7 @@ def lm_report(docs: DataFrame, id_col: str = "doc_id", text: str = "text") -> Da
     local = words.select("chunk", "word").join(table, "word")
 
     def score(key, d: pd.DataFrame, t: pd.DataFrame) -> pd.DataFrame:
-        at = {bytes(w): i for i, w in enumerate(t["word"])}
+        at = dict(zip(t["word"], range(len(t)), strict=True))
         known, base, lm = t["known"].to_numpy(), t["base"].to_numpy(), t["lm"].to_numpy()
         rows = []
         for i, h, w in zip(d["doc_id"], d["held_out"], unpacked(d), strict=True):
