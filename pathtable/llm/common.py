@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import gc
+
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -46,3 +48,9 @@ def durable(df: DataFrame, spark: SparkSession | None = None) -> DataFrame:
             named = tempfile.mkdtemp(prefix="ckpt")
         sc.setCheckpointDir(named)
     return df.checkpoint(eager=True)
+
+
+def release(spark: SparkSession) -> None:
+    """Let Spark's cleaner drop the shuffle files that nothing refers to any more; it learns of them when the JVM collects garbage."""
+    gc.collect()
+    spark.sparkContext._jvm.System.gc()

@@ -30,7 +30,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from pathtable.llm.common import durable
+from pathtable.llm.common import durable, release
 
 #: Words of a shingle; similarity in percent.
 WORDS, PERCENT = 5, 80
@@ -244,17 +244,21 @@ def unit_pairs(ids: np.ndarray, sizes: np.ndarray, maps: list[bytes], comps: np.
             x = up
         return x
 
-    out = []
+    out: list[tuple[int, int]] = []
+    named: list[np.ndarray] = []
     for x, y in tree.pairs():
         if not forest:
             some = comps[x] != comps[y]
             out += [(int(min(a, b)), int(max(a, b))) for a, b in zip(ids[x[some]], ids[y[some]], strict=True)]
             continue
-        for a, b in zip(x.tolist(), y.tolist(), strict=True):
-            p, q = find(int(comps[a])), find(int(comps[b]))
+        named.append(np.stack((np.minimum(ids[x], ids[y]), np.maximum(ids[x], ids[y]), comps[x], comps[y]), 1))
+    if named:
+        # pairs are taken in one order, by ids, so that overlapping units name the same ones
+        for a, b, p, q in sorted(map(tuple, np.concatenate(named).tolist())):
+            p, q = find(p), find(q)
             if p != q:
                 root[p] = q
-                out.append((int(min(ids[a], ids[b])), int(max(ids[a], ids[b]))))
+                out.append((a, b))
     return out
 
 
@@ -386,6 +390,7 @@ def linked(docs: DataFrame, id_col: str = "doc_id", text: str = "text") -> tuple
     units = posts.repartition("h").sortWithinPartitions("h", "n", "id").mapInPandas(runs, "unit long, members array<long>")
     units = units.select(F.md5(F.concat_ws(",", "members").cast("binary")).alias("unit"), "members").dropDuplicates(["unit"])
     placed = durable(units.select("unit", F.explode("members").alias("id")))
+    release(d.sparkSession)
 
     def packed(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         import zstandard
@@ -404,6 +409,7 @@ def linked(docs: DataFrame, id_col: str = "doc_id", text: str = "text") -> tuple
 
     small = d.where(F.col("id").isNotNull()).mapInPandas(packed, "id long, words binary")
     sets_ = durable(small.join(placed.select("id").distinct(), "id", "left_semi").mapInPandas(info, _INFO))
+    release(d.sparkSession)
     light = sets_.select("id", "n", "bits")
 
     def candidates(comps: DataFrame, forest: bool) -> DataFrame:
@@ -450,10 +456,15 @@ def linked(docs: DataFrame, id_col: str = "doc_id", text: str = "text") -> tuple
         return pairs.join(left, "a").join(right, "b").select("a", "b", "x", "y").mapInPandas(check, "a long, b long").distinct()
 
     none = d.sparkSession.createDataFrame([], "node long, component long")
-    edges = durable(verified(candidates(none, True)))
+    pairs = durable(candidates(none, True))
+    release(d.sparkSession)
+    edges = durable(verified(pairs))
+    release(d.sparkSession)
     comps = durable(components(edges))
-    more = verified(candidates(comps, False))
-    edges = durable(edges.union(more).distinct())
+    rest = durable(candidates(comps, False).join(pairs, ["a", "b"], "left_anti"))
+    release(d.sparkSession)
+    edges = durable(edges.union(verified(rest)).distinct())
+    release(d.sparkSession)
     members = rows.select(F.col("id").alias("doc_id"), "n", "print").join(classes, "print", "left").select("doc_id", "n", "class")
     return members, edges, durable(components(edges))
 

@@ -27,7 +27,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from pathtable.llm.common import crc_mod, durable
+from pathtable.llm.common import crc_mod, durable, release
 
 #: Depth of contexts; least share of all symbols of a kept context (which bounds the tree at DEPTH / SHARE contexts);
 #: least divergence in nats; weight of the suffix's distribution in smoothing.
@@ -167,6 +167,7 @@ def lm_report(docs: DataFrame, id_col: str = "doc_id", text: str = "text") -> Da
         yield from out()
 
     words = durable(dealt.mapInPandas(vocabulary, "chunk int, word binary, n long").groupBy("chunk", "word").agg(F.sum("n").alias("n")))
+    release(d.sparkSession)
     vocab = words.groupBy("word").agg(F.sum("n").alias("c"))
     train_tokens, distinct = (x or 0 for x in vocab.where(F.col("c") > 0).select(F.sum("c"), F.count(F.lit(1))).first())
 
@@ -213,6 +214,7 @@ def lm_report(docs: DataFrame, id_col: str = "doc_id", text: str = "text") -> Da
             yield pd.DataFrame({"word": ws, "c": c, "tree": [end_score if w == END else tree.score(w) for w in ws]})
 
     table = durable(vocab.mapInPandas(scored, "word binary, c long, tree double"))
+    release(d.sparkSession)
     # the weight: likelihood of the training tokens for each choice, in one pass over the vocabulary
     own, lone = F.pow(F.lit(10.0), F.col("tree")), F.col("c") / F.lit(float(max(1, train_tokens + distinct)))
     sums = table.where(F.col("c") > 0).select(*[F.sum(F.col("c") * F.log10((1 - x) * lone + x * own)).alias(f"w{i}") for i, x in enumerate(WEIGHTS)]).first()
