@@ -30,7 +30,8 @@ def word_count(text: Column) -> Column:
 def source_targets(sizes: DataFrame) -> DataFrame:
     """(source, source_size) -> also target. Filling the weighted shares up to their caps in closed form.
 
-    Sources are ranked by cap / weight; the level is the first one that lies under the cap of its own rank.
+    Sources are ranked by cap / weight; the level is the first one that lies under the cap of its own rank,
+    which is the highest of those that do.
     The rows are one a source, so the single ordered pass is over a summary.
     """
     order = Window.orderBy(F.col("source").asc_nulls_last())
@@ -44,7 +45,7 @@ def source_targets(sizes: DataFrame) -> DataFrame:
         F.sum("weight").over(by.rowsBetween(0, Window.unboundedFollowing)).alias("left"),
         F.sum("source_size").over(Window.partitionBy()).alias("total"),
     ).withColumn("level", (F.col("total") * F.lit(SHARE) - F.col("before")) / F.col("left"))
-    lvl = lvl.withColumn("level", F.min(F.when(F.col("level") <= F.col("cap") / F.col("weight"), F.col("level"))).over(Window.partitionBy()))
+    lvl = lvl.withColumn("level", F.max(F.when(F.col("level") <= F.col("cap") / F.col("weight"), F.col("level"))).over(Window.partitionBy()))
     return lvl.select("source", "source_size", F.least(F.col("cap").cast("double"), F.col("level") * F.col("weight")).alias("target"))
 
 
@@ -102,7 +103,7 @@ def oracle(docs: str = "documents", columns: str | None = None) -> str:
     ranked AS (SELECT *, row_number() OVER (ORDER BY source NULLS LAST) AS rn FROM src),
     weighed AS (SELECT *, CASE rn % 3 WHEN 1 THEN 3 WHEN 2 THEN 1 ELSE 2 END AS weight, 2 * source_size AS cap FROM ranked),
     levels AS (SELECT *, (sum(source_size) OVER () * 1.5::DOUBLE - coalesce(sum(cap) OVER (ORDER BY cap::DOUBLE / weight, rn ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0)) / sum(weight) OVER (ORDER BY cap::DOUBLE / weight, rn ROWS BETWEEN CURRENT ROW AND UNBOUNDED FOLLOWING) AS lv FROM weighed),
-    targets AS (SELECT source, source_size, least(cap::DOUBLE, (SELECT min(lv) FROM levels WHERE lv <= cap::DOUBLE / weight) * weight) AS target FROM levels),
+    targets AS (SELECT source, source_size, least(cap::DOUBLE, (SELECT max(lv) FROM levels WHERE lv <= cap::DOUBLE / weight) * weight) AS target FROM levels),
     placed AS (SELECT k.*, t.source_size, t.target, row_number() OVER (PARTITION BY k.source ORDER BY b, s, mix_size, doc_id NULLS FIRST, rid) AS rank,
         ('0x' || substr(md5('mix|' || coalesce('s' || k.source, 'n')), 1, 8))::BIGINT / 4294967296.0::DOUBLE AS u FROM keyed k JOIN targets t ON k.source IS NOT DISTINCT FROM t.source),
     taken AS (SELECT *, least(2, floor(rank * (CASE WHEN source_size > 0 THEN target / source_size ELSE 0 END) + u) - floor((rank - 1) * (CASE WHEN source_size > 0 THEN target / source_size ELSE 0 END) + u))::BIGINT AS copies FROM placed)

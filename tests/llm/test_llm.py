@@ -283,15 +283,35 @@ def test_components(spark):
 def test_mix_hits_targets(spark):
     d = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
     src = {r.doc_id: r.source for r in d.collect()}
-    taken, target = Counter(), {}
+    taken, target, largest = Counter(), {}, Counter()
     for r in mixing.mix_report(d).collect():
         assert r.taken <= 2 * r.size
         taken[src[r.doc_id]] += r.taken
         target[src[r.doc_id]] = r.target
-    assert all(abs(taken[s] - t) <= 0.03 * t for s, t in target.items())
+        largest[src[r.doc_id]] = max(largest[src[r.doc_id]], r.size)
+    assert all(t > 0 and abs(taken[s] - t) <= largest[s] for s, t in target.items())
     assert math.isclose(sum(target.values()), 1.5 * sum(r.size for r in mixing.mix_report(d).collect()))
 
 
+def test_targets_equal_resharing(spark):
+    sizes = {"a": 10, "b": 500, "c": 40, "d": 900, None: 7, "e": 0}
+    got = {r.source: r.target for r in mixing.source_targets(spark.createDataFrame(list(sizes.items()), "source string, source_size long")).collect()}
+    order = ["a", "b", "c", "d", "e", None]
+    weight = {s: (3, 1, 2)[i % 3] for i, s in enumerate(order)}
+    target, full, left = dict.fromkeys(order, 0.0), set(), 1.5 * sum(sizes.values())
+    while left > 1e-9:
+        free = [s for s in order if s not in full]
+        share = left / sum(weight[s] for s in free)
+        left = 0.0
+        for s in free:
+            target[s] += share * weight[s]
+            if target[s] >= 2 * sizes[s]:
+                left += target[s] - 2 * sizes[s]
+                target[s] = 2.0 * sizes[s]
+                full.add(s)
+    assert all(math.isclose(got[s], target[s], rel_tol=1e-9, abs_tol=1e-9) for s in order)
+
+
 # --- 9
 
 
