@@ -178,7 +178,7 @@ def lm_report(docs: DataFrame, id_col: str = "doc_id", text: str = "text") -> Da
     least = max(1, int(SHARE * all_symbols))
     rows: list[tuple[bytes, int]] = []
     frequent: frozenset[bytes] | None = None
-    for levels in ((0, 1, 2), *[(k,) for k in range(3, DEPTH + 1)]):
+    for levels in ((0, 1, 2, 3), *[(k,) for k in range(4, DEPTH + 1)]):
 
         def count(batches: Iterator[pd.DataFrame], levels=levels, within=frequent) -> Iterator[pd.DataFrame]:
             def pairs():
@@ -230,7 +230,7 @@ def lm_report(docs: DataFrame, id_col: str = "doc_id", text: str = "text") -> Da
         rows = []
         for i, h, w in zip(d["doc_id"], d["held_out"], unpacked(d), strict=True):
             ix = np.fromiter(map(at.__getitem__, w), np.int64, len(w))
-            rows.append((i, h, len(w), int(known[ix].sum()), train_tokens, math.fsum(base[ix]), math.fsum(lm[ix])))
+            rows.append((i, h, len(w), int(known[ix].sum()), train_tokens, float(base[ix].sum()), float(lm[ix].sum())))
         out = pd.DataFrame(rows, columns=["doc_id", "held_out", "n_tokens", "n_known", "train_tokens", "base_score", "score"])
         out["doc_id"] = out["doc_id"].astype("Int64")
         return out
