@@ -1,25 +1,27 @@
-"""Probabilistic suffix tree: variable-length contexts kept by divergence tests, smoothed, scored by their longest suffix.
-
-Symbols are the bytes of a word and its end; a context is the stretch of the word read so far, back to a fixed depth, the
-word's start included. So all context counts follow from the vocabulary with its counts, which is one distributed
-aggregate, and a word's log-probability is the same wherever it stands. A context stays if it is frequent enough against
-the whole and its next-symbol distribution diverges enough from that of its suffix; shorter suffixes of a kept context
-stay too. Distributions are smoothed by that of the suffix, down to the uniform one. The text's end is a word of its own.
-A word's probability is then a mixture of the tree's and of the additive estimate from the vocabulary, which keeps long
-random strings comparable: like the additive model, it has one event for all unseen words. The weight of the tree is the one
-under which the training tokens, each left out of its own count, are likeliest.
-
-Plan: documents are dealt to chunks of a bounded size; a chunk gives its distinct words, the vocabulary is joined to them
-by word, and each chunk gets its own small table of word scores back. No row is made for a single token.
-
-Defined cases: null and empty texts have only the end token; without training documents nothing is known and the tree is
-its root; an empty table gives an empty table; repeated rows are counted and scored one by one.
+"""Probabilistic suffix tree over token sequences: contexts of previous words, kept by count and divergence, longest suffix decides.
+
+A context is a run of the tokens before a token, the text's start included, and reaches over word boundaries. Level by level,
+contexts of k tokens are counted on the training texts where their suffix's key was frequent enough. A context stays if it
+was seen LEAST times and the log-likelihood ratio of its next tokens against the shorter suffix (count times divergence) is
+at least GAIN: both bounds are absolute, so more text keeps more contexts. A kept context's distribution is smoothed by that
+of its suffix with as much weight as it has distinct next tokens, down to the additive estimate of single tokens. The text's
+end is a token. A text's score is the even mixture, over whole texts, of the tree and of the additive model: never more than
+log10 2 below the additive one, above it as soon as the order of the words is likely.
+
+Plan: texts are dealt to chunks of a bounded size. A level's keys are emitted by chunk with local counts, summed by key in
+hash partitions, and only counts that differ from the chunk's own go back to it; so do the kept contexts, to the chunks that
+hold them. The tree is never on the driver. Tokens and keys are 64-bit hashes.
+
+Tree and context_counts are the tree over the bytes of words on the driver; lm_report does not use them.
+
+Defined cases: null and empty texts have only the end token; without training documents nothing is known and no context is
+kept; an empty table gives an empty table; repeated rows are counted and scored one by one.
 """
 
 from __future__ import annotations
 
 import math
-from collections import Counter, defaultdict
+from collections import defaultdict
 from collections.abc import Iterator
 
 import numpy as np
@@ -28,18 +30,21 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from pathtable.llm.common import crc_mod, durable, release
+from pathtable.llm.signature_join import _MIX, _mixed, word_hashes
 
-#: Depth of contexts; least share of all symbols of a kept context (which bounds the tree at DEPTH / SHARE contexts);
+#: Most tokens of a context; least count of a context; least count times divergence in nats.
+ORDER, LEAST, GAIN = 3, 8, 10.0
+#: Of Tree: depth of contexts; least share of all symbols of a kept context (which bounds the tree at DEPTH / SHARE contexts);
 #: least divergence in nats; weight of the suffix's distribution in smoothing.
 DEPTH, SHARE, DIVERGENCE, PRIOR = 6, 1e-5, 0.01, 4.0
 HELD = (7, 2)
 #: The text's end, and in contexts the word's start and in symbols its end. None of them occurs in a word.
 END, EDGE = b"\n", b" "
 SYMBOLS = 257
-#: Weights of the tree that are tried.
-WEIGHTS = (0.01, 0.03, 0.1, 0.2, 0.35, 0.5, 0.65, 0.8)
-#: Bytes of text of a chunk.
-CHUNK = 20_000_000
+#: Hashes of the text's start and end, which are no words.
+FIRST, LAST = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F)
+#: Bytes of text of a chunk (a worker holds some hundred bytes a token of it); rows of a hash partition.
+CHUNK, ROWS = 5_000_000, 400_000
 
 
 def tokens(text: str | None) -> list[bytes]:
@@ -113,127 +118,198 @@ class Tree:
         return out
 
 
+class Chunk:
+    """The tokens of a chunk's texts in a row, and what is known of their keys by level."""
+
+    def __init__(self, texts: list[bytes], held: np.ndarray):
+        hs = [word_hashes(t)[0] for t in texts]
+        self.sizes = np.array([len(h) for h in hs], np.int64) + 1
+        self.starts = np.cumsum(self.sizes + 1) - self.sizes - 1
+        self.h = np.concatenate([x for h in hs for x in (np.array([FIRST]), h, np.array([LAST]))]) if hs else np.zeros(0, np.uint64)
+        self.train = np.repeat(~held, self.sizes + 1)
+        self.open = np.ones(len(self.h), bool)
+        self.open[self.starts] = False
+        self.levels: list[tuple[np.ndarray, np.ndarray, np.ndarray]] = []  # distinct keys, counts, key number by place or -1
+
+    def number(self, keys: np.ndarray, places: np.ndarray) -> None:
+        uniq, inv = np.unique(keys, return_inverse=True)
+        at = np.full(len(self.h), -1, np.int32)
+        at[places] = inv
+        self.levels.append((uniq, np.bincount(inv, self.train[places], len(uniq)).astype(np.int64), at))
+
+    def first(self) -> None:
+        self.number(self.h, np.arange(len(self.h)))
+
+    def deeper(self) -> np.ndarray:
+        """The next level's keys, at the places whose context is frequent; gives the context's number by key."""
+        uniq, n, at = self.levels[-1]
+        before = np.full(len(at), -1, np.int32)
+        before[1:] = at[:-1]
+        places = np.flatnonzero(self.open & (before >= 0) & (n[before] >= LEAST)) if len(uniq) else np.zeros(0, np.int64)
+        ctx = before[places]
+        self.number(_mixed(uniq[ctx] * _MIX[259] + self.h[places] + np.uint64(len(self.levels))), places)
+        out = np.zeros(len(self.levels[-1][0]), np.int32)
+        out[self.levels[-1][2][places]] = ctx
+        return out
+
+    def learn(self, level: int, keys: np.ndarray, counts: np.ndarray) -> None:
+        uniq, n, _ = self.levels[level]
+        n[np.searchsorted(uniq, keys)] = counts
+
+    def mix(self, level: int, p: np.ndarray, ctx_keys: np.ndarray, kinds: np.ndarray) -> np.ndarray:
+        """Probabilities by place under contexts of one token more, where such a context is kept."""
+        uniq, n, at = self.levels[level - 1]
+        t = np.zeros(len(uniq), np.float64)
+        t[np.searchsorted(uniq, ctx_keys)] = kinds
+        places = np.flatnonzero(self.levels[level][2] >= 0)
+        ctx = at[places - 1]
+        places, ctx = places[t[ctx] > 0], ctx[t[ctx] > 0]
+        out = p.copy()
+        out[places] = (self.levels[level][1][self.levels[level][2][places]] + t[ctx] * p[places]) / (n[ctx] + t[ctx])
+        return out
+
+
+ROW = "kind byte, level byte, chunk int, key long, ctx long, n long, p double"
+#: Kinds of rows: a key's count, a context asked for by a chunk, a part of a context's sums, a kept context, sums of a level.
+KEY, ASKED, PART, KEPT, TOTAL = range(5)
+
+
+def _rows(kind: int, level: int, chunk, key, ctx=0, n=0, p=0.0) -> pd.DataFrame:
+    d = pd.DataFrame({"key": np.asarray(key).view(np.int64) if np.ndim(key) else np.array([key], np.int64)})
+    return d.assign(kind=np.int8(kind), level=np.int8(level), chunk=np.int32(chunk) if np.ndim(chunk) == 0 else chunk, ctx=ctx, n=n, p=p)[["kind", "level", "chunk", "key", "ctx", "n", "p"]]
+
+
+def _whole(batches: Iterator[pd.DataFrame], kind: int) -> tuple[pd.DataFrame, pd.DataFrame]:
+    """A partition's rows of a kind and the others."""
+    d = list(batches)
+    d = pd.concat(d, ignore_index=True) if d else _rows(0, 0, 0, np.zeros(0, np.int64))
+    return d[d["kind"] == kind], d[d["kind"] != kind]
+
+
+def _summed(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    """Keys of a partition summed: counts other than the chunk's own, parts of the contexts' sums, sums of the level."""
+    d, others = _whole(batches, KEY)
+    yield others
+    if d.empty:
+        return
+    level = int(d["level"].iloc[0])
+    key, first, inv = np.unique(d["key"].to_numpy(), return_index=True, return_inverse=True)
+    own = d["n"].to_numpy()
+    x = np.bincount(inv, own, len(key)).astype(np.int64)
+    back = x[inv] != own
+    yield _rows(KEY, level, d["chunk"].to_numpy()[back], d["key"].to_numpy()[back], 0, x[inv][back])
+    seen = x > 0
+    if not level:
+        word = seen & (key != FIRST.view(np.int64))
+        yield _rows(TOTAL, 0, 0, 0, int(word.sum()), int(x[word].sum()))
+        return
+    ctx, at = np.unique(d["ctx"].to_numpy()[first][seen], return_inverse=True)
+    x = x[seen]
+    yield _rows(PART, level, np.bincount(at, minlength=len(ctx)).astype(np.int32), ctx, 0, np.bincount(at, x, len(ctx)).astype(np.int64), np.bincount(at, x * np.log(x / d["p"].to_numpy()[first][seen]), len(ctx)))
+
+
+def _settled(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    """The contexts of a partition that stay, for each chunk that asked, with their distinct next tokens as n."""
+    parts, asked = _whole(batches, PART)
+    if parts.empty or asked.empty:
+        return
+    g = parts.groupby("key").agg(t=("chunk", "sum"), n=("n", "sum"), p=("p", "sum"))
+    g = g[(g["n"] >= LEAST) & (g["p"] - g["n"] * np.log(g["n"]) >= GAIN)]
+    a = asked[asked["key"].isin(g.index)]
+    yield _rows(KEPT, int(parts["level"].iloc[0]), a["chunk"].to_numpy(), a["key"].to_numpy(), 0, g["t"].reindex(a["key"]).to_numpy())
+
+
 def lm_report(docs: DataFrame, id_col: str = "doc_id", text: str = "text") -> DataFrame:
     """doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score for each row of docs."""
     m, r = HELD
     d = docs.select(F.col(f"`{id_col}`").cast("long").alias("doc_id"), (crc_mod(F.col(f"`{id_col}`"), m) == r).alias("held_out"), F.col(f"`{text}`").alias("text"))
     size = d.select(F.sum(F.octet_length("text")), F.count(F.lit(1))).first()
     chunks = max(1, -(-(size[0] or 0) // CHUNK), -(-size[1] // 20_000))
+    spark = d.sparkSession
 
     def packed(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        # texts cross the network as their words, compressed
+        # texts cross the network compressed
         import zstandard
 
         z = zstandard.ZstdCompressor(level=3)
         for b in batches:
-            b["text"] = [z.compress(b" ".join(tokens(t))) for t in b["text"]]
+            b["text"] = [z.compress(t.encode("utf-8", "surrogatepass") if isinstance(t, str) else b"") for t in b["text"]]
             yield b
 
-    def unpacked(b: pd.DataFrame) -> Iterator[list[bytes]]:
-        import zstandard
-
-        z = zstandard.ZstdDecompressor()
-        for t in b["text"]:
-            yield [*z.decompress(t).split(), END]
-
     d = d.withColumn("chunk", F.pmod(F.xxhash64("doc_id", "text"), F.lit(chunks)).cast("int"))
-    dealt = d.mapInPandas(packed, "doc_id long, held_out boolean, text binary, chunk int").repartition(chunks, "chunk")
-
-    def vocabulary(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        # a partition may hold several chunks, in any order; their words are let go once they are many
-        held: dict[int, Counter] = defaultdict(Counter)
-        room = 0
+    dealt = durable(d.mapInPandas(packed, "doc_id long, held_out boolean, text binary, chunk int"))
 
-        def out():
-            for k, c in held.items():
-                words = list(c)
-                for lo in range(0, len(words), 50_000):
-                    part = words[lo : lo + 50_000]
-                    yield pd.DataFrame({"chunk": np.full(len(part), k, np.int32), "word": part, "n": [c[w] for w in part]})
+    def opened(d: pd.DataFrame, got: pd.DataFrame, level: int, floor: float) -> tuple[Chunk, np.ndarray, np.ndarray, np.ndarray | None]:
+        """The chunk with keys up to level, counts and probabilities up to the level before; also the last contexts."""
+        import zstandard
 
-        for b in batches:
-            for k, h, w in zip(b["chunk"], b["held_out"], unpacked(b), strict=True):
-                c = held[k]
-                room -= len(c)
-                if h:
-                    for x in set(w):
-                        c[x] += 0
-                else:
-                    c.update(w)
-                room += len(c)
-            if room > 800_000:
-                yield from out()
-                held, room = defaultdict(Counter), 0
-        yield from out()
-
-    words = durable(dealt.mapInPandas(vocabulary, "chunk int, word binary, n long").groupBy("chunk", "word").agg(F.sum("n").alias("n")))
-    release(d.sparkSession)
-    vocab = words.groupBy("word").agg(F.sum("n").alias("c"))
-    train_tokens, distinct = (x or 0 for x in vocab.where(F.col("c") > 0).select(F.sum("c"), F.count(F.lit(1))).first())
-
-    symbols = durable(vocab.where(F.col("c") > 0).select("word", "c"))
-    # what comes to the driver is bounded: the contexts that are frequent enough against all symbols, level by level, as
-    # no context is more frequent than its suffix
-    all_symbols = symbols.select(F.sum(F.when(F.col("word") == F.lit(END), F.col("c")).otherwise(F.col("c") * (F.octet_length("word") + 1)))).first()[0] or 0
-    least = max(1, int(SHARE * all_symbols))
-    rows: list[tuple[bytes, int]] = []
-    frequent: frozenset[bytes] | None = None
-    for levels in ((0, 1, 2, 3), *[(k,) for k in range(4, DEPTH + 1)]):
-
-        def count(batches: Iterator[pd.DataFrame], levels=levels, within=frequent) -> Iterator[pd.DataFrame]:
-            def pairs():
-                for b in batches:
-                    for w, c in zip(b["word"], b["c"], strict=True):
-                        if w != END:
-                            yield w, c
-                        else:
-                            ends[0] += int(c)
-
-            ends = [0]
-            for got in context_counts(pairs(), levels, within):
-                yield pd.DataFrame({"key": list(got), "n": list(got.values())})
-            if ends[0] and 0 in levels:
-                yield pd.DataFrame({"key": [END, EDGE + END], "n": [ends[0]] * 2})
-
-        keys = symbols.mapInPandas(count, "key binary, n long").groupBy("key").agg(F.sum("n").alias("n"))
-        contexts = keys.groupBy(F.expr("substring(key, 1, octet_length(key) - 1)").alias("ctx")).agg(F.sum("n").alias("total"), F.collect_list(F.struct("key", "n")).alias("nexts"))
-        new = [(bytes(k), n) for k, n in contexts.where((F.col("total") >= least) | (F.octet_length("ctx") == 0)).select(F.explode("nexts").alias("x")).select("x.*").collect()]
-        rows += new
-        frequent = frozenset(k[:-1] for k, _ in new if len(k) - 1 == levels[-1])
-        if not frequent:
-            break
-    tree = Tree(sorted(rows))
-
-    floor = math.log10(train_tokens + distinct + 1)
-    end_score = math.log10(tree.probs.get(EDGE, tree.probs[b""]).get(END[0], tree.rest.get(EDGE, tree.rest[b""])))
-
-    def scored(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for b in batches:
-            c = b["c"]
-            ws = b["word"].tolist()
-            yield pd.DataFrame({"word": ws, "c": c, "tree": [end_score if w == END else tree.score(w) for w in ws]})
-
-    table = durable(vocab.mapInPandas(scored, "word binary, c long, tree double"))
-    release(d.sparkSession)
-    # the weight: likelihood of the training tokens for each choice, in one pass over the vocabulary
-    own, lone = F.pow(F.lit(10.0), F.col("tree")), F.col("c") / F.lit(float(max(1, train_tokens + distinct)))
-    sums = table.where(F.col("c") > 0).select(*[F.sum(F.col("c") * F.log10((1 - x) * lone + x * own)).alias(f"w{i}") for i, x in enumerate(WEIGHTS)]).first()
-    weight = max(zip(WEIGHTS, sums, strict=True), key=lambda x: -math.inf if x[1] is None else x[1])[0]
-    base = F.log10(F.col("c") + 1.0) - F.lit(floor)
-    mixed = F.log10((1 - weight) * (F.col("c") + 1.0) / F.lit(float(train_tokens + distinct + 1)) + weight * own)
-    table = table.select("word", (F.col("c") > 0).alias("known"), base.alias("base"), mixed.alias("lm"))
-    local = words.select("chunk", "word").join(table, "word")
-
-    def score(key, d: pd.DataFrame, t: pd.DataFrame) -> pd.DataFrame:
-        at = dict(zip(t["word"], range(len(t)), strict=True))
-        known, base, lm = t["known"].to_numpy(), t["base"].to_numpy(), t["lm"].to_numpy()
-        rows = []
-        for i, h, w in zip(d["doc_id"], d["held_out"], unpacked(d), strict=True):
-            ix = np.fromiter(map(at.__getitem__, w), np.int64, len(w))
-            rows.append((i, h, len(w), int(known[ix].sum()), train_tokens, float(base[ix].sum()), float(lm[ix].sum())))
-        out = pd.DataFrame(rows, columns=["doc_id", "held_out", "n_tokens", "n_known", "train_tokens", "base_score", "score"])
-        out["doc_id"] = out["doc_id"].astype("Int64")
-        return out
+        z = zstandard.ZstdDecompressor()
+        c = Chunk([z.decompress(t) for t in d["text"]], d["held_out"].to_numpy(bool))
+        c.first()
+        p = base = np.zeros(0)
+        ctx = None
+        for k in range(level):
+            rows = got[got["level"] == k]
+            for kind in (KEY, KEPT):
+                part = rows[rows["kind"] == kind]
+                keys, n = part["key"].to_numpy(np.int64).view(np.uint64), part["n"].to_numpy()
+                if kind == KEY:
+                    c.learn(k, keys, n)
+                    if not k:
+                        p = base = ((c.levels[0][1] + 1) / floor)[c.levels[0][2]]
+                elif k:
+                    p = c.mix(k, p, keys, n)
+            if k < ORDER:
+                ctx = c.deeper()
+        return c, base, p, ctx
+
+    def emitted(level: int, floor: float):
+        def emit(d: pd.DataFrame, got: pd.DataFrame) -> pd.DataFrame:
+            if d.empty:
+                return _rows(KEY, level, 0, np.zeros(0, np.int64))
+            c, _, p, ctx = opened(d, got, level, floor)
+            chunk = d["chunk"].iloc[0]
+            uniq, n, at = c.levels[level]
+            if ctx is None:
+                return _rows(KEY, 0, chunk, uniq, 0, n)
+            lower = np.zeros(len(uniq))
+            lower[at[at >= 0]] = p[at >= 0]
+            above = c.levels[level - 1][0]
+            return pd.concat([_rows(KEY, level, chunk, uniq, above[ctx].view(np.int64), n, lower), _rows(ASKED, level, chunk, above[np.unique(ctx)])])
+
+        return emit
+
+    # a level's rows are dealt by key; the partitions follow the input
+    parts = max(1, -(-(size[0] or 0) // (6 * ROWS)))
+    known = spark.createDataFrame([], ROW)
+    floor, train_tokens = 1.0, 0
+    for level in range(ORDER + 1):
+        local = dealt.groupBy("chunk").cogroup(known.groupBy("chunk")).applyInPandas(emitted(level, floor), ROW)
+        summed = durable(local.repartition(parts, "key").mapInPandas(_summed, ROW))
+        release(spark)
+        new = summed.where(F.col("kind") == KEY)
+        if level:
+            new = new.union(summed.where(F.col("kind").isin(ASKED, PART)).repartition(parts, "key").mapInPandas(_settled, ROW))
+        else:
+            distinct, train_tokens = (x or 0 for x in summed.where(F.col("kind") == TOTAL).select(F.sum("ctx"), F.sum("n")).first())
+            floor = float(train_tokens + distinct + 1)
+        known = durable(known.union(new))
+        release(spark)
+
+    def score(d: pd.DataFrame, got: pd.DataFrame) -> pd.DataFrame:
+        columns = ["doc_id", "held_out", "n_tokens", "n_known", "train_tokens", "base_score", "score"]
+        if d.empty:
+            return pd.DataFrame(columns=columns)
+        c, base, p, _ = opened(d, got, ORDER + 1, floor)
+        known_at = (c.levels[0][1] > 0)[c.levels[0][2]]
+
+        def total(x: np.ndarray) -> np.ndarray:
+            x = np.where(c.open, x, 0)
+            return np.add.reduceat(x, c.starts)
+
+        b, t = total(np.log10(base)), total(np.log10(p))
+        out = pd.DataFrame({"doc_id": d["doc_id"].astype("Int64"), "held_out": d["held_out"], "n_tokens": c.sizes, "n_known": total(known_at.astype(np.int64))})
+        return out.assign(train_tokens=train_tokens, base_score=b, score=np.logaddexp(b * np.log(10), t * np.log(10)) / np.log(10) - np.log10(2))[columns]
 
     schema = "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double"
-    return dealt.groupBy("chunk").cogroup(local.groupBy("chunk")).applyInPandas(score, schema)
+    return dealt.groupBy("chunk").cogroup(known.groupBy("chunk")).applyInPandas(score, schema)

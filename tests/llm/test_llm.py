@@ -114,6 +114,33 @@ def test_tree_is_a_distribution_and_learns_contexts():
     assert t.score(b"abab") > t.score(b"aabb") and any(len(c) > 1 for c in t.known)
 
 
+def test_order_of_words_decides(spark):
+    d = spark.read.parquet("/root/testdata/sf0.01/documents.parquet").select("doc_id", "text")
+    held = [r for r in d.collect() if zlib.crc32(str(r.doc_id).encode()) % 7 == 2 and len(r.text or "") > 200]
+    random.seed(5)
+    mixed = []
+    for r in held:
+        w = r.text.split()
+        random.shuffle(w)
+        # the copy's id is held out as well
+        i = next(i for i in range(10**6 + r.doc_id * 100, 10**6 + r.doc_id * 100 + 100) if zlib.crc32(str(i).encode()) % 7 == 2)
+        mixed.append((i, " ".join(w), r.doc_id))
+    got = {r.doc_id: r for r in suffix_tree.lm_report(d.union(spark.createDataFrame([m[:2] for m in mixed], d.schema))).collect()}
+    pairs = [(got[o], got[i]) for i, _, o in mixed]
+    assert len(pairs) > 50 and all(math.isclose(a.base_score, b.base_score) for a, b in pairs)
+    assert sum(a.score for a, _ in pairs) > sum(a.base_score for a, _ in pairs) + 0.05 * sum(a.n_tokens for a, _ in pairs)
+    assert sum(a.score > b.score for a, b in pairs) > 0.9 * len(pairs)
+
+
+def test_scores_do_not_depend_on_chunks(spark, docs, monkeypatch):
+    one = {r.doc_id: r for r in suffix_tree.lm_report(docs).collect()}
+    monkeypatch.setattr(suffix_tree, "CHUNK", 60_000)
+    many = {r.doc_id: r for r in suffix_tree.lm_report(docs).collect()}
+    assert one.keys() == many.keys()
+    for i, r in one.items():
+        assert r[:5] == many[i][:5] and math.isclose(r.score, many[i].score, rel_tol=1e-9) and math.isclose(r.base_score, many[i].base_score, rel_tol=1e-9)
+
+
 # --- 3
 
 
