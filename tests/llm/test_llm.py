@@ -141,6 +141,15 @@ def test_scores_do_not_depend_on_chunks(spark, docs, monkeypatch):
         assert r[:5] == many[i][:5] and math.isclose(r.score, many[i].score, rel_tol=1e-9) and math.isclose(r.base_score, many[i].base_score, rel_tol=1e-9)
 
 
+def test_context_bounds_are_absolute(spark):
+    # the same evidence keeps a context however much other text there is
+    rare = [(i, "zig zag zog") for i in range(0, 40)]
+    for n in (200, 20_000):
+        noise = [(1000 + i, f"a{i % 97} b{i % 89} c{i % 83} d{i % 79}") for i in range(n)]
+        rows = {r.doc_id: r for r in suffix_tree.lm_report(spark.createDataFrame(rare + noise, "doc_id long, text string")).collect()}
+        assert rows[0].score > rows[0].base_score + 3
+
+
 # --- 3
 
 
