@@ -17,19 +17,20 @@ from pathtable.llm.common import fresh, table, words
 
 #: Buckets of words, and as many of word pairs. The weights travel as one literal of 2 * BUCKETS numbers.
 BUCKETS = 4096
-#: Bound of the labelled sample that the trusted multinomial is fitted on.
-TRUSTED = 20_000
 #: A document is kept when its mean weight is at least this many thousandths of a nat.
 THRESHOLD = -100
 #: Base rules (fixed by the contract).
 LEAST_WORDS, REPEAT_PERCENT = 50, 50
 
 
-def buckets(w: Column) -> Column:
-    """Bucket numbers of all words and of all neighbouring pairs of an array of words."""
-    h = F.transform(w, lambda x: F.crc32(x.cast("binary")))
+def hashes(w: Column) -> Column:
+    return F.transform(w, lambda x: F.crc32(x.cast("binary")))
+
+
+def buckets(h: Column) -> Column:
+    """Bucket numbers of all words and of all neighbouring pairs, from the hashes of a text's words."""
     one = F.transform(h, lambda x: x % BUCKETS)
-    two = F.when(F.size(w) > 1, F.zip_with(F.slice(h, 1, F.size(w) - 1), F.slice(h, 2, F.size(w) - 1), lambda a, b: (a * 31 + b) % BUCKETS + BUCKETS))
+    two = F.when(F.size(h) > 1, F.zip_with(F.slice(h, 1, F.size(h) - 1), F.slice(h, 2, F.size(h) - 1), lambda a, b: (a * 31 + b) % BUCKETS + BUCKETS))
     return F.concat(one, F.coalesce(two, F.array().cast("array<bigint>")))
 
 
@@ -65,11 +66,13 @@ def base_columns(docs: DataFrame, keep: list[str], names: list[str], text: str =
 def weights(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text: str = "text") -> list[int]:
     """Thousandths of a nat for each bucket; two counts a bucket come to the driver, whatever the corpus."""
     trusted = labels.where(F.col("quality") == 1).select(F.col("doc_id").alias("t_id")).where(F.col("t_id").isNotNull()).distinct()
-    trusted = trusted.orderBy(F.crc32(F.col("t_id").cast("string").cast("binary")), "t_id").limit(TRUSTED)
-    trusted = F.broadcast(trusted.select("t_id", F.lit(1).alias("t_in")))  # at most TRUSTED ids
-    d = docs.select(F.col(f"`{id_col}`").alias("d_id"), buckets(words(F.col(f"`{text}`"))).alias("bs"))
-    d = d.join(trusted, F.col("d_id") == F.col("t_id"), "left")
-    rows = d.select(F.col("t_in"), F.explode("bs").alias("b")).groupBy("b").agg(F.count(F.lit(1)).alias("raw"), F.count("t_in").alias("good")).collect()
+    trusted = trusted.select("t_id", F.lit(1).alias("t_in"))
+    d = docs.select(F.col(f"`{id_col}`").alias("d_id"), F.col(f"`{text}`").alias("d_text"))
+    # by shuffle whatever the number of trusted ids; only that side is held, a partition at a time
+    d = d.join(trusted.hint("shuffle_hash"), F.col("d_id") == F.col("t_id"), "left")
+    # the hashes are a column of their own, or each use of them would compute them again
+    d = d.select("t_in", hashes(words(F.col("d_text"))).alias("hs"))
+    rows = d.select(F.col("t_in"), F.explode(buckets(F.col("hs"))).alias("b")).groupBy("b").agg(F.count(F.lit(1)).alias("raw"), F.count("t_in").alias("good")).collect()
     raw, good = [0] * (2 * BUCKETS), [0] * (2 * BUCKETS)
     for b, r, g in rows:
         raw[b], good[b] = r, g
@@ -96,6 +99,7 @@ def judged(docs: DataFrame, labels: DataFrame, keep: list[str] | None = None, id
     table_ = F.split(F.lit(",".join(map(str, w))), ",").cast("array<bigint>")  # folded to one literal by the optimizer
     base = base_columns(docs, keep, names, text)
     grams = F.when(F.col(names[0]) > 0, F.col(names[0]) * 2 - 1).otherwise(0)
+    base = base.withColumn(names[6], hashes(F.col(names[6])))
     total = F.aggregate(buckets(F.col(names[6])), F.lit(0).cast("bigint"), lambda a, b: a + F.get(table_, b.cast("int")))
     out = base.withColumn(names[7], total).withColumn(names[8], grams).withColumn(names[9], ~F.col(names[5]) & (F.col(names[7]) >= F.col(names[8]) * THRESHOLD))
     return out.drop(names[6]), names

@@ -200,6 +200,19 @@ def test_no_letters_is_undetermined():
 # --- 5
 
 
+def test_all_trusted_rows_count(spark):
+    n = 30_000
+    d = spark.range(n).selectExpr("id as doc_id", "concat('w', id % 5, ' v') as text")
+    w = quality.weights(d, spark.range(0, n - 100).selectExpr("id as doc_id", "1 as quality"))
+    raw, good = [0] * (2 * quality.BUCKETS), [0] * (2 * quality.BUCKETS)
+    for i in range(n):
+        a, b = zlib.crc32(f"w{i % 5}".encode()), zlib.crc32(b"v")
+        for k in (a % quality.BUCKETS, b % quality.BUCKETS, (a * 31 + b) % quality.BUCKETS + quality.BUCKETS):
+            raw[k] += 1
+            good[k] += i < n - 100
+    assert w == quality.ratios(raw, good)
+
+
 def test_quality_keeps_good_and_drops_junk(docs, labels):
     got = {r.doc_id: r for r in quality.judged(docs, labels, ["doc_id"])[0].collect()}
     lab = {r.doc_id: r.quality for r in labels.collect()}
