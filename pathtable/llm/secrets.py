@@ -28,7 +28,8 @@ _ANCHORED = {
     "access": re.compile(r"AKIA[A-Z0-9]+"),
     "tagged": re.compile(r"(?:gh[pousr]|npm)_[A-Za-z0-9]{36}(?![A-Za-z0-9])"),
     "jwt": re.compile(r"eyJ[A-Za-z0-9_-]{8,}\.eyJ[A-Za-z0-9_-]{8,}\.[A-Za-z0-9_-]{16,}"),
-    "pem": re.compile(r"-----BEGIN (?:[A-Z]+ ){0,3}PRIVATE KEY-----"),
+    # to the END line of the same label; without one before the next dashes, to the end of the base64 lines
+    "pem": re.compile(r"-----BEGIN ((?:[A-Z]+ ){0,3}PRIVATE KEY)-----(?:(?:(?!-----)[\s\S])*-----END \1-----|(?:\r?\n[A-Za-z0-9+/=]+(?=[\r\n]|\Z))*)"),
 }
 _HEX_RUN = re.compile(r"[0-9a-f]+")
 #: Keywords of the automaton (in lower case) and the kind whose pattern starts there.

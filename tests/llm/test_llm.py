@@ -246,6 +246,16 @@ def test_secrets_base_and_checksums(docs):
     assert secrets.masked(f"a {good} b") == "a <tagged> b"
 
 
+def test_mask_covers_the_key_body():
+    body = "\n".join(["MIIEpAIBAAKCAQEA" + "x" * 48, "Ab+/" * 16, "Zz8="])
+    for label in ("", "RSA ", "ENCRYPTED "):
+        head, tail = f"-----BEGIN {label}PRIVATE KEY-----\n", f"\n-----END {label}PRIVATE KEY-----"
+        assert secrets.masked(f"a {head}{body}{tail} b") == "a <pem> b"
+        assert secrets.masked(f"a {head}Proc-Type: 4,ENCRYPTED\nDEK-Info: AES-256-CBC,00\n\n{body}{tail} b") == "a <pem> b"
+        assert secrets.masked(f"a {head}{body}\nplain words follow") == "a <pem>\nplain words follow"
+        assert secrets.masked(f"{head}{body}\n-----END OTHER-----") == "<pem>\n-----END OTHER-----"
+
+
 # --- 7
 
 
