@@ -67,9 +67,9 @@ def _money(c: str) -> Column:
 def _finish(spark: SparkSession, name: str, rows: DataFrame, doc: Column | None = None) -> Store:
     rows = durable(rows.withColumn("doc", F.lit(0).cast("long") if doc is None else doc))
     nodes, cat = build(rows)
-    tag = F.element_at(F.create_map(*[x for r in cat.rows.values() for x in (F.lit(r.path_id), F.lit(r.tag))]), F.col("path_id")) if len(cat.rows) <= 400 else F.lit(None)
-    depth = F.element_at(F.create_map(*[x for r in cat.rows.values() for x in (F.lit(r.path_id), F.lit(r.depth))]), F.col("path_id")) if len(cat.rows) <= 400 else F.lit(None)
-    nodes = nodes.select("ord", "path_id", depth.cast("int").alias("depth"), tag.alias("tag"), "doc", "text", F.col("text").try_cast("double").alias("num"), "attrs")
+    known = spark.createDataFrame([(r.path_id, r.tag, r.depth) for r in cat.rows.values()], "path_id int, tag string, depth int")
+    nodes = nodes.join(F.broadcast(known), "path_id")  # one row a path, as in build
+    nodes = nodes.select("ord", "path_id", "depth", "tag", "doc", "text", F.col("text").try_cast("double").alias("num"), "attrs")
     return Store(name, durable(nodes), cat)
 
 

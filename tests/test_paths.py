@@ -203,3 +203,15 @@ def test_operators(spark, sf, duck, same, name):
 def test_scoreboard():
     got = measure.scoreboard({"a": {"x": 1.0, "y": 3.0}, "b": {"x": 2.0, "y": 1.0}, "c": {"x": 1.0, "y": None}}, "x", "y")
     assert (got["wins"], got["losses"], got["ran_both"]) == (1, 1, 2) and got["median_win"] == 200
+
+
+def test_many_paths_keep_tags_and_depths(spark):
+    from pathtable.functions import dewey
+    from pathtable.sources import shred
+
+    top = spark.range(1).selectExpr("'/r' as path").withColumn("ord", dewey.component(1))
+    below = spark.range(1, 451).selectExpr("id", "concat('/r/t', id) as path").withColumn("ord", dewey.child(dewey.component(1), 1, F.col("id")))
+    rows = top.select("ord", "path").union(below.select("ord", "path")).withColumn("text", F.lit("x")).withColumn("attrs", F.lit(None).cast("map<string,string>"))
+    store = shred._finish(spark, "many", rows)
+    got = [(r.tag, r.depth) for r in store.nodes.orderBy("ord").collect()]
+    assert got == [("r", 1), *((f"t{i}", 2) for i in range(1, 451))]
