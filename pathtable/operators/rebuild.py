@@ -1,8 +1,8 @@
 """Rebuilding the subtree below each target: direct, basic, hybrid and single-relation; and rows to XML text.
 
 All four give rows (target_no, target, ord, path_id, depth, tag, text, attrs) with the target's own row first. direct and basic
-take descendants from the element tables that can hold them, hybrid and single from the global relation; single takes
-the targets from it, too. direct sorts everything once, basic sorts per target, hybrid leaves the order to the scan of
+take descendants from the element tables that can hold them, hybrid and single from the global relation; single is not built yet and runs as hybrid, with the same
+targets. direct sorts everything once, basic sorts per target, hybrid leaves the order to the scan of
 key-ordered data (the serializer sorts within a target anyway, so all give the same text).
 """
 
