@@ -24,8 +24,14 @@ def fresh(df: DataFrame, *names: str) -> list[str]:
 
 
 def words(text: Column) -> Column:
-    """The words of a text as an array; null has none. Blanks at either end leave an empty item, which goes."""
-    return F.array_remove(F.split(F.coalesce(text, F.lit("")), r"[\x20\x09-\x0D]+"), "")
+    """The words of a text as an array; null has none."""
+    return F.array_remove(pieces(text), "")
+
+
+def pieces(text: Column) -> Column:
+    """A text cut at every single blank, so that blanks beside each other leave empty items. One plain character as the
+    place to cut needs no regular expression, the other blanks become that character first."""
+    return F.split(F.regexp_replace(F.coalesce(text, F.lit("")), r"[\x09-\x0D]", " "), " ")
 
 
 def crc_mod(col: Column, m: int) -> Column:

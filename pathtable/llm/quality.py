@@ -1,11 +1,16 @@
 """Quality rules: hashed n-gram log-likelihood ratio of a trusted multinomial against the raw corpus (native).
 
-Words and word pairs are hashed into a fixed number of buckets. The trusted counts come from documents labelled good,
-the raw counts from every document. A document's score is the mean weight of its n-grams; weights are whole thousandths
-of a nat, so that sums are exact and the verdict is the same on every run and machine. Base rules come first.
+Words and word pairs are hashed into a fixed number of buckets. The trusted counts come from documents labelled good whose
+id's crc32 is even, the raw counts from every document. A document's score is the mean weight of its n-grams; weights are whole
+thousandths of a nat, so that sums are exact and the verdict is the same on every run and machine. Base rules come first.
+
+The threshold is set in each run from the labelled documents that the model was not fitted on (odd crc32) and that pass the base
+rules: of the cuts that keep 99 of 100 good ones, the one that parts good from bad best (share of good ones kept less share of bad
+ones kept; of equal cuts the lowest), moved halfway down to the next bad score below it.
 
 Defined cases: null or empty text has no words and fails the base rules; without labelled good documents every weight is
-0 and the base rules alone decide; an empty table gives an empty table; repeated rows are judged one by one.
+0; without good or without bad labelled documents to set the threshold by, or without a bad one below the cut, the base rules alone
+decide; an empty table gives an empty table; repeated rows are judged one by one.
 """
 
 from __future__ import annotations
@@ -13,50 +18,56 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from pathtable.llm.common import fresh, table, words
+from pathtable.llm.common import crc_mod, fresh, pieces, table, words
 
 #: Buckets of words, and as many of word pairs. The weights travel as one literal of 2 * BUCKETS numbers.
 BUCKETS = 4096
-#: A document is kept when its mean weight is at least this many thousandths of a nat.
-THRESHOLD = -100
 #: Base rules (fixed by the contract).
 LEAST_WORDS, REPEAT_PERCENT = 50, 50
+#: Percent of the good documents that the threshold keeps at least.
+KEEP_PERCENT = 99
 
 
 def hashes(w: Column) -> Column:
     return F.transform(w, lambda x: F.crc32(x.cast("binary")))
 
 
-def buckets(h: Column) -> Column:
-    """Bucket numbers of all words and of all neighbouring pairs, from the hashes of a text's words."""
-    one = F.transform(h, lambda x: x % BUCKETS)
-    two = F.when(F.size(h) > 1, F.zip_with(F.slice(h, 1, F.size(h) - 1), F.slice(h, 2, F.size(h) - 1), lambda a, b: (a * 31 + b) % BUCKETS + BUCKETS))
-    return F.concat(one, F.coalesce(two, F.array().cast("array<bigint>")))
+def pairs(h: Column, two) -> Column:
+    """two(a, b) for each word's hash a and the next one's b, which is null behind the last word."""
+    both = F.arrays_zip(h.alias("a"), F.slice(h, 2, F.greatest(F.size(h), F.lit(1))).alias("b"))
+    return F.transform(both, lambda x: two(x["a"], x["b"]))
+
+
+def one_bucket(a: Column) -> Column:
+    return (a % BUCKETS).cast("int")
+
+
+def pair_bucket(a: Column, b: Column) -> Column:
+    return ((a * 31 + b) % BUCKETS + BUCKETS).cast("int")
 
 
 def base_columns(docs: DataFrame, keep: list[str], names: list[str], text: str = "text") -> DataFrame:
     """keep, then n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed and the words, under names."""
-    t, w, lines, ordered = fresh(docs, "q_text", "q_words", "q_lines", "q_windows")
-    one = docs.select(*[F.col(f"`{c}`") for c in keep], F.coalesce(F.col(f"`{text}`"), F.lit("")).alias(t), words(F.col(f"`{text}`")).alias(w))
+    t, parts, w, lines, spots = fresh(docs, "q_text", "q_parts", "q_words", "q_lines", "q_windows")
+    kept = [F.col(f"`{c}`") for c in keep]
+    cut = docs.select(*kept, F.coalesce(F.col(f"`{text}`"), F.lit("")).alias(t), pieces(F.col(f"`{text}`")).alias(parts))
+    one = cut.select(*kept, F.col(t), (F.size(parts) - 1).alias(parts), F.array_remove(F.col(parts), "").alias(w))
     n = F.size(w)
-    spot = F.transform(F.sequence(F.lit(1), n - 2), lambda i: F.struct(F.xxhash64(F.get(F.col(w), i - 1), F.get(F.col(w), i), F.get(F.col(w), i + 1)).alias("h"), i.alias("i")))
-    two = one.select(
-        "*",
-        F.filter(F.split(F.col(t), "\n"), lambda x: x.rlike(r"[^\x20\x09-\x0D]")).alias(lines),
-        F.when(n > 3, spot).alias(ordered),
-    )
+    window = F.transform(F.sequence(F.lit(1), n - 2), lambda i: F.xxhash64(F.get(F.col(w), i - 1), F.get(F.col(w), i), F.get(F.col(w), i + 1)))
+    two = one.select("*", F.filter(F.split(F.col(t), "\n"), lambda x: x.rlike(r"[^\x20\x09-\x0D]")).alias(lines), F.when(n > 3, window).alias(spots))
     # Only texts with a repeated window sort their windows; the others have as many distinct hashes as windows.
-    two = two.withColumn(ordered, F.when(F.size(F.array_distinct(F.col(ordered)["h"])) < F.size(ordered), F.sort_array(F.col(ordered))))
-    o = F.col(ordered)
+    placed = F.sort_array(F.transform(F.col(spots), lambda h, i: F.struct(h.alias("h"), i.alias("i"))))
+    two = two.withColumn(spots, F.when(F.size(F.array_distinct(F.col(spots))) < F.size(spots), placed))
+    o = F.col(spots)
     same = F.filter(o, lambda x, k: F.coalesce(F.get(o, k + 1)["h"] == x["h"], F.lit(False)) | F.coalesce(F.get(o, k - 1)["h"] == x["h"], F.lit(False)))
-    spots = F.size(F.array_distinct(F.flatten(F.transform(same, lambda x: F.array(x["i"], x["i"] + 1, x["i"] + 2)))))
+    held = F.size(F.array_distinct(F.flatten(F.transform(same, lambda x: F.array(x["i"], x["i"] + 1, x["i"] + 2)))))
     three = two.select(
-        *[F.col(f"`{c}`") for c in keep],
+        *kept,
         n.cast("long").alias(names[0]),
-        F.length(F.array_join(F.col(w), "")).cast("long").alias(names[1]),
+        (F.length(t) - F.col(parts)).cast("long").alias(names[1]),
         (F.length(t) - F.length(F.regexp_replace(F.col(t), r"[#*$%&|<>]", ""))).cast("long").alias(names[2]),
         (F.size(lines) - F.size(F.array_distinct(F.col(lines)))).cast("long").alias(names[3]),
-        F.when(o.isNull(), 0).otherwise(spots).cast("long").alias(names[4]),
+        F.when(o.isNull(), 0).otherwise(held).cast("long").alias(names[4]),
         F.col(w).alias(names[6]),
     )
     failed = (F.col(names[0]) < LEAST_WORDS) | (F.col(names[4]) * 100 > F.col(names[0]) * REPEAT_PERCENT)
@@ -65,14 +76,15 @@ def base_columns(docs: DataFrame, keep: list[str], names: list[str], text: str =
 
 def weights(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text: str = "text") -> list[int]:
     """Thousandths of a nat for each bucket; two counts a bucket come to the driver, whatever the corpus."""
-    trusted = labels.where(F.col("quality") == 1).select(F.col("doc_id").alias("t_id")).where(F.col("t_id").isNotNull()).distinct()
+    trusted = labels.where((F.col("quality") == 1) & (crc_mod(F.col("doc_id"), 2) == 0)).select(F.col("doc_id").alias("t_id")).where(F.col("t_id").isNotNull()).distinct()
     trusted = trusted.select("t_id", F.lit(1).alias("t_in"))
     d = docs.select(F.col(f"`{id_col}`").alias("d_id"), F.col(f"`{text}`").alias("d_text"))
     # by shuffle whatever the number of trusted ids; only that side is held, a partition at a time
     d = d.join(trusted.hint("shuffle_hash"), F.col("d_id") == F.col("t_id"), "left")
     # the hashes are a column of their own, or each use of them would compute them again
     d = d.select("t_in", hashes(words(F.col("d_text"))).alias("hs"))
-    rows = d.select(F.col("t_in"), F.explode(buckets(F.col("hs"))).alias("b")).groupBy("b").agg(F.count(F.lit(1)).alias("raw"), F.count("t_in").alias("good")).collect()
+    d = d.select("t_in", F.explode(pairs(F.col("hs"), lambda a, b: F.array(one_bucket(a), pair_bucket(a, b)))).alias("bs")).select("t_in", F.explode("bs").alias("b"))
+    rows = d.where(F.col("b").isNotNull()).groupBy("b").agg(F.count(F.lit(1)).alias("raw"), F.count("t_in").alias("good")).collect()
     raw, good = [0] * (2 * BUCKETS), [0] * (2 * BUCKETS)
     for b, r, g in rows:
         raw[b], good[b] = r, g
@@ -91,18 +103,55 @@ def ratios(raw: list[int], good: list[int]) -> list[int]:
     return out
 
 
-def judged(docs: DataFrame, labels: DataFrame, keep: list[str] | None = None, id_col: str = "doc_id", text: str = "text"):
-    """docs' columns keep, the six base columns, score_sum, n_grams and kept; also the names given to them."""
-    keep = docs.columns if keep is None else keep
+def scored(docs: DataFrame, w: list[int], keep: list[str], text: str = "text"):
+    """docs' columns keep, the six base columns, score_sum and n_grams; also the names given to them.
+
+    A generator hands the columns on: a filter on one of them stays above it. Pushed down it would repeat their expressions
+    inside each other, for every element of every array.
+    """
     names = fresh(docs, "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "q_w", "score_sum", "n_grams", "kept")
-    w = weights(docs, labels, id_col, text)
     table_ = F.split(F.lit(",".join(map(str, w))), ",").cast("array<bigint>")  # folded to one literal by the optimizer
     base = base_columns(docs, keep, names, text)
     grams = F.when(F.col(names[0]) > 0, F.col(names[0]) * 2 - 1).otherwise(0)
     base = base.withColumn(names[6], hashes(F.col(names[6])))
-    total = F.aggregate(buckets(F.col(names[6])), F.lit(0).cast("bigint"), lambda a, b: a + F.get(table_, b.cast("int")))
-    out = base.withColumn(names[7], total).withColumn(names[8], grams).withColumn(names[9], ~F.col(names[5]) & (F.col(names[7]) >= F.col(names[8]) * THRESHOLD))
-    return out.drop(names[6]), names
+    both = pairs(F.col(names[6]), lambda a, b: F.get(table_, one_bucket(a)) + F.coalesce(F.get(table_, pair_bucket(a, b)), F.lit(0)))
+    total = F.aggregate(both, F.lit(0).cast("bigint"), lambda a, x: a + x)
+    made = [*[F.col(n) for n in names[:6]], total.alias(names[7]), grams.cast("long").alias(names[8])]
+    return base.select(*[F.col(f"`{c}`") for c in keep], F.inline(F.array(F.struct(*made)))), names
+
+
+def threshold(docs: DataFrame, labels: DataFrame, w: list[int], id_col: str = "doc_id", text: str = "text") -> int | None:
+    """The least mean weight, in thousandths, of a document that stays; None if the base rules alone decide.
+
+    Counts by whole thousandths come to the driver; their number is bounded by the range of the weights.
+    """
+    lab = labels.where(F.col("quality").isin(0, 1) & (crc_mod(F.col("doc_id"), 2) == 1)).select(F.col("doc_id").alias("l_id"), F.col("quality").alias("l_q")).where(F.col("l_id").isNotNull()).distinct()
+    d = docs.select(F.col(f"`{id_col}`").alias("d_id"), F.col(f"`{text}`").alias("d_text")).join(lab.hint("shuffle_hash"), F.col("d_id") == F.col("l_id"))
+    got, n = scored(d, w, ["l_q"], "d_text")
+    mean = F.floor(F.col(n[7]) / F.col(n[8]))
+    rows = got.where(~F.col(n[5])).groupBy(mean.alias("m")).agg(F.sum("l_q").alias("good"), F.count(F.lit(1)).alias("all")).collect()
+    return cut_of({r["m"]: (r["good"], r["all"] - r["good"]) for r in rows})
+
+
+def cut_of(counts: dict[int, tuple[int, int]]) -> int | None:
+    """The threshold for counts of good and bad documents by score."""
+    goods, bads = sum(g for g, _ in counts.values()), sum(b for _, b in counts.values())
+    best, cut, g, b = None, None, 0, 0
+    for m in sorted(counts, reverse=True):
+        g, b = g + counts[m][0], b + counts[m][1]
+        if counts[m][0] and g * 100 >= goods * KEEP_PERCENT and (best is None or g * bads - b * goods >= best):
+            best, cut = g * bads - b * goods, m
+    below = [m for m, (_, x) in counts.items() if x and cut is not None and m < cut]
+    return (cut + max(below) + 1) // 2 if below else None
+
+
+def judged(docs: DataFrame, labels: DataFrame, keep: list[str] | None = None, id_col: str = "doc_id", text: str = "text"):
+    """docs' columns keep, the six base columns, score_sum, n_grams and kept; also the names given to them."""
+    w = weights(docs, labels, id_col, text)
+    least = threshold(docs, labels, w, id_col, text)
+    out, names = scored(docs, w, docs.columns if keep is None else keep, text)
+    good = ~F.col(names[5])
+    return out.withColumn(names[9], good if least is None else good & (F.col(names[7]) >= F.col(names[8]) * least)), names
 
 
 def quality_report(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -123,10 +172,11 @@ def oracle(docs: str = "documents", columns: str | None = None) -> str:
     WITH texts AS (SELECT row_number() OVER () AS rid, *, coalesce(text, '') AS t, regexp_extract_all(coalesce(text, ''), '[^\\x20\\x09-\\x0D]+') AS ws FROM {docs}),
     toks AS (SELECT rid, doc_id, unnest(ws) AS w, unnest(range(1, len(ws) + 1)) AS i FROM texts),
     crc_table AS (SELECT list(v ORDER BY i) AS tab FROM (SELECT i, list_reduce(list_prepend(i, range(8)), lambda a, z: CASE WHEN a & 1 = 1 THEN xor(a >> 1, 3988292384) ELSE a >> 1 END) AS v FROM range(256) r(i))),
-    vocab AS (SELECT w, xor(list_reduce(list_prepend(4294967295::BIGINT, list_transform(range(1, octet_length(encode(w))::BIGINT + 1), lambda k: ('0x' || substr(hex(encode(w)), (2 * k - 1)::BIGINT, 2))::BIGINT)), lambda a, b: xor(a >> 8, tab[(xor(a, b) & 255) + 1])), 4294967295) AS h FROM (SELECT DISTINCT w FROM toks), crc_table),
+    vocab AS (SELECT w, xor(list_reduce(list_prepend(4294967295::BIGINT, list_transform(range(1, octet_length(encode(w))::BIGINT + 1), lambda k: ('0x' || substr(hex(encode(w)), (2 * k - 1)::BIGINT, 2))::BIGINT)), lambda a, b: xor(a >> 8, tab[(xor(a, b) & 255) + 1])), 4294967295) AS h FROM (SELECT DISTINCT w FROM toks UNION SELECT doc_id::VARCHAR FROM labels WHERE doc_id IS NOT NULL), crc_table),
     hashed AS (SELECT rid, doc_id, i, h, lead(h) OVER (PARTITION BY rid ORDER BY i) AS nxt FROM toks JOIN vocab USING (w)),
     grams AS (SELECT rid, doc_id, h % {BUCKETS} AS b FROM hashed UNION ALL SELECT rid, doc_id, (h * 31 + nxt) % {BUCKETS} + {BUCKETS} FROM hashed WHERE nxt IS NOT NULL),
-    good AS (SELECT DISTINCT doc_id FROM labels WHERE quality = 1 AND doc_id IS NOT NULL),
+    marked AS (SELECT DISTINCT doc_id, quality, h & 1 AS half FROM labels JOIN vocab ON labels.doc_id::VARCHAR = vocab.w WHERE quality IN (0, 1)),
+    good AS (SELECT doc_id FROM marked WHERE quality = 1 AND half = 0),
     cells AS (SELECT r.b, count(rid) AS raw, count(good.doc_id) AS trusted FROM (SELECT unnest(range(0, {2 * BUCKETS})) AS b) r LEFT JOIN grams ON grams.b = r.b LEFT JOIN good ON good.doc_id = grams.doc_id GROUP BY r.b),
     wts AS (SELECT b, CASE WHEN sum(trusted) OVER p = 0 THEN 0 ELSE floor(1000 * (ln((trusted + 1)::DOUBLE / (sum(trusted) OVER p + {BUCKETS})::DOUBLE) - ln((raw + 1)::DOUBLE / (sum(raw) OVER p + {BUCKETS})::DOUBLE)) + 0.5) END::BIGINT AS x FROM cells WINDOW p AS (PARTITION BY b >= {BUCKETS})),
     sums AS (SELECT rid, sum(x)::BIGINT AS score_sum, count(*) AS n_grams FROM grams JOIN wts USING (b) GROUP BY rid),
@@ -137,5 +187,10 @@ def oracle(docs: str = "documents", columns: str | None = None) -> str:
     dup AS (SELECT rid, count(*) - count(DISTINCT l) AS n FROM lines WHERE regexp_matches(l, '[^\\x20\\x09-\\x0D]') GROUP BY rid),
     base AS (SELECT texts.*, len(ws)::BIGINT AS n_words, length(array_to_string(ws, ''))::BIGINT AS word_chars, (length(t) - length(regexp_replace(t, '[#*$%&|<>]', '', 'g')))::BIGINT AS n_symbols, coalesce(dup.n, 0)::BIGINT AS n_dup_lines, coalesce(rep.n, 0)::BIGINT AS n_repeat_words,
         coalesce(score_sum, 0)::BIGINT AS score_sum, coalesce(n_grams, 0)::BIGINT AS n_grams FROM texts LEFT JOIN dup USING (rid) LEFT JOIN rep USING (rid) LEFT JOIN sums USING (rid)),
-    verdict AS (SELECT *, n_words < {LEAST_WORDS} OR 100 * n_repeat_words > {REPEAT_PERCENT} * n_words AS base_failed, NOT (n_words < {LEAST_WORDS} OR 100 * n_repeat_words > {REPEAT_PERCENT} * n_words) AND score_sum >= n_grams * ({THRESHOLD}) AS kept FROM base)
+    failing AS (SELECT *, n_words < {LEAST_WORDS} OR 100 * n_repeat_words > {REPEAT_PERCENT} * n_words AS base_failed FROM base),
+    held AS (SELECT floor(score_sum::DOUBLE / n_grams)::BIGINT AS m, sum(quality) AS good, count(*) - sum(quality) AS bad FROM failing JOIN marked ON marked.doc_id = failing.doc_id AND half = 1 WHERE NOT base_failed GROUP BY m),
+    gains AS (SELECT m, good > 0 AND sum(good) OVER d * 100 >= sum(good) OVER () * {KEEP_PERCENT} AS fits, sum(good) OVER d * sum(bad) OVER () - sum(bad) OVER d * sum(good) OVER () AS gain FROM held WINDOW d AS (ORDER BY m DESC)),
+    cut AS (SELECT min(m) AS m FROM gains WHERE fits AND gain = (SELECT max(gain) FROM gains WHERE fits)),
+    least AS (SELECT floor((cut.m + (SELECT max(m) FROM held WHERE bad > 0 AND m < cut.m) + 1)::DOUBLE / 2)::BIGINT AS least FROM cut),
+    verdict AS (SELECT failing.*, NOT base_failed AND coalesce(score_sum >= n_grams * least, true) AS kept FROM failing, least)
     """ + (f"SELECT {columns} FROM verdict WHERE kept" if columns else "SELECT doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed, kept, score_sum, n_grams FROM verdict")
