@@ -2,7 +2,8 @@
 
 Documents are tokenised and closed with id 0; only those longer than a sequence are cut, the odd piece first. A piece is
 placed where the sum, over all gaps, of the squared number of open bins with that gap grows least; a new bin is one of the
-choices. Pieces are dealt by hash to shards of a bounded number of pieces, and each shard is packed by itself.
+choices. Pieces are dealt by their row's number, whatever their ids, to shards of a bounded number of pieces, and each shard is
+packed by itself.
 
 Defined cases: null text is empty and still has its closing id; a piece as long as a sequence has a sequence of its own;
 an empty table gives an empty table; repeated rows are packed one by one (they give equal rows up to their place).
@@ -78,7 +79,7 @@ def place(lengths: np.ndarray, capacity: int = CAPACITY) -> tuple[np.ndarray, np
 
 
 def packed(rows: DataFrame, capacity: int = CAPACITY, shard: int = SHARD) -> DataFrame:
-    """rows (as pieces() gives them) with sequence_id and offset."""
+    """rows (as pieces() gives them, materialised, so that a row's number stays) with sequence_id and offset."""
     n = rows.count()
     shards = max(1, -(-n // shard))
 
@@ -89,7 +90,7 @@ def packed(rows: DataFrame, capacity: int = CAPACITY, shard: int = SHARD) -> Dat
         g["offset"] = offsets
         return g.drop(columns="shard")
 
-    key = F.pmod(F.xxhash64("doc_id", "piece"), F.lit(shards)).cast("int")
+    key = F.pmod(F.xxhash64(F.monotonically_increasing_id()), F.lit(shards)).cast("int")
     return rows.withColumn("shard", key).repartition(shards, "shard").groupBy("shard").applyInPandas(run, PIECE + ", sequence_id long, offset long")
 
 

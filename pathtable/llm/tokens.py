@@ -2,7 +2,8 @@
 
 The vocabulary's splitter never joins what stands on two sides of a single blank: a blank opens the piece after it, and
 a line feed between two visible characters is a piece of its own. So a text of that plain shape is cut at its blanks and
-line feeds, each stretch is encoded once, and the ids of a text are joined from the cache. Other texts are encoded whole.
+line feeds, each stretch is encoded once, and the ids of a text are joined from the cache. Other texts are encoded whole, and so are texts with one of the vocabulary's special
+strings, which have ids of their own as in a plain call of the tokenizer.
 """
 
 from __future__ import annotations
@@ -58,7 +59,7 @@ class Encoder:
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
-        self.tokenizer.encode_special_tokens = True  # their strings in a text are ordinary text
+        self.specials = tuple(t.content for t in self.tokenizer.get_added_tokens_decoder().values() if t.content)
         self.cache: dict[str, bytes] = {}
         self.odd_keys: set[str] = set()
         self.feed = self.tokenizer.encode("\n", add_special_tokens=False).ids
@@ -75,17 +76,19 @@ class Encoder:
         return [np.array(e.ids, "<u4").tobytes() for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
 
     def stretches(self, plain: list[str]) -> list[bytes]:
-        """The ids of stretches that hold no blank but one that may lead, by the same vocabulary held as merge ranks."""
+        """The ids of stretches that hold no blank but one that may lead, by the same vocabulary held as merge ranks.
+        None of them holds a special string, but one may be such a string."""
         if self.ranked is None:
             return self.whole(plain)
         one = self.ranked.encode_ordinary
-        return [array("I", one(x)).tobytes() for x in plain]
+        special = {s: self.tokenizer.token_to_id(s) for s in self.specials}
+        return [array("I", [special[x]] if x in special else one(x)).tobytes() for x in plain]
 
     def encode(self, texts: list[str]) -> list[bytes]:
         """The ids of each text. A key is a stretch after a blank; \\x01 stands for a line feed before it, \\x02 for the text's start."""
         keys: list[list[str] | None] = []
         for t in texts:
-            if "\x01" in t or "\x02" in t:
+            if "\x01" in t or "\x02" in t or any(s in t for s in self.specials):
                 keys.append(None)
                 continue
             k = t.replace("\n", " \x01").split(" ")
