@@ -5,6 +5,7 @@ from __future__ import annotations
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 from pathtable.llm import byte_cnn, edit_counts, gif, mixing, packing, pii, quality, secrets, signature_join, suffix_tree
 from pathtable.llm.common import table
@@ -50,6 +51,12 @@ def op10_gif_media(spark: SparkSession, sf_dir: str) -> DataFrame:
     return gif.media_report(table(spark, sf_dir, "documents"))
 
 
+def gif_frames(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Timed frames with histograms; the pixels by their digest."""
+    got = gif.text_frames(table(spark, sf_dir, "documents"))
+    return got.withColumn("rgb_sha256", F.sha2("rgb", 256)).drop("rgb")
+
+
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_pii_boosting": op1_pii_boosting,
     "op2_suffix_tree_scores": op2_suffix_tree_scores,
@@ -61,6 +68,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op8_source_mixing": op8_source_mixing,
     "op9_sequence_packing": op9_sequence_packing,
     "op10_gif_media": op10_gif_media,
+    "gif_frames": gif_frames,
 }
 
 ORACLE: dict[str, str] = {
