@@ -56,6 +56,20 @@ def durable(df: DataFrame, spark: SparkSession | None = None) -> DataFrame:
     return df.checkpoint(eager=True)
 
 
+def placed(df: DataFrame, parts: int, key: str) -> DataFrame:
+    """A checkpoint in partitions by key, which later plans know of and do not shuffle again.
+
+    Only a plan that is not adaptive tells its checkpoint how its rows are placed, so adaptive planning rests for this one job.
+    """
+    conf, name = df.sparkSession.conf, "spark.sql.adaptive.enabled"
+    was = conf.get(name)
+    conf.set(name, "false")
+    try:
+        return durable(df.repartition(parts, key))
+    finally:
+        conf.set(name, was)
+
+
 def release(spark: SparkSession) -> None:
     """Let Spark's cleaner drop the shuffle files that nothing refers to any more; it learns of them when the JVM collects garbage."""
     gc.collect()

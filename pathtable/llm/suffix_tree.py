@@ -1,18 +1,22 @@
 """Probabilistic suffix tree over token sequences: contexts of previous words, kept by count and divergence, longest suffix decides.
 
-A context is a run of the tokens before a token, the text's start included, and reaches over word boundaries. Level by level,
-contexts of k tokens are counted on the training texts where their suffix's key was frequent enough. A context stays if it
-was seen LEAST times and the log-likelihood ratio of its next tokens against the shorter suffix (count times divergence) is
-at least GAIN: both bounds are absolute, so more text keeps more contexts. A kept context's distribution is smoothed by that
-of its suffix with as much weight as it has distinct next tokens, down to the additive estimate of single tokens. The text's
-end is a token. A text's score is the even mixture, over whole texts, of the tree and of the additive model: never more than
-log10 2 below the additive one, above it as soon as the order of the words is likely.
-
-Plan: texts are dealt to chunks of a bounded size. A level's keys are emitted by chunk with local counts, summed by key in
-hash partitions, and only counts that differ from the chunk's own go back to it; so do the kept contexts, to the chunks that
-hold them. The tree is never on the driver. Tokens and keys are 64-bit hashes.
-
-Tree and context_counts are the tree over the bytes of words on the driver; lm_report does not use them.
+Symbols are the words that the training texts hold, the text's end, and one symbol for every other word. A context is a run of the
+tokens before a token, the text's start included, and reaches over word boundaries. Level by level, contexts of k tokens are
+counted on the training texts. A context stays if it was seen LEAST times and the log-likelihood ratio of its next tokens against
+the shorter suffix (count times divergence) is at least GAIN nats: both bounds are absolute, so more text keeps more contexts. A
+longer context is tried where its suffix was kept with two next tokens or more, and where the run without its last token was tried or
+has a suffix with one next token. (Below a suffix with one next token the divergence is always less than GAIN.) A kept context's distribution is smoothed by that of its suffix with as much weight as it has distinct
+next tokens, down to the additive estimate of single tokens, so each context has a distribution over the symbols. A text's score is
+the even mixture, over whole texts, of the tree and of the additive model: never more than log10 2 below the additive one, above
+it as soon as the order of the words is likely. gain is the difference of the two a token.
+
+Plan: texts become chunks of a bounded size, a row each, which hold their tokens as numbers; they are hashed once and stay where they
+are. A level's contexts and next tokens go from the chunks to shards by the context's hash, as sorted arrays packed into one value
+a chunk and shard; sums and verdicts come back the same way. A context seen HOT times or more is dealt by its next tokens
+as well, its sums meet in a second step, and only they go back to the chunks that asked. The tree is never on the driver.
+
+Divergence is summed from log-probabilities in eighths of a nat. Tokens and contexts are 64-bit hashes, contexts cross the
+network as 56 bits of them and next tokens as 32 bits, within their context.
 
 Defined cases: null and empty texts have only the end token; without training documents nothing is known and no context is
 kept; an empty table gives an empty table; repeated rows are counted and scored one by one.
@@ -20,8 +24,6 @@ kept; an empty table gives an empty table; repeated rows are counted and scored
 
 from __future__ import annotations
 
-import math
-from collections import defaultdict
 from collections.abc import Iterator
 
 import numpy as np
@@ -29,287 +31,424 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from pathtable.llm.common import crc_mod, durable, release
-from pathtable.llm.signature_join import _MIX, _mixed, word_hashes
+from pathtable.llm.common import crc_mod, durable, placed
+from pathtable.llm.hashing import MIX, mixed, utf8, word_hashes
 
 #: Most tokens of a context; least count of a context; least count times divergence in nats.
-ORDER, LEAST, GAIN = 3, 8, 10.0
-#: Of Tree: depth of contexts; least share of all symbols of a kept context (which bounds the tree at DEPTH / SHARE contexts);
-#: least divergence in nats; weight of the suffix's distribution in smoothing.
-DEPTH, SHARE, DIVERGENCE, PRIOR = 6, 1e-5, 0.01, 4.0
+ORDER, LEAST, GAIN = 3, 2, 6.0
+#: Documents whose crc32 has this remainder are held out.
 HELD = (7, 2)
-#: The text's end, and in contexts the word's start and in symbols its end. None of them occurs in a word.
-END, EDGE = b"\n", b" "
-SYMBOLS = 257
 #: Hashes of the text's start and end, which are no words.
 FIRST, LAST = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F)
-#: Bytes of text of a chunk (a worker holds some hundred bytes a token of it); rows of a hash partition.
-CHUNK, ROWS = 5_000_000, 400_000
+#: Bytes of text of a chunk; bytes of text to a shard; count from which a context is dealt by its next tokens as well.
+CHUNK, SHARD, HOT = 6_000_000, 12_000_000, 100_000
 
 
 def tokens(text: str | None) -> list[bytes]:
     """Words with A-Z lowered; bytes.lower and bytes.split know just the ASCII letters and the six ASCII blanks."""
-    return text.encode("utf-8", "surrogatepass").lower().split() if isinstance(text, str) else []
-
-
-def context_counts(words: Iterator[tuple[bytes, int]], levels: tuple[int, ...], within: frozenset[bytes] | None = None) -> Iterator[dict[bytes, int]]:
-    """Counts of context + next symbol for contexts of the lengths given. The last byte of a key is the symbol; EDGE as a symbol
-    is the word's end. With within, only contexts whose next shorter suffix is in it count."""
-    got: dict[bytes, int] = defaultdict(int)
-    for w, c in words:
-        s = EDGE + w + EDGE
-        for k in levels:
-            for i in range(max(1, k), len(s)):
-                if within is None or s[i - k + 1 : i] in within:
-                    got[s[i - k : i + 1]] += c
-        if len(got) > 400_000:
-            yield got
-            got = defaultdict(int)
-    yield got
-
-
-class Tree:
-    """Kept contexts and their smoothed log10 next-symbol distributions."""
-
-    def __init__(self, rows: list[tuple[bytes, int]], depth: int = DEPTH, share: float = SHARE, divergence: float = DIVERGENCE):
-        nxt: dict[bytes, dict[int, int]] = defaultdict(dict)
-        for key, n in rows:
-            nxt[key[:-1]][key[-1]] = n
-        self.depth = depth
-        root = nxt.get(b"", {})
-        total = sum(root.values())
-        sums = {c: sum(d.values()) for c, d in nxt.items()}
-        kept = {b""}
-        for ctx, d in nxt.items():
-            n = sums[ctx]
-            if not ctx or n < share * total or ctx[1:] not in nxt:
-                continue
-            up, m = nxt[ctx[1:]], sums[ctx[1:]]
-            kl = sum(x / n * math.log(x / n * m / up.get(b, x)) for b, x in d.items())
-            if kl >= divergence:
-                kept.update(ctx[i:] for i in range(len(ctx)))
-        self.probs: dict[bytes, dict[int, float]] = {}
-        self.rest: dict[bytes, float] = {}
-        self.known = sorted(kept, key=lambda c: (len(c), c))
-        for ctx in self.known:
-            d, n = nxt.get(ctx, {}), sums.get(ctx, 0)
-            if not ctx:
-                below, other = {}, 1.0 / SYMBOLS
-            else:
-                below, other = self.probs[ctx[1:]], self.rest[ctx[1:]]
-            self.rest[ctx] = PRIOR * other / (n + PRIOR)
-            out = {b: PRIOR * p / (n + PRIOR) for b, p in below.items()} if below else {}
-            for b, x in d.items():
-                out[b] = (x + PRIOR * below.get(b, other)) / (n + PRIOR)
-            self.probs[ctx] = out
-        self.logs = {c: {b: math.log10(p) for b, p in d.items()} for c, d in self.probs.items()}
-        self.log_rest = {c: math.log10(p) for c, p in self.rest.items()}
-
-    def score(self, word: bytes) -> float:
-        """log10 of a word's probability, its end included."""
-        s, out = EDGE + word + EDGE, 0.0
-        logs, rest, depth = self.logs, self.log_rest, self.depth
-        for i in range(1, len(s)):
-            ctx = s[i - depth : i] if i > depth else s[:i]
-            while (d := logs.get(ctx)) is None:
-                ctx = ctx[1:]
-            p = d.get(s[i])
-            out += rest[ctx] if p is None else p
-        return out
+    return utf8(text).lower().split()
+
+
+def _pack(*arrays: np.ndarray) -> bytes:
+    """Arrays of whole numbers by planes of bytes, compressed; planes of zeros cost next to nothing."""
+    import zstandard
+
+    head = np.array([len(arrays), *(x for a in arrays for x in (len(a), a.itemsize))], "<u4").tobytes()
+    return zstandard.ZstdCompressor(level=1).compress(head + b"".join(a.view(np.uint8).reshape(len(a), a.itemsize).T.tobytes() for a in arrays))
+
+
+def _unpack(data: bytes) -> list[np.ndarray]:
+    import zstandard
+
+    raw = zstandard.ZstdDecompressor().decompress(data)
+    k = int(np.frombuffer(raw, "<u4", 1)[0])
+    sizes = np.frombuffer(raw, "<u4", 2 * k, 4).astype(np.int64)
+    out, at = [], 4 + 8 * k
+    for n, item in sizes.reshape(k, 2).tolist():
+        out.append(np.ascontiguousarray(np.frombuffer(raw, np.uint8, n * item, at).reshape(item, n).T).view(f"<u{item}")[:, 0] if n else np.zeros(0, f"<u{item}"))
+        at += n * item
+    return out
+
+
+def _sorted(keys: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(order, number of the distinct key by place in that order). The place rides in the key's low bits, so that one plain sort
+    does; where two keys differ in those bits only, they are sorted by themselves."""
+    n = len(keys)
+    low = np.uint64(max(1, n - 1).bit_length())
+    packed = (keys >> low << low) | np.arange(n, dtype=np.uint64)
+    packed.sort()
+    order = (packed & ((np.uint64(1) << low) - np.uint64(1))).astype(np.int64)
+    k = keys[order]
+    wrong = np.flatnonzero(k[1:] < k[:-1])
+    if len(wrong):
+        run = np.cumsum(np.append(0, np.diff(k >> low) != 0))
+        some = np.zeros(run[-1] + 1, bool)
+        some[run[wrong]] = True
+        at = np.flatnonzero(some[run])
+        order[at] = order[at][np.lexsort((k[at], run[at]))]
+        k = keys[order]
+    return order, np.cumsum(np.append(0, k[1:] != k[:-1])) if n else np.zeros(0, np.int64)
+
+
+def _widest(x: np.ndarray) -> np.ndarray:
+    top = int(x.max(initial=0))
+    return x.astype(np.uint8 if top < 256 else np.uint16 if top < 65536 else np.uint32 if top < 1 << 32 else np.uint64)
+
+
+def chunk_row(ids: list, held: list[bool], hashes: list[np.ndarray]) -> bytes:
+    """Documents as numbers: ids, which of them are null or held out, tokens of each, distinct tokens, tokens by their number."""
+    h = np.concatenate([x for w in hashes for x in (np.array([FIRST]), w, np.array([LAST]))])
+    order, number = _sorted(h)
+    vocab = h[order][np.append(True, np.diff(number) > 0)]
+    # frequent tokens get small numbers, which pack better
+    places = np.bincount(number)
+    rank = np.argsort(np.argsort(-places, kind="stable"), kind="stable")
+    tok = np.empty(len(h), np.int64)
+    tok[order] = rank[number]
+    by_rank = np.empty(len(vocab), np.uint64)
+    by_rank[rank] = vocab
+    gone = np.array([i is None or pd.isna(i) for i in ids])
+    flags = (gone * 2 + np.array(held, bool)).astype(np.uint8)
+    numbers = np.array([0 if g else int(i) for i, g in zip(ids, gone, strict=True)], np.int64).view(np.uint64)
+    return _pack(numbers, flags, _widest(np.array([len(w) + 1 for w in hashes])), by_rank, _widest(tok))
 
 
 class Chunk:
-    """The tokens of a chunk's texts in a row, and what is known of their keys by level."""
+    """A chunk's tokens in a row, and what is known of them level by level."""
 
-    def __init__(self, texts: list[bytes], held: np.ndarray):
-        hs = [word_hashes(t)[0] for t in texts]
-        self.sizes = np.array([len(h) for h in hs], np.int64) + 1
+    def __init__(self, data: bytes, least: int = LEAST, hot: int = HOT):
+        self.least, self.hot_from = least, hot
+        ids, flags, sizes, self.vocab, tok = _unpack(data)
+        self.ids, self.null, self.held, self.sizes = ids.view(np.int64), flags >> 1 == 1, flags & 1 == 1, sizes.astype(np.int64)
+        self.tok = tok.astype(np.int64)
         self.starts = np.cumsum(self.sizes + 1) - self.sizes - 1
-        self.h = np.concatenate([x for h in hs for x in (np.array([FIRST]), h, np.array([LAST]))]) if hs else np.zeros(0, np.uint64)
-        self.train = np.repeat(~held, self.sizes + 1)
-        self.open = np.ones(len(self.h), bool)
+        self.train = np.repeat(~self.held, self.sizes + 1)
+        self.open = np.ones(len(self.tok), bool)
         self.open[self.starts] = False
-        self.levels: list[tuple[np.ndarray, np.ndarray, np.ndarray]] = []  # distinct keys, counts, key number by place or -1
-
-    def number(self, keys: np.ndarray, places: np.ndarray) -> None:
-        uniq, inv = np.unique(keys, return_inverse=True)
-        at = np.full(len(self.h), -1, np.int32)
-        at[places] = inv
-        self.levels.append((uniq, np.bincount(inv, self.train[places], len(uniq)).astype(np.int64), at))
-
-    def first(self) -> None:
-        self.number(self.h, np.arange(len(self.h)))
-
-    def deeper(self) -> np.ndarray:
-        """The next level's keys, at the places whose context is frequent; gives the context's number by key."""
-        uniq, n, at = self.levels[-1]
-        before = np.full(len(at), -1, np.int32)
-        before[1:] = at[:-1]
-        places = np.flatnonzero(self.open & (before >= 0) & (n[before] >= LEAST)) if len(uniq) else np.zeros(0, np.int64)
-        ctx = before[places]
-        self.number(_mixed(uniq[ctx] * _MIX[259] + self.h[places] + np.uint64(len(self.levels))), places)
-        out = np.zeros(len(self.levels[-1][0]), np.int32)
-        out[self.levels[-1][2][places]] = ctx
-        return out
-
-    def learn(self, level: int, keys: np.ndarray, counts: np.ndarray) -> None:
-        uniq, n, _ = self.levels[level]
-        n[np.searchsorted(uniq, keys)] = counts
-
-    def mix(self, level: int, p: np.ndarray, ctx_keys: np.ndarray, kinds: np.ndarray) -> np.ndarray:
-        """Probabilities by place under contexts of one token more, where such a context is kept."""
-        uniq, n, at = self.levels[level - 1]
-        t = np.zeros(len(uniq), np.float64)
-        t[np.searchsorted(uniq, ctx_keys)] = kinds
-        places = np.flatnonzero(self.levels[level][2] >= 0)
-        ctx = at[places - 1]
-        places, ctx = places[t[ctx] > 0], ctx[t[ctx] > 0]
-        out = p.copy()
-        out[places] = (self.levels[level][1][self.levels[level][2][places]] + t[ctx] * p[places]) / (n[ctx] + t[ctx])
-        return out
-
-
-ROW = "kind byte, level byte, chunk int, key long, ctx long, n long, p double"
-#: Kinds of rows: a key's count, a context asked for by a chunk, a part of a context's sums, a kept context, sums of a level.
-KEY, ASKED, PART, KEPT, TOTAL = range(5)
-
-
-def _rows(kind: int, level: int, chunk, key, ctx=0, n=0, p=0.0) -> pd.DataFrame:
-    d = pd.DataFrame({"key": np.asarray(key).view(np.int64) if np.ndim(key) else np.array([key], np.int64)})
-    return d.assign(kind=np.int8(kind), level=np.int8(level), chunk=np.int32(chunk) if np.ndim(chunk) == 0 else chunk, ctx=ctx, n=n, p=p)[["kind", "level", "chunk", "key", "ctx", "n", "p"]]
-
-
-def _whole(batches: Iterator[pd.DataFrame], kind: int) -> tuple[pd.DataFrame, pd.DataFrame]:
-    """A partition's rows of a kind and the others."""
-    d = list(batches)
-    d = pd.concat(d, ignore_index=True) if d else _rows(0, 0, 0, np.zeros(0, np.int64))
-    return d[d["kind"] == kind], d[d["kind"] != kind]
-
-
-def _summed(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-    """Keys of a partition summed: counts other than the chunk's own, parts of the contexts' sums, sums of the level."""
-    d, others = _whole(batches, KEY)
-    yield others
-    if d.empty:
+        self.h = self.vocab[self.tok]
+        self.gram = self.h  # hash of the run of tokens that ends at a place, one longer with each level
+        self.level = 0
+
+    def singles(self) -> tuple[np.ndarray, np.ndarray]:
+        """Distinct tokens in order, and their count in the chunk's training texts."""
+        order = np.argsort(self.vocab)
+        self.place = order
+        return self.vocab[order], np.bincount(self.tok, self.train, len(self.vocab)).astype(np.int64)[order]
+
+    def learn_singles(self, counts: np.ndarray, floor: float) -> None:
+        n = np.zeros(len(self.vocab), np.int64)
+        n[self.place] = counts
+        self.known = n[self.tok] > 0
+        self.base = self.p = (n[self.tok] + 1) / floor
+        self.n = np.append(0, n[self.tok][:-1])  # count of the context before a place
+        self.more = self.open.copy()  # may the context at a place be longer?
+        self.sure = np.zeros(len(self.tok), bool)  # has a kept context before a place one next token, the one that stands there?
+
+    def contexts(self) -> None:
+        """The next level's contexts in order of hash, with their next tokens."""
+        at = np.flatnonzero(self.more & (self.n >= self.least))
+        ctx = self.gram[at - 1] >> np.uint64(8)
+        order, number = _sorted(ctx)
+        at = at[order]
+        first = np.append(True, np.diff(number) > 0)[: len(at)]
+        self.ctx, ctx_n = ctx[order][first], self.n[at][first]
+        # within a context by next token
+        bits = np.uint64(max(1, len(self.ctx)).bit_length())
+        both = (number.astype(np.uint64) << (np.uint64(64) - bits)) | (self.h[at] >> bits)
+        order, pair = _sorted(both)
+        self.at, self.pair = at[order], pair
+        start = np.append(True, np.diff(pair) > 0)[: len(pair)]
+        self.of = number[order][start]  # each pair's context
+        self.next = (self.h[self.at][start] >> np.uint64(32)).astype(np.uint32)
+        self.count = np.bincount(pair, self.train[self.at], len(self.of)).astype(np.int64)
+        self.low = np.minimum(np.round(-8 * np.log(self.p[self.at][start])), 255).astype(np.uint8)
+        self.hot = ctx_n >= self.hot_from
+        self.ctx_n = ctx_n
+
+    def learn(self, total: np.ndarray, kinds: np.ndarray) -> None:
+        """Counts of the pairs and distinct next tokens of the contexts (0: not kept) that contexts() named."""
+        t = kinds[self.of][self.pair]
+        kept = t > 0
+        at, t, x = self.at[kept], t[kept], total[self.pair][kept]
+        n = self.ctx_n[self.of][self.pair][kept]
+        p = self.p.copy()
+        p[at] = (x + t * self.p[at]) / (n + t)
+        self.p = p
+        # the run that ends at a place is the context one place on; behind a context with one next token it is as frequent as that
+        seen = np.where(self.sure, self.n, 0)
+        seen[self.at] = total[self.pair]
+        longer = np.zeros(len(self.tok), bool)
+        longer[at] = t > 1
+        self.sure[at] = (t == 1) & (x > 0)
+        self.level += 1
+        self.gram = np.append(np.uint64(0), mixed(self.gram[:-1] * MIX[12] + self.h[1:] + np.uint64(self.level)))
+        self.n = np.append(0, seen[:-1])
+        self.more = longer
+        self.more[self.level :] &= self.open[: -self.level]  # a context does not go beyond the text's start
+
+
+ROW = "kind byte, shard int, chunk long, data binary"
+#: Kinds of rows: sums asked for by a chunk, the same of contexts dealt by next token and those contexts; sums sent back, verdicts
+#: on hot contexts sent back, hot contexts' parts; distinct tokens and all tokens of a shard, in the column chunk.
+ASK, HOT_ASK, HOT_CONTEXTS, BACK, HOT_BACK, PART, DISTINCT, TOTAL = range(8)
+
+
+def _row(kind: int, shard: int, chunk: int, *arrays: np.ndarray) -> tuple:
+    return kind, shard, chunk, _pack(*arrays)
+
+
+def _frame(rows: list[tuple]) -> pd.DataFrame:
+    return pd.DataFrame(rows, columns=["kind", "shard", "chunk", "data"])
+
+
+def _cut(hashes: np.ndarray, shards: int) -> np.ndarray:
+    """Where the shards begin in sorted 56-bit hashes: each has an even range of them."""
+    return np.searchsorted(hashes, (np.arange(shards + 1).astype(object) * (1 << 56) // shards).astype(np.uint64))
+
+
+def _pair_shards(c: Chunk, pick: np.ndarray, shards: int) -> np.ndarray:
+    """The shards of pairs of hot contexts."""
+    return ((mixed(c.ctx[c.of[pick]] + c.next[pick].astype(np.uint64)) >> np.uint64(32)) * np.uint64(shards) >> np.uint64(32)).astype(np.int64)
+
+
+def _asked(c: Chunk, chunk: int, shards: int) -> list[tuple]:
+    """A level's rows of a chunk. The shards' ranges cover 56 bits; hot contexts are dealt by the pair's hash."""
+    rows = []
+    hot = c.hot[c.of]
+    for flag in (False, True):
+        pick = np.flatnonzero(hot == flag)
+        if not len(pick):
+            continue
+        of, nxt, n, low = c.of[pick], c.next[pick], c.count[pick], c.low[pick]
+        if flag:
+            shard = _pair_shards(c, pick, shards)
+            groups = [(s, np.flatnonzero(shard == s)) for s in np.unique(shard).tolist()]
+        else:
+            edge = _cut(c.ctx[of], shards)
+            groups = [(s, slice(lo, hi)) for s, (lo, hi) in enumerate(zip(edge[:-1].tolist(), edge[1:].tolist(), strict=True)) if hi > lo]
+        for s, g in groups:
+            own, size = np.unique(of[g], return_counts=True)
+            ctx = c.ctx[own]
+            rows.append(_row(HOT_ASK if flag else ASK, s, chunk, np.diff(ctx, prepend=np.uint64(0)), _widest(size), nxt[g], _widest(n[g]), low[g]))
+    return rows + _by_range(HOT_CONTEXTS, chunk, shards, c.ctx[c.hot])
+
+
+def _by_range(kind: int, chunk: int, shards: int, ctx: np.ndarray, *others: np.ndarray) -> list[tuple]:
+    """Sorted contexts, and what goes with them, as a row for each shard's range."""
+    edge = _cut(ctx, shards).tolist()
+    return [_row(kind, s, chunk, ctx[lo:hi], *(x[lo:hi] for x in others)) for s, (lo, hi) in enumerate(zip(edge, edge[1:], strict=False)) if hi > lo]
+
+
+def _read(data: bytes) -> tuple[np.ndarray, ...]:
+    """Contexts, pairs' contexts, next tokens, counts and log-probabilities of a row as _asked() gives it."""
+    step, size, nxt, n, low = _unpack(data)
+    ctx = np.cumsum(step, dtype=np.uint64)
+    return ctx, np.repeat(np.arange(len(ctx)), size.astype(np.int64)), nxt, n.astype(np.int64), low
+
+
+def _joined(parts: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
+    """Distinct values of sorted parts, and the number among them of each value of each part."""
+    every = np.concatenate(parts)
+    order, number = _sorted(every)
+    out = np.empty(len(every), np.int64)
+    out[order] = number
+    return every[order][np.append(True, np.diff(number) > 0)[: len(every)]], out
+
+
+def _sums(rows: list[tuple], shards: int, least: int, gain: float) -> Iterator[tuple]:
+    """The rows of one shard and kind summed: rows that go back, and parts of hot contexts."""
+    kind, shard = rows[0][:2]
+    if kind == HOT_CONTEXTS:
+        yield from rows
         return
-    level = int(d["level"].iloc[0])
-    key, first, inv = np.unique(d["key"].to_numpy(), return_index=True, return_inverse=True)
-    own = d["n"].to_numpy()
-    x = np.bincount(inv, own, len(key)).astype(np.int64)
-    back = x[inv] != own
-    yield _rows(KEY, level, d["chunk"].to_numpy()[back], d["key"].to_numpy()[back], 0, x[inv][back])
+    got = [_read(r[3]) for r in rows]
+    ctx, own = _joined([g[0] for g in got])
+    at = np.cumsum([0, *(len(g[0]) for g in got)])
+    of = np.concatenate([own[at[k] + g[1]] for k, g in enumerate(got)])
+    nxt, n, low = (np.concatenate([g[j] for g in got]) for j in (2, 3, 4))
+    bits = np.uint64(max(1, len(ctx)).bit_length())
+    keys = (of.astype(np.uint64) << (np.uint64(64) - bits)) | (nxt.astype(np.uint64) << np.uint64(32) >> bits)
+    if bits > 32:
+        raise ValueError("too many contexts in a shard")
+    order, number = _sorted(keys)
+    pair = np.empty(len(keys), np.int64)
+    pair[order] = number
+    first = order[np.append(True, np.diff(number) > 0)[: len(order)]]
+    x = np.bincount(pair, n, len(first)).astype(np.int64)
+    owner = of[first]
     seen = x > 0
-    if not level:
-        word = seen & (key != FIRST.view(np.int64))
-        yield _rows(TOTAL, 0, 0, 0, int(word.sum()), int(x[word].sum()))
-        return
-    ctx, at = np.unique(d["ctx"].to_numpy()[first][seen], return_inverse=True)
-    x = x[seen]
-    yield _rows(PART, level, np.bincount(at, minlength=len(ctx)).astype(np.int32), ctx, 0, np.bincount(at, x, len(ctx)).astype(np.int64), np.bincount(at, x * np.log(x / d["p"].to_numpy()[first][seen]), len(ctx)))
-
-
-def _settled(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-    """The contexts of a partition that stay, for each chunk that asked, with their distinct next tokens as n."""
-    parts, asked = _whole(batches, PART)
-    if parts.empty or asked.empty:
-        return
-    g = parts.groupby("key").agg(t=("chunk", "sum"), n=("n", "sum"), p=("p", "sum"))
-    g = g[(g["n"] >= LEAST) & (g["p"] - g["n"] * np.log(g["n"]) >= GAIN)]
-    a = asked[asked["key"].isin(g.index)]
-    yield _rows(KEPT, int(parts["level"].iloc[0]), a["chunk"].to_numpy(), a["key"].to_numpy(), 0, g["t"].reindex(a["key"]).to_numpy())
-
-
-def lm_report(docs: DataFrame, id_col: str = "doc_id", text: str = "text") -> DataFrame:
-    """doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score for each row of docs."""
+    total = np.bincount(owner, x, len(ctx))
+    kinds = np.bincount(owner, seen, len(ctx)).astype(np.int64)
+    # sum of x (ln x + low / 8); less n ln n it is the log-likelihood ratio against the shorter suffix
+    part = np.bincount(owner, x * (np.log(np.maximum(x, 1)) + low[first] / 8), len(ctx))
+    if kind == HOT_ASK:
+        yield from _by_range(PART, -1, shards, ctx, total.astype(np.uint64), kinds.astype(np.uint64), part.view(np.uint64))
+    kinds = np.where((total >= least) & (part - total * np.log(np.maximum(total, 1)) >= gain), kinds, 0)
+    done = 0
+    for k, (r, g) in enumerate(zip(rows, got, strict=True)):
+        here = own[at[k] : at[k + 1]]
+        p = pair[done : done + len(g[1])]
+        done += len(g[1])
+        yield _row(BACK, shard, r[2], _widest(x[p]), _widest(kinds[here]), np.array([kind], np.uint8))
+
+
+def _by_shard(batches: Iterator[pd.DataFrame], work, kinds: bool = True) -> Iterator[pd.DataFrame]:
+    """work on the rows of each shard (kinds true: and kind) of a partition sorted by them."""
+    held: list[tuple] = []
+    for b in batches:
+        for r in b.itertuples(index=False):
+            if held and (r.shard != held[0][1] or kinds and r.kind != held[0][0]):
+                yield _frame(list(work(held)))
+                held = []
+            held.append((r.kind, r.shard, r.chunk, bytes(r.data)))
+    if held:
+        yield _frame(list(work(held)))
+
+
+def _single_sums(rows: list[tuple], *_) -> Iterator[tuple]:
+    got = [_unpack(r[3]) for r in rows]
+    keys, own = _joined([np.cumsum(g[0], dtype=np.uint64) for g in got])
+    x = np.bincount(own, np.concatenate([g[1] for g in got]), len(keys)).astype(np.int64)
+    word = (x > 0) & (keys != FIRST)
+    yield DISTINCT, rows[0][1], int(word.sum()), b""
+    yield TOTAL, rows[0][1], int(x[word].sum()), b""
+    done = 0
+    for r, g in zip(rows, got, strict=True):
+        yield _row(BACK, r[1], r[2], _widest(x[own[done : done + len(g[0])]]))
+        done += len(g[0])
+
+
+def _hot_sums(rows: list[tuple], gain: float) -> Iterator[tuple]:
+    """Parts of a shard's hot contexts put together: distinct next tokens, or 0, for each chunk that has them."""
+    got = [_unpack(r[3]) for r in rows if r[0] == PART]
+    ctx, own = _joined([g[0] for g in got])
+    total, kinds, part = (np.bincount(own, np.concatenate([g[k].view(t) for g in got]), len(ctx)) for k, t in ((1, np.uint64), (2, np.uint64), (3, np.float64)))
+    kept = np.where(part - total * np.log(np.maximum(total, 1)) >= gain, kinds, 0).astype(np.int64)
+    for r in rows:
+        if r[0] == HOT_CONTEXTS:
+            yield _row(HOT_BACK, r[1], r[2], _widest(kept[np.searchsorted(ctx, _unpack(r[3])[0])]))
+
+
+SCORES = "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double, gain double"
+
+
+def lm_report(docs: DataFrame, id_col: str = "doc_id", text: str = "text", order: int = ORDER, least: int = LEAST, gain: float = GAIN, chunk_bytes: int = CHUNK, shard_bytes: int = SHARD, hot: int = HOT) -> DataFrame:
+    """doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score, gain for each row of docs."""
     m, r = HELD
     d = docs.select(F.col(f"`{id_col}`").cast("long").alias("doc_id"), (crc_mod(F.col(f"`{id_col}`"), m) == r).alias("held_out"), F.col(f"`{text}`").alias("text"))
-    size = d.select(F.sum(F.octet_length("text")), F.count(F.lit(1))).first()
-    chunks = max(1, -(-(size[0] or 0) // CHUNK), -(-size[1] // 20_000))
     spark = d.sparkSession
 
-    def packed(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        # texts cross the network compressed
-        import zstandard
+    def deal(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        from pyspark import TaskContext
 
-        z = zstandard.ZstdCompressor(level=3)
-        for b in batches:
-            b["text"] = [z.compress(t.encode("utf-8", "surrogatepass") if isinstance(t, str) else b"") for t in b["text"]]
-            yield b
-
-    d = d.withColumn("chunk", F.pmod(F.xxhash64("doc_id", "text"), F.lit(chunks)).cast("int"))
-    dealt = durable(d.mapInPandas(packed, "doc_id long, held_out boolean, text binary, chunk int"))
-
-    def opened(d: pd.DataFrame, got: pd.DataFrame, level: int, floor: float) -> tuple[Chunk, np.ndarray, np.ndarray, np.ndarray | None]:
-        """The chunk with keys up to level, counts and probabilities up to the level before; also the last contexts."""
-        import zstandard
-
-        z = zstandard.ZstdDecompressor()
-        c = Chunk([z.decompress(t) for t in d["text"]], d["held_out"].to_numpy(bool))
-        c.first()
-        p = base = np.zeros(0)
-        ctx = None
-        for k in range(level):
-            rows = got[got["level"] == k]
-            for kind in (KEY, KEPT):
-                part = rows[rows["kind"] == kind]
-                keys, n = part["key"].to_numpy(np.int64).view(np.uint64), part["n"].to_numpy()
-                if kind == KEY:
-                    c.learn(k, keys, n)
-                    if not k:
-                        p = base = ((c.levels[0][1] + 1) / floor)[c.levels[0][2]]
-                elif k:
-                    p = c.mix(k, p, keys, n)
-            if k < ORDER:
-                ctx = c.deeper()
-        return c, base, p, ctx
-
-    def emitted(level: int, floor: float):
-        def emit(d: pd.DataFrame, got: pd.DataFrame) -> pd.DataFrame:
-            if d.empty:
-                return _rows(KEY, level, 0, np.zeros(0, np.int64))
-            c, _, p, ctx = opened(d, got, level, floor)
-            chunk = d["chunk"].iloc[0]
-            uniq, n, at = c.levels[level]
-            if ctx is None:
-                return _rows(KEY, 0, chunk, uniq, 0, n)
-            lower = np.zeros(len(uniq))
-            lower[at[at >= 0]] = p[at >= 0]
-            above = c.levels[level - 1][0]
-            return pd.concat([_rows(KEY, level, chunk, uniq, above[ctx].view(np.int64), n, lower), _rows(ASKED, level, chunk, above[np.unique(ctx)])])
-
-        return emit
-
-    # a level's rows are dealt by key; the partitions follow the input
-    parts = max(1, -(-(size[0] or 0) // (6 * ROWS)))
-    known = spark.createDataFrame([], ROW)
-    floor, train_tokens = 1.0, 0
-    for level in range(ORDER + 1):
-        local = dealt.groupBy("chunk").cogroup(known.groupBy("chunk")).applyInPandas(emitted(level, floor), ROW)
-        summed = durable(local.repartition(parts, "key").mapInPandas(_summed, ROW))
-        release(spark)
-        new = summed.where(F.col("kind") == KEY)
-        if level:
-            new = new.union(summed.where(F.col("kind").isin(ASKED, PART)).repartition(parts, "key").mapInPandas(_settled, ROW))
-        else:
-            distinct, train_tokens = (x or 0 for x in summed.where(F.col("kind") == TOTAL).select(F.sum("ctx"), F.sum("n")).first())
-            floor = float(train_tokens + distinct + 1)
-        known = durable(known.union(new))
-        release(spark)
+        ids, held, hashes, size, made = [], [], [], 0, TaskContext.get().partitionId() << 32
+
+        def row():
+            return pd.DataFrame({"chunk": [made], "data": [chunk_row(ids, held, hashes)]})
 
-    def score(d: pd.DataFrame, got: pd.DataFrame) -> pd.DataFrame:
-        columns = ["doc_id", "held_out", "n_tokens", "n_known", "train_tokens", "base_score", "score"]
+        for b in batches:
+            for lo in range(0, len(b), 500):
+                part = b.iloc[lo : lo + 500]
+                raws = [utf8(t) for t in part["text"]]
+                for i, h, raw, w in zip(part["doc_id"], part["held_out"], raws, word_hashes(raws), strict=True):
+                    ids.append(i)
+                    held.append(bool(h))
+                    hashes.append(w)
+                    size += len(raw) + 16
+                    if size >= chunk_bytes:
+                        yield row()
+                        ids, held, hashes, size, made = [], [], [], 0, made + 1
+        if ids:
+            yield row()
+
+    size = d.select(F.sum(F.octet_length("text"))).first()[0] or 0
+    shards = max(1, -(-size // shard_bytes))
+    # checkpointed in partitions by chunk, which the levels below keep: the chunks are not shuffled again
+    dealt = placed(d.mapInPandas(deal, "chunk long, data binary"), max(1, -(-size // chunk_bytes)), "chunk")
+
+    def opened(data: bytes, known: pd.DataFrame, level: int, floor: float) -> Chunk:
+        """A chunk with all it has been told of the levels before; known is sorted by level and shard."""
+        c = Chunk(data, least, hot)
+        keys, _ = c.singles()
+        if not level:
+            return c
+        by = {k: g for k, g in known.groupby("level")}
+        got = by.get(0)
+        back = [_unpack(x)[0] for x in got["data"]] if got is not None else []
+        c.learn_singles(np.concatenate(back).astype(np.int64), floor)
+        for k in range(1, level):
+            c.contexts()
+            total, kinds = np.zeros(len(c.of), np.int64), np.zeros(len(c.ctx), np.int64)
+            dealt_out = c.hot[c.of]
+            pair_shard = _pair_shards(c, np.flatnonzero(dealt_out), shards)
+            light: list[list[np.ndarray]] = [[], []]
+            verdicts: list[np.ndarray] = []
+            for kind, shard, packed in by[k][["kind", "shard", "data"]].itertuples(index=False) if k in by else ():
+                x = _unpack(packed)
+                if kind == HOT_BACK:
+                    verdicts.append(x[0])
+                elif x[2][0] == HOT_ASK:
+                    total[np.flatnonzero(dealt_out)[pair_shard == shard]] = x[0]
+                else:
+                    light[0].append(x[0].astype(np.int64))
+                    light[1].append(x[1].astype(np.int64))
+            if light[0]:
+                total[~dealt_out], kinds[~c.hot] = np.concatenate(light[0]), np.concatenate(light[1])
+            if verdicts:
+                kinds[c.hot] = np.concatenate([x.astype(np.int64) for x in verdicts])
+            c.learn(total, kinds)
+        return c
+
+    def asks(level: int, floor: float):
+        def run(d: pd.DataFrame, known: pd.DataFrame) -> pd.DataFrame:
+            rows: list[tuple] = []
+            for chunk, data in zip(d["chunk"], d["data"], strict=True):
+                c = opened(data, known.sort_values(["level", "shard"], kind="stable"), level, floor)
+                if level:
+                    c.contexts()
+                    rows += _asked(c, chunk, shards)
+                    continue
+                keys, n = c.singles()
+                edge = _cut(keys >> np.uint64(8), shards)
+                rows += [_row(ASK, s, chunk, np.diff(keys[lo:hi], prepend=np.uint64(0)), _widest(n[lo:hi])) for s, (lo, hi) in enumerate(zip(edge[:-1].tolist(), edge[1:].tolist(), strict=True)) if hi > lo]
+            return _frame(rows)
+
+        return run
+
+    def with_known(known: DataFrame | None, run, schema: str) -> DataFrame:
+        k = known if known is not None else spark.createDataFrame([], ROW + ", level int")
+        return dealt.groupBy("chunk").cogroup(k.groupBy("chunk")).applyInPandas(run, schema)
+
+    floor, train_tokens, known = 1.0, 0, None
+    for level in range(order + 1):
+        work = _sums if level else _single_sums
+        rows = with_known(known, asks(level, floor), ROW).repartition(shards, "shard").sortWithinPartitions("kind", "shard")
+        got = durable(rows.mapInPandas(lambda b, work=work: _by_shard(b, lambda r: work(r, shards, least, gain)), ROW))
+        if not level:
+            sums = dict(got.where(F.col("kind") >= DISTINCT).groupBy("kind").agg(F.sum("chunk")).collect())
+            train_tokens = sums.get(TOTAL, 0)
+            floor = float(train_tokens + sums.get(DISTINCT, 0) + 1)
+        new = got.where(F.col("kind") == BACK)
+        frequent = got.where(F.col("kind").isin(HOT_CONTEXTS, PART))
+        if not frequent.isEmpty():
+            new = new.union(frequent.repartition(shards, "shard").sortWithinPartitions("shard").mapInPandas(lambda b: _by_shard(b, lambda r: _hot_sums(r, gain), False), ROW))
+        new = new.withColumn("level", F.lit(level))
+        known = new if known is None else known.union(new)
+
+    def score(d: pd.DataFrame, known: pd.DataFrame) -> pd.DataFrame:
+        columns = [x.split(" ")[0] for x in SCORES.split(", ")]
         if d.empty:
             return pd.DataFrame(columns=columns)
-        c, base, p, _ = opened(d, got, ORDER + 1, floor)
-        known_at = (c.levels[0][1] > 0)[c.levels[0][2]]
+        c = opened(d["data"].iloc[0], known.sort_values(["level", "shard"], kind="stable"), order + 1, floor)
 
         def total(x: np.ndarray) -> np.ndarray:
-            x = np.where(c.open, x, 0)
-            return np.add.reduceat(x, c.starts)
+            return np.add.reduceat(np.where(c.open, x, 0), c.starts)
 
-        b, t = total(np.log10(base)), total(np.log10(p))
-        out = pd.DataFrame({"doc_id": d["doc_id"].astype("Int64"), "held_out": d["held_out"], "n_tokens": c.sizes, "n_known": total(known_at.astype(np.int64))})
-        return out.assign(train_tokens=train_tokens, base_score=b, score=np.logaddexp(b * np.log(10), t * np.log(10)) / np.log(10) - np.log10(2))[columns]
+        b, t = total(np.log10(c.base)), total(np.log10(c.p))
+        s = np.logaddexp(b * np.log(10), t * np.log(10)) / np.log(10) - np.log10(2)
+        ids = pd.array(c.ids, "Int64")
+        ids[c.null] = None
+        out = pd.DataFrame({"doc_id": ids, "held_out": c.held, "n_tokens": c.sizes, "n_known": total(c.known.astype(np.int64)), "train_tokens": train_tokens, "base_score": b, "score": s})
+        return out.assign(gain=(s - b) / c.sizes)[columns]
 
-    schema = "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double"
-    return dealt.groupBy("chunk").cogroup(known.groupBy("chunk")).applyInPandas(score, schema)
+    return with_known(known, score, SCORES)
