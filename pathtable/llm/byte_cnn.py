@@ -4,7 +4,8 @@ Filters of several widths read the one-hot bytes of a fixed-length window; each
 window, and a softmax layer gives the languages. A filter over one-hot bytes is a sum of table rows, one for each byte of
 its width, so training updates rows of tables, and prediction looks pairs of bytes up in tables folded two by two.
 
-The network learns from a bounded sample of labelled documents outside the held-out part. Prediction covers every
+The network learns from a bounded sample of labelled documents outside the held-out part: a few windows of each, cut where the
+documents are, of which only those with a low hash leave their task. Prediction covers every
 window of the whole text; a document's language is the one with the highest mean log-probability over its windows.
 
 Defined cases: null text, empty text and text without a letter are `und` with score 0; without any labelled document every
@@ -14,12 +15,12 @@ are never inputs of a prediction.
 
 from __future__ import annotations
 
-import re
 from collections.abc import Iterator
 from dataclasses import dataclass
 
 import numpy as np
 import pandas as pd
+import regex
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -31,7 +32,7 @@ LENGTH, WIDTHS, FILTERS = 256, (2, 3, 4), 16
 DOCS, WINDOWS = 300, 4
 STEPS, BATCH, RATE, SEED = 500, 96, 0.01, 7
 HELD = (4, 2)
-_LETTER = re.compile(r"[^\W\d_]")
+_LETTER = regex.compile(r"\p{L}")
 _FOLD = np.frombuffer(bytes(range(256)).lower(), np.uint8)  # ASCII capitals count as small letters
 
 
@@ -45,28 +46,34 @@ class Network:
     folded: list | None = None
 
 
+STEP = LENGTH - max(WIDTHS) + 1
+
+
 def windows(raw: bytes) -> np.ndarray:
     """All windows of a text, the last padded with blanks; they overlap by the widest filter less one."""
-    step = LENGTH - max(WIDTHS) + 1
     a = _FOLD[np.frombuffer(raw, np.uint8)]
-    n = max(1, -(-max(0, len(a) - LENGTH) // step) + 1)
-    padded = np.full((n - 1) * step + LENGTH, 32, np.uint8)
+    n = max(1, -(-max(0, len(a) - LENGTH) // STEP) + 1)
+    padded = np.full((n - 1) * STEP + LENGTH, 32, np.uint8)
     padded[: len(a)] = a
-    return np.lib.stride_tricks.as_strided(padded, (n, LENGTH), (step, 1))
+    return np.lib.stride_tricks.as_strided(padded, (n, LENGTH), (STEP, 1))
 
 
 def train(texts: list[str], labels: list[str]) -> Network | None:
-    """Fit by Adam on windows drawn at even places of the sample's texts."""
-    langs = sorted(set(labels))
-    if not langs:
-        return None
+    """Fit on windows drawn at even places of texts."""
     xs, ys = [], []
     for t, lang in zip(texts, labels, strict=True):
         w = windows(t.encode("utf-8", "surrogatepass"))
-        pick = np.unique(np.linspace(0, len(w) - 1, min(WINDOWS, len(w))).astype(int))
-        xs.append(w[pick])
-        ys += [langs.index(lang)] * len(pick)
-    x, y = np.concatenate(xs), np.array(ys)
+        xs += list(w[np.unique(np.linspace(0, len(w) - 1, min(WINDOWS, len(w))).astype(int))])
+        ys += [lang] * (len(xs) - len(ys))
+    return fit(np.array(xs, np.uint8).reshape(-1, LENGTH), ys)
+
+
+def fit(x: np.ndarray, labels: list[str]) -> Network | None:
+    """Fit by Adam on windows."""
+    langs = sorted(set(labels))
+    if not langs:
+        return None
+    y = np.array([langs.index(lang) for lang in labels])
     rng = np.random.default_rng(SEED)
     params = [rng.normal(0, 0.15, (w, 256, FILTERS)).astype(np.float32) for w in WIDTHS]
     params += [np.zeros(FILTERS, np.float32) for _ in WIDTHS]
@@ -174,19 +181,28 @@ def predict(net: Network | None, texts: list[str | None]) -> list[tuple[str, flo
     return out
 
 
-def sample(docs: DataFrame, id_col: str = "doc_id", text: str = "text", lang: str = "lang") -> tuple[list[str], list[str]]:
-    """At most DOCS labelled texts of each language outside the held-out part, chosen by hash."""
+def sample(docs: DataFrame, id_col: str = "doc_id", text: str = "text", lang: str = "lang") -> tuple[np.ndarray, list[str]]:
+    """Windows of at most DOCS labelled documents of each language outside the held-out part, chosen by hash, and their languages."""
     m, r = HELD
-    d = docs.selectExpr(f"`{id_col}` as id", f"`{text}` as t", f"cast(`{lang}` as string) as lang").where(F.col("lang").isNotNull() & F.col("t").isNotNull() & (F.length("t") > 0) & (crc_mod(F.col("id"), m) != r))
-    order = Window.partitionBy("lang").orderBy(F.xxhash64("id"), "id", F.xxhash64("t"))
-    rows = d.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= DOCS).select("t", "lang").collect()
-    rows = sorted((x["lang"], x["t"]) for x in rows)
-    return [t for _, t in rows], [g for g, _ in rows]
+    d = docs.select(F.col(f"`{id_col}`").alias("id"), F.encode(F.col(f"`{text}`"), "utf-8").alias("raw"), F.col(f"`{lang}`").cast("string").alias("lang"))
+    d = d.where(F.col("lang").isNotNull() & F.col("raw").isNotNull() & (F.length("raw") > 0) & (crc_mod(F.col("id"), m) != r))
+    # four times as many as are wanted leave their task, whatever the size of the table
+    sizes = {x["lang"]: x["count"] for x in d.groupBy("lang").count().collect()}
+    spot = F.pmod(F.xxhash64("id", F.lit("sample")), F.lit(1 << 30))
+    share = F.element_at(F.create_map(*[F.lit(v) for g, n in sizes.items() for v in (g, (1 << 30) * min(1.0, 4 * DOCS / n))]), F.col("lang")) if sizes else F.lit(0.0)
+    places = F.greatest(F.ceil((F.length("raw") - LENGTH) / STEP), F.lit(0))  # the number of the last window
+    cut = F.array_distinct(F.transform(F.sequence(F.lit(0), F.lit(WINDOWS - 1)), lambda k: F.floor(places * k / (WINDOWS - 1))))
+    some = d.where(spot < share).select("lang", spot.alias("spot"), "id", F.crc32("raw").alias("crc"), F.transform(cut, lambda k: F.substring("raw", (k * STEP + 1).cast("int"), F.lit(LENGTH))).alias("cut"))
+    order = Window.partitionBy("lang").orderBy("spot", "id", "crc")
+    rows = some.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= DOCS).select("lang", "cut").collect()
+    got = sorted((x["lang"], bytes(w)) for x in rows for w in x["cut"])
+    x = np.frombuffer(b"".join(w.ljust(LENGTH) for _, w in got), np.uint8).reshape(-1, LENGTH)
+    return _FOLD[x], [g for g, _ in got]
 
 
 def language_report(docs: DataFrame, id_col: str = "doc_id", text: str = "text", lang: str = "lang", net: Network | None = None) -> DataFrame:
     """doc_id, held_out, lang_pred, score for each row of docs."""
-    net = net or train(*sample(docs, id_col, text, lang))
+    net = net or fit(*sample(docs, id_col, text, lang))
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for b in batches:

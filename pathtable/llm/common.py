@@ -2,8 +2,6 @@
 
 from __future__ import annotations
 
-import gc
-
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -69,8 +67,3 @@ def placed(df: DataFrame, parts: int, key: str) -> DataFrame:
     finally:
         conf.set(name, was)
 
-
-def release(spark: SparkSession) -> None:
-    """Let Spark's cleaner drop the shuffle files that nothing refers to any more; it learns of them when the JVM collects garbage."""
-    gc.collect()
-    spark.sparkContext._jvm.System.gc()

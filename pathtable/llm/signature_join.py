@@ -1,28 +1,30 @@
 """N-gram Jaccard join by signature trees, exact, over sets of word shingles.
 
-Sets. A document's set holds the hashes of its distinct five-word shingles. Documents with equal sets form a class, and
-only a class' smallest id goes on.
+Sets. A document's set holds the hashes of its distinct five-word shingles. Documents with equal words in equal order form a class,
+which is known by a 64-bit digest of its words, and only classes are compared.
 
 Where trees meet. Under one fixed order of shingles (frequent ones last), two sets as similar as asked share a shingle
-among the first n - ceil(t n) + 1 of each. Rows (shingle, document) are dealt by shingle; a run of one shingle gives a unit, a
-list of documents that have to be compared. Equal lists are one unit; a long run is cut into blocks by size, and pairs of
-blocks whose size ranges can meet are units, so that no unit grows with the data.
+among the first n - ceil(t n) + 1 of each. Shingles and classes are dealt by shingle, in packed arrays; a run of one shingle gives a
+unit, a list of classes that have to be compared. Equal lists are one unit. A long run is cut into blocks by size; in the first
+round only neighbouring blocks meet, in the second all blocks that still lie in different components and in a range of sizes.
 
-The tree. A unit's documents are leaves in order of size; inner nodes hold the union of their token bitmaps and their
+The tree. A unit's classes are leaves in order of size; inner nodes hold the union of their token bitmaps and their
 range of sizes. A dual walk over pairs of nodes drops a pair when even the largest possible overlap (sizes less the bits that
-the other side lacks) is too small. Leaf pairs that survive are candidates.
+the other side lacks) is too small. Bitmaps are as wide as their sets ask for; sets of two widths meet at the narrower one, in a tree
+for each width, so that no large set is folded onto a small one. Leaf pairs that survive are candidates.
 
 Links. In a first round each unit names only a spanning forest of its candidates; these are verified on the whole
 sets and joined into components. In a second round each unit names all candidates between different components, which are
 verified in turn. So every pair is either compared in full, ruled out by its bound, or already connected.
 
 Defined cases: documents without words have an empty set and link with nothing; with fewer than five words the whole sequence
-is the one shingle; rows with one id are one node; rows with a null id link with nothing but share their class' component;
-an empty table gives an empty table.
+is the one shingle; every row is a node, also where ids repeat; rows with a null id are nodes without a name, and a component
+of such rows only has a null id; an empty table gives an empty table.
 """
 
 from __future__ import annotations
 
+import hashlib
 from collections.abc import Iterator
 
 import numpy as np
@@ -30,7 +32,10 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from pathtable.llm.common import durable, release
+from pathtable.llm import hashing
+from pathtable.llm.arrays import distinct_of, grouped, pack, unpack, widest
+from pathtable.llm.common import durable
+from pathtable.llm.hashing import utf8
 
 #: Words of a shingle; similarity in percent.
 WORDS, PERCENT = 5, 80
@@ -38,96 +43,28 @@ WORDS, PERCENT = 5, 80
 HEAVY, HEAVY_LEAST = 20_000, 32
 #: Documents of a block of a run; leaves of a node pair that are compared at once.
 BLOCK, LEAVES = 1024, 64
-_MIX = np.random.default_rng(20250101).integers(1, 2**63, 260, dtype=np.int64).astype(np.uint64) * np.uint64(2) + np.uint64(1)
-_BLANK = np.zeros(256, bool)
-_BLANK[[32, 9, 10, 11, 12, 13]] = True
-_LOWER = np.frombuffer(bytes(range(256)).lower(), np.uint8)
-
-
-def _mixed(h: np.ndarray) -> np.ndarray:
-    h = h ^ (h >> np.uint64(31))
-    h = h * np.uint64(0x7FB5D329728EA185)
-    h = h ^ (h >> np.uint64(27))
-    h = h * np.uint64(0x81DADEF4BC2DD44D)
-    return h ^ (h >> np.uint64(33))
-
-
-#: Bytes hashed at once; longer texts are cut at a blank.
-AT_ONCE = 2_000_000
-
-
-def word_hashes(raw: bytes) -> tuple[np.ndarray, np.ndarray]:
-    """A 64-bit hash and the first byte's place of each word: sums of mixed bytes times powers, by prefix sums."""
-    out, places, at = [], [], 0
-    while at < len(raw):
-        end = min(len(raw), at + AT_ONCE)
-        while end < len(raw) and not _BLANK[raw[end]]:
-            end += 1
-        h, p = _block_hashes(raw[at:end])
-        out.append(h)
-        places.append(p + at)
-        at = end
-    return (np.concatenate(out), np.concatenate(places)) if out else (np.zeros(0, np.uint64), np.zeros(0, np.int64))
-
-
-def _block_hashes(raw: bytes) -> tuple[np.ndarray, np.ndarray]:
-    b = _LOWER[np.frombuffer(raw, np.uint8)]
-    inside = ~_BLANK[b]
-    edge = np.diff(np.concatenate(([0], inside.view(np.int8), [0])))
-    start, stop = np.flatnonzero(edge == 1), np.flatnonzero(edge == -1)
-    if not len(start):
-        return np.zeros(0, np.uint64), start
-    size = stop - start
-    # each byte's place in its word; its weight is a power of one odd number
-    letters = b[inside]
-    first = np.cumsum(size) - size
-    place = np.arange(len(letters)) - np.repeat(first, size)
-    powers = np.ones(int(size.max()), np.uint64)
-    powers[1:] = np.cumprod(np.full(len(powers) - 1, _MIX[256]), dtype=np.uint64)
-    sums = np.add.reduceat(_MIX[letters] * powers[place], first)
-    return _mixed(sums + size.astype(np.uint64) * _MIX[257]), start
-
-
-def _windows(w: np.ndarray, k: int) -> np.ndarray:
-    n = len(w) - k + 1
-    h = np.full(n, np.uint64(k)) * _MIX[258]
-    for j in range(k):
-        h = _mixed(h * _MIX[259] + w[j : j + n])
-    return h
+#: Bytes of text to a shard of shingles; bytes of text that are handled at once.
+SHARD, AT_ONCE = 12_000_000, 4_000_000
 
 
 def shingle_sets(texts: list[str | bytes | None]) -> list[np.ndarray]:
-    """The sorted distinct shingle hashes of each text; many texts are hashed in one go."""
-    raws = [t if isinstance(t, bytes) else t.encode("utf-8", "surrogatepass") if isinstance(t, str) else b"" for t in texts]
-    out: list[np.ndarray] = []
-    group: list[bytes] = []
-    held = 0
-    for r in [*raws, None]:
-        if r is None or held + len(r) > AT_ONCE and group:
-            out += _group_sets(group)
-            group, held = [], 0
-        if r is not None:
-            group.append(r)
-            held += len(r) + 1
-    return out
-
-
-def _group_sets(raws: list[bytes]) -> list[np.ndarray]:
-    w, at = word_hashes(b" ".join(raws))
-    ends = np.cumsum([len(r) + 1 for r in raws]) if raws else np.zeros(0, np.int64)
-    cut = np.concatenate(([0], np.searchsorted(at, ends)))
-    full = _windows(w, WORDS) if len(w) >= WORDS else np.zeros(0, np.uint64)
-    out = []
-    for lo, hi in zip(cut, cut[1:], strict=False):
-        n = hi - lo
-        out.append(np.unique(full[lo : hi - WORDS + 1]) if n >= WORDS else _windows(w[lo:hi], n) if n else w[:0])
-    return out
+    """The sorted distinct shingle hashes of each text."""
+    return hashing.shingle_sets(texts, WORDS)
 
 
 def shingles(text: str | None) -> np.ndarray:
     return shingle_sets([text])[0]
 
 
+def normal(text: str | bytes | None) -> bytes:
+    """A text's words in small letters with single blanks."""
+    return b" ".join(utf8(text).lower().split())
+
+
+def digest(words: bytes) -> int:
+    return int.from_bytes(hashlib.blake2b(words, digest_size=8).digest(), "little", signed=True)
+
+
 def needed(a, b):
     """Least overlap of two sizes that reaches the similarity: p (a + b) / (100 + p), rounded up."""
     return -(-PERCENT * (a + b) // (100 + PERCENT))
@@ -224,18 +161,35 @@ class SignatureTree:
             yield x + a0, y + b0
 
 
-def unit_pairs(ids: np.ndarray, sizes: np.ndarray, maps: list[bytes], comps: np.ndarray, forest: bool) -> list[tuple[int, int]]:
+def unit_pairs(nodes: np.ndarray, sizes: np.ndarray, maps: list[bytes], comps: np.ndarray, forest: bool) -> list[tuple[int, int]]:
     """Candidates of a unit between different components: a spanning forest of them, or all."""
-    order = np.lexsort((ids, sizes))
-    bits = min(width(int(s)) for s in sizes)
-    rows = []
-    for k in order:  # a wider bitmap folds onto a narrower one
-        m = np.frombuffer(maps[k], np.uint64)
-        while len(m) * 64 > bits:
-            m = m[: len(m) // 2] | m[len(m) // 2 :]
-        rows.append(m)
-    ids, comps = ids[order], comps[order]
-    tree = SignatureTree(sizes[order].astype(np.int64), np.stack(rows))
+    order = np.lexsort((nodes, sizes))
+    nodes, sizes, comps = nodes[order], sizes[order].astype(np.int64), comps[order]
+    widths = np.array([width(int(n)) for n in sizes])
+    found: list[tuple[np.ndarray, np.ndarray]] = []
+    for bits in np.unique(widths).tolist():
+        own = np.flatnonzero(widths == bits)
+        # wider sets that are near enough in size fold onto this width; two of them meet at their own
+        pick = np.flatnonzero((widths >= bits) & (sizes >= sizes[own[0]]) & (sizes * PERCENT <= 100 * sizes[own[-1]]))
+        if len(pick) < 2:
+            continue
+        rows = []
+        for k in pick:
+            m = np.frombuffer(maps[order[k]], np.uint64)
+            while len(m) * 64 > bits:
+                m = m[: len(m) // 2] | m[len(m) // 2 :]
+            rows.append(m)
+        for x, y in SignatureTree(sizes[pick], np.stack(rows)).pairs():
+            x, y = pick[x], pick[y]
+            some = (comps[x] != comps[y]) & ((widths[x] == bits) | (widths[y] == bits))
+            if some.any():
+                found.append((x[some], y[some]))
+    if not found:
+        return []
+    x, y = np.concatenate([f[0] for f in found]), np.concatenate([f[1] for f in found])
+    a, b = np.minimum(nodes[x], nodes[y]), np.maximum(nodes[x], nodes[y])
+    if not forest:
+        return list(zip(a.tolist(), b.tolist(), strict=True))
     root: dict[int, int] = {}
 
     def find(x):
@@ -245,20 +199,12 @@ def unit_pairs(ids: np.ndarray, sizes: np.ndarray, maps: list[bytes], comps: np.
         return x
 
     out: list[tuple[int, int]] = []
-    named: list[np.ndarray] = []
-    for x, y in tree.pairs():
-        if not forest:
-            some = comps[x] != comps[y]
-            out += [(int(min(a, b)), int(max(a, b))) for a, b in zip(ids[x[some]], ids[y[some]], strict=True)]
-            continue
-        named.append(np.stack((np.minimum(ids[x], ids[y]), np.maximum(ids[x], ids[y]), comps[x], comps[y]), 1))
-    if named:
-        # pairs are taken in one order, by ids, so that overlapping units name the same ones
-        for a, b, p, q in sorted(map(tuple, np.concatenate(named).tolist())):
-            p, q = find(p), find(q)
-            if p != q:
-                root[p] = q
-                out.append((a, b))
+    # pairs are taken in one order, by node, so that overlapping units name the same ones
+    for k in np.lexsort((b, a)).tolist():
+        p, q = find(int(comps[x[k]])), find(int(comps[y[k]]))
+        if p != q:
+            root[p] = q
+            out.append((int(a[k]), int(b[k])))
     return out
 
 
@@ -281,138 +227,153 @@ def components(edges: DataFrame, a: str = "a", b: str = "b") -> DataFrame:
             return e.groupBy("u").agg(F.min("v").alias("component")).select(F.col("u").alias("node"), "component").union(tops)
 
 
-_INFO = "id long, n long, bits binary, words binary"
-
-
-def _opened(words) -> list[bytes]:
-    import zstandard
-
-    z = zstandard.ZstdDecompressor()
-    return [z.decompress(w) for w in words]
+def _parts(b: pd.DataFrame, column: str) -> Iterator[pd.DataFrame]:
+    """A batch's rows in parts of some AT_ONCE bytes or characters."""
+    sizes = b[column].map(lambda t: len(t) if isinstance(t, (str, bytes)) else 0).to_numpy(np.int64)
+    cut = np.flatnonzero(np.diff(np.cumsum(sizes + 64) // AT_ONCE)) + 1
+    for lo, hi in zip([0, *cut], [*cut, len(b)], strict=True):
+        yield b.iloc[lo:hi]
+
+
+def _runs(rows: list[bytes]) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """(classes, sizes) in order of size of each shingle of a shard that two classes or more share."""
+    got = [unpack(r) for r in rows]  # shingles in order, each one's document; the documents' classes and sizes
+    at = np.cumsum([0, *(len(g[2]) for g in got)])
+    nodes, doc = distinct_of([g[2] for g in got])
+    size = np.zeros(len(nodes), np.int64)
+    size[doc] = np.concatenate([g[3] for g in got])
+    h = np.concatenate([np.cumsum(g[0], dtype=np.uint64) for g in got])
+    of = doc[np.concatenate([at[k] + g[1].astype(np.int64) for k, g in enumerate(got)])]
+    # only shingles that stand there twice go on
+    order, number = grouped(h)
+    many = np.bincount(number)[number] > 1
+    order, number = order[many], number[many]
+    of = of[order]
+    order = np.lexsort((of, size[of], number))
+    number, of = number[order], of[order]
+    new = np.append(True, (np.diff(number) != 0) | (np.diff(of) != 0))[: len(of)]
+    number, of = number[new], of[new]
+    edge = np.append(np.flatnonzero(np.append(True, np.diff(number) != 0)[: len(of)]), len(of)).tolist()
+    for lo, hi in zip(edge, edge[1:], strict=False):
+        if hi - lo > 1:
+            yield nodes[of[lo:hi]].view(np.int64), size[of[lo:hi]]
+
+
+#: Kinds of units: compared in both rounds, neighbouring blocks for the first, blocks of a long run for the second.
+UNIT, CHAIN, LONG = range(3)
+UNITS = "kind byte, unit binary, block int, members array<long>, lo long, hi long"
+
+
+def _units(rows: list[bytes], block: int) -> pd.DataFrame:
+    out, seen = [], set()
+
+    def put(kind: int, number: int, unit: bytes | None, nodes: np.ndarray, sizes: np.ndarray):
+        members = np.sort(nodes)
+        name = hashlib.blake2b(members.tobytes(), digest_size=16).digest() if unit is None else unit
+        if (kind, name, number) not in seen:
+            seen.add((kind, name, number))
+            out.append((kind, name, number, members, int(sizes[0]), int(sizes[-1])))
+
+    for nodes, sizes in _runs(rows):
+        # sizes are in order: a gap wider than the similarity allows parts the run
+        cuts = np.flatnonzero(sizes[1:] * PERCENT > sizes[:-1] * 100) + 1
+        for lo, hi in zip([0, *cuts], [*cuts, len(sizes)], strict=True):
+            if hi - lo < 2:
+                continue
+            if hi - lo <= 2 * block:
+                put(UNIT, 0, None, nodes[lo:hi], sizes[lo:hi])
+                continue
+            run = hashlib.blake2b(np.sort(nodes[lo:hi]).tobytes(), digest_size=16).digest()
+            for k in range(lo, hi, block):
+                put(LONG, (k - lo) // block, run, nodes[k : min(k + block, hi)], sizes[k : min(k + block, hi)])
+                if k + block < hi:
+                    put(CHAIN, 0, None, nodes[k : min(k + 2 * block, hi)], sizes[k : min(k + 2 * block, hi)])
+    return pd.DataFrame(out, columns=["kind", "unit", "block", "members", "lo", "hi"])
 
 
-def linked(docs: DataFrame, id_col: str = "doc_id", text: str = "text") -> tuple[DataFrame, DataFrame, DataFrame]:
-    """(members, edges, comps): (doc_id, n, class) of every row, verified links between class ids, their components."""
+def linked(docs: DataFrame, id_col: str = "doc_id", text: str = "text", block: int = BLOCK, shard_bytes: int = SHARD) -> tuple[DataFrame, DataFrame]:
+    """(members, edges): (doc_id, n, node) of every row, verified links between nodes. A node is a class; without words it is null."""
     d = docs.select(F.col(f"`{id_col}`").cast("long").alias("id"), F.col(f"`{text}`").alias("text"))
+    shards = max(1, -(-(d.select(F.sum(F.octet_length("text"))).first()[0] or 0) // shard_bytes))
 
     def sets(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        import hashlib
-
         for b in batches:
-            for lo in range(0, len(b), 2000):
-                part = b.iloc[lo : lo + 2000]
-                hs = shingle_sets(part["text"].tolist())
-                prints = [hashlib.blake2b(h.tobytes(), digest_size=16).digest() if len(h) else None for h in hs]
-                rows = pd.DataFrame({"id": part["id"].astype("Int64"), "n": [len(h) for h in hs], "print": prints})
-                rows["heavy"] = None
-                rows["df"] = 0
-                seen, df = np.unique(np.concatenate(hs) if hs else np.zeros(0, np.uint64), return_counts=True)
+            for part in _parts(b, "text"):
+                raws = [normal(t) for t in part["text"]]
+                hs = shingle_sets(raws)
+                rows = pd.DataFrame({"id": part["id"].astype("Int64"), "n": [len(h) for h in hs], "node": pd.array([digest(r) if r else None for r in raws], "Int64"), "heavy": pd.array([None] * len(hs), "Int64"), "df": 0})
+                every = np.sort(np.concatenate(hs)) if hs else np.zeros(0, np.uint64)
+                first = np.flatnonzero(np.append(True, every[1:] != every[:-1])[: len(every)])
+                df = np.diff(np.append(first, len(every)))
                 many = df >= 4
-                heavy = pd.DataFrame({"id": pd.array([None] * int(many.sum()), "Int64"), "n": 0, "print": None, "heavy": seen[many].view(np.int64), "df": df[many]})
-                heavy["heavy"] = heavy["heavy"].astype("Int64")
-                rows["heavy"] = rows["heavy"].astype("Int64")
+                heavy = pd.DataFrame({"id": pd.array([None] * int(many.sum()), "Int64"), "n": 0, "node": pd.array([None] * int(many.sum()), "Int64"), "heavy": pd.array(every[first[many]].view(np.int64), "Int64"), "df": df[many]})
                 yield pd.concat([rows, heavy], ignore_index=True) if len(heavy) else rows
 
-    first = durable(d.mapInPandas(sets, "id long, n long, print binary, heavy long, df long"))
-    rows = first.where(F.col("heavy").isNull())
+    first = durable(d.mapInPandas(sets, "id long, n long, node long, heavy long, df long"))
     # the most frequent shingles, a bounded list; it only orders the prefixes
     heavy = first.where(F.col("heavy").isNotNull()).groupBy("heavy").agg(F.sum("df").alias("df")).where(F.col("df") >= HEAVY_LEAST).orderBy(F.desc("df"), "heavy").limit(HEAVY).collect()
-    last = np.array([r["heavy"] for r in heavy[::-1]], np.int64).view(np.uint64)
-
-    classes = rows.where(F.col("print").isNotNull()).groupBy("print").agg(F.min("id").alias("class"))
-    heads = classes.where(F.col("class").isNotNull()).select(F.col("class").alias("id")).distinct()
-    order = Order(last)
+    order = Order(np.array([r["heavy"] for r in heavy[::-1]], np.int64).view(np.uint64))
 
     def postings(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for b in batches:
-            for lo in range(0, len(b), 1000):
-                part = b.iloc[lo : lo + 1000]
-                hs = shingle_sets(part["text"].tolist())
-                ps = [order.prefix(h) if len(h) else h for h in hs]
-                k = [len(p) for p in ps]
-                yield pd.DataFrame({"h": np.concatenate([*ps, np.zeros(0, np.uint64)]).view(np.int64), "id": np.repeat(part["id"].to_numpy(np.int64), k), "n": np.repeat([len(h) for h in hs], k)})
-
-    def runs(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        """Sorted by (h, n, id): each run of two or more documents becomes units."""
+        """For each part of a task's rows and shard: shingles and their classes in a packed array; and a bitmap for each class."""
         seen: set[int] = set()
-        tail = None
-        out: list[tuple[int, np.ndarray]] = []
-
-        def unit(members: np.ndarray):
-            key = hash(members.tobytes())
-            if key not in seen:
-                if len(seen) > 1_000_000:
-                    seen.clear()
-                seen.add(key)
-                out.append((key, members))
-
-        def run(ids: np.ndarray, n: np.ndarray):
-            # sizes are in order: a gap wider than the similarity allows parts the run
-            cuts = np.flatnonzero(n[1:] * PERCENT > n[:-1] * 100) + 1
-            for lo, hi in zip([0, *cuts], [*cuts, len(n)], strict=True):
-                if hi - lo < 2:
-                    continue
-                if hi - lo <= 2 * BLOCK:
-                    unit(np.unique(ids[lo:hi]))
-                    continue
-                blocks = [(ids[k : min(k + BLOCK, hi)], n[k], n[min(k + BLOCK, hi) - 1]) for k in range(lo, hi, BLOCK)]
-                for x in range(len(blocks)):
-                    for y in range(x + 1, len(blocks)):
-                        if y == x + 1 or blocks[y][1] * PERCENT <= blocks[x][2] * 100:
-                            unit(np.unique(np.concatenate((blocks[x][0], blocks[y][0]))))
-
-        def flush():
-            if out:
-                yield pd.DataFrame({"unit": [np.frombuffer(m.tobytes(), np.int64)[0] for _, m in out], "members": [m for _, m in out]})
-                out.clear()
-
+        edges = (np.arange(shards + 1).astype(object) * (1 << 64) // shards)[1:-1].astype(np.uint64)
         for b in batches:
-            a = b[["h", "id", "n"]].to_numpy(np.int64)
-            if tail is not None:
-                a = np.concatenate((tail, a))
-            cut = np.flatnonzero(a[1:, 0] != a[:-1, 0]) + 1
-            if not len(cut):
-                tail = a
-                continue
-            starts = np.append(0, cut)
-            many = np.flatnonzero(np.diff(np.append(starts, len(a))) > 1)
-            for k in many[many < len(starts) - 1]:
-                part = a[starts[k] : starts[k + 1]]
-                run(part[:, 1], part[:, 2])
-            tail = a[starts[-1] :]
-            yield from flush()
-        if tail is not None and len(tail) > 1:
-            run(tail[:, 1], tail[:, 2])
-        yield from flush()
-
-    # a class is stood for by the rows of its smallest id; the narrow rows are joined, not the texts
-    posts = d.where(F.col("id").isNotNull()).mapInPandas(postings, "h long, id long, n long").join(heads, "id", "left_semi")
-    units = posts.repartition("h").sortWithinPartitions("h", "n", "id").mapInPandas(runs, "unit long, members array<long>")
-    units = units.select(F.md5(F.concat_ws(",", "members").cast("binary")).alias("unit"), "members").dropDuplicates(["unit"])
-    placed = durable(units.select("unit", F.explode("members").alias("id")))
-    release(d.sparkSession)
-
-    def packed(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        import zstandard
-
-        z = zstandard.ZstdCompressor(level=3)
-        for b in batches:
-            b["words"] = [z.compress(b" ".join(t.encode("utf-8", "surrogatepass").lower().split()) if isinstance(t, str) else b"") for t in b["text"]]
-            yield b[["id", "words"]]
-
-    def info(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+            for part in _parts(b, "text"):
+                raws = {}
+                for t in part["text"]:
+                    r = normal(t)
+                    if r and (k := digest(r)) not in seen:
+                        seen.add(k)
+                        raws[k] = r
+                if not raws:
+                    continue
+                hs = shingle_sets(list(raws.values()))
+                n = np.array([len(h) for h in hs], np.int64)
+                ps = [order.prefix(h) for h in hs]
+                h, doc = np.concatenate(ps), np.repeat(np.arange(len(ps)), [len(p) for p in ps])
+                by, _ = grouped(h)
+                h, doc = h[by], doc[by]
+                cut = [0, *np.searchsorted(h, edges).tolist(), len(h)]
+                keys = np.array(list(raws), np.int64)
+                rows = []
+                for s, (lo, hi) in enumerate(zip(cut, cut[1:], strict=False)):
+                    if hi > lo:
+                        own, at = np.unique(doc[lo:hi], return_inverse=True)
+                        own = own[np.argsort(keys[own].view(np.uint64))]  # classes in order
+                        back = np.zeros(len(keys), np.int64)
+                        back[own] = np.arange(len(own))
+                        rows.append((s, pack(np.diff(h[lo:hi], prepend=np.uint64(0)), widest(back[doc[lo:hi]]), keys[own].view(np.uint64), widest(n[own]))))
+                yield pd.DataFrame({"shard": [r[0] for r in rows], "data": [r[1] for r in rows]}).assign(node=None, n=None, bits=None)
+                maps = [bitmap(x, width(len(x))).tobytes() for x in hs]
+                yield pd.DataFrame({"shard": None, "data": None, "node": keys, "n": n, "bits": maps})
+
+    posted = durable(d.mapInPandas(postings, "shard int, data binary, node long, n long, bits binary"))
+    # copies in several tasks have given equal rows
+    maps = posted.where(F.col("node").isNotNull()).select("node", "n", "bits")
+
+    def shard_units(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        held: list[bytes] = []
+        now = None
         for b in batches:
-            for lo in range(0, len(b), 1000):
-                part = b.iloc[lo : lo + 1000]
-                hs = shingle_sets(_opened(part["words"]))
-                yield pd.DataFrame({"id": part["id"], "n": [len(h) for h in hs], "bits": [bitmap(h, width(len(h))).tobytes() for h in hs], "words": part["words"]})
+            for s, data in zip(b["shard"], b["data"], strict=True):
+                if s != now and held:
+                    yield _units(held, block)
+                    held = []
+                now = s
+                held.append(bytes(data))
+        if held:
+            yield _units(held, block)
+
+    units = posted.where(F.col("shard").isNotNull()).select("shard", "data").repartition(shards, "shard").sortWithinPartitions("shard").mapInPandas(shard_units, UNITS)
+    units = durable(units.dropDuplicates(["kind", "unit", "block"]))
+    placed = units.select("kind", "unit", "block", "lo", "hi", F.explode("members").alias("node"))
+    # the bitmaps of classes that have to be compared, once each
+    light = durable(maps.join(placed.select("node").distinct(), "node", "left_semi").dropDuplicates(["node"]))
+
+    def candidates(rows: DataFrame, forest: bool) -> DataFrame:
+        """Pairs of the units' (unit, node, comp)."""
 
-    small = d.where(F.col("id").isNotNull()).mapInPandas(packed, "id long, words binary")
-    sets_ = durable(small.join(placed.select("id").distinct(), "id", "left_semi").mapInPandas(info, _INFO))
-    release(d.sparkSession)
-    light = sets_.select("id", "n", "bits")
-
-    def candidates(comps: DataFrame, forest: bool) -> DataFrame:
         def of(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
             """Sorted by unit; a unit may go on in the next batch."""
             tail: pd.DataFrame | None = None
@@ -420,60 +381,91 @@ def linked(docs: DataFrame, id_col: str = "doc_id", text: str = "text") -> tuple
             def found(g: pd.DataFrame) -> Iterator[pd.DataFrame]:
                 unit = g["unit"].to_numpy()
                 cut = [0, *(np.flatnonzero(unit[1:] != unit[:-1]) + 1).tolist(), len(g)]
-                ids, n, comp, bits = g["id"].to_numpy(np.int64), g["n"].to_numpy(np.int64), g["comp"].to_numpy(np.int64), g["bits"].tolist()
-                got = {p for lo, hi in zip(cut, cut[1:], strict=False) if hi - lo > 1 for p in unit_pairs(ids[lo:hi], n[lo:hi], bits[lo:hi], comp[lo:hi], forest)}
+                node, n, comp, bits = g["node"].to_numpy(np.int64), g["n"].to_numpy(np.int64), g["comp"].to_numpy(np.int64), g["bits"].tolist()
+                got = {p for lo, hi in zip(cut, cut[1:], strict=False) if hi - lo > 1 for p in unit_pairs(node[lo:hi], n[lo:hi], bits[lo:hi], comp[lo:hi], forest)}
                 yield pd.DataFrame(sorted(got), columns=["a", "b"], dtype=np.int64)
 
             for b in batches:
                 g = b if tail is None else pd.concat([tail, b], ignore_index=True)
-                unit = g["unit"].to_numpy()
-                last = int(np.searchsorted(unit, unit[-1])) if len(g) else 0
+                if not len(g):
+                    continue
+                last = len(g) - int(np.argmax((g["unit"] != g["unit"].iat[-1]).to_numpy()[::-1])) if g["unit"].iat[0] != g["unit"].iat[-1] else 0
                 if last:
                     yield from found(g.iloc[:last])
                 tail = g.iloc[last:]
             if tail is not None and len(tail):
                 yield from found(tail)
 
-        rows = placed.join(comps.withColumnRenamed("node", "id"), "id", "left").select("unit", "id", F.coalesce("component", "id").alias("comp"))
-        # units whose documents are all connected have nothing left to say
-        open_ = rows.groupBy("unit").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo < hi").select("unit")
-        rows = rows.join(open_, "unit").join(light, "id").select("unit", "id", "n", "comp", "bits")
+        rows = rows.join(light, "node").select("unit", "node", "n", "comp", "bits")
         return rows.repartition("unit").sortWithinPartitions("unit").mapInPandas(of, "a long, b long").distinct()
 
+    def packed(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        import zstandard
+
+        z = zstandard.ZstdCompressor(level=3)
+        seen: set[int] = set()
+        for b in batches:
+            out = []
+            for t in b["text"]:
+                r = normal(t)
+                if r and (k := digest(r)) not in seen:
+                    seen.add(k)
+                    out.append((k, z.compress(r)))
+            yield pd.DataFrame(out, columns=["node", "words"])
+
     def verified(pairs: DataFrame) -> DataFrame:
+        """The pairs that are as similar as asked, by the whole sets of their classes' words."""
+
         def check(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+            import zstandard
+
+            z = zstandard.ZstdDecompressor()
             for b in batches:
-                keep = []
-                for lo in range(0, len(b), 1000):
-                    part = b.iloc[lo : lo + 1000]
-                    for p, q in zip(shingle_sets(_opened(part["x"])), shingle_sets(_opened(part["y"])), strict=True):
-                        both = len(np.intersect1d(p, q, assume_unique=True))
+                for part in _parts(b, "x"):
+                    keep = []
+                    sets_ = shingle_sets([z.decompress(w) for w in [*part["x"], *part["y"]]])
+                    for p, q in zip(sets_[: len(part)], sets_[len(part) :], strict=True):
+                        both = np.sort(np.concatenate((p, q)))
+                        both = int((both[1:] == both[:-1]).sum())
                         keep.append(100 * both >= PERCENT * (len(p) + len(q) - both))
-                yield b.loc[keep, ["a", "b"]]
+                    yield part.loc[keep, ["a", "b"]]
 
-        left = sets_.select(F.col("id").alias("a"), F.col("words").alias("x"))
-        right = sets_.select(F.col("id").alias("b"), F.col("words").alias("y"))
+        asked = pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct()
+        words = d.mapInPandas(packed, "node long, words binary").join(asked, "node", "left_semi").dropDuplicates(["node"])
+        words = durable(words)
+        left, right = words.select(F.col("node").alias("a"), F.col("words").alias("x")), words.select(F.col("node").alias("b"), F.col("words").alias("y"))
         return pairs.join(left, "a").join(right, "b").select("a", "b", "x", "y").mapInPandas(check, "a long, b long").distinct()
 
-    none = d.sparkSession.createDataFrame([], "node long, component long")
-    pairs = durable(candidates(none, True))
-    release(d.sparkSession)
+    near = placed.where(F.col("kind") != LONG).select("unit", "node", F.col("node").alias("comp"))
+    pairs = durable(candidates(near, True))
     edges = durable(verified(pairs))
-    release(d.sparkSession)
     comps = durable(components(edges))
-    rest = durable(candidates(comps, False).join(pairs, ["a", "b"], "left_anti"))
-    release(d.sparkSession)
-    edges = durable(edges.union(verified(rest)).distinct())
-    release(d.sparkSession)
-    members = rows.select(F.col("id").alias("doc_id"), "n", "print").join(classes, "print", "left").select("doc_id", "n", "class")
-    return members, edges, durable(components(edges))
-
 
-def join_report(docs: DataFrame, id_col: str = "doc_id", text: str = "text") -> DataFrame:
+    rows = placed.where(F.col("kind") != CHAIN).join(comps, "node", "left").select("kind", "unit", "block", "lo", "hi", "node", F.coalesce("component", "node").alias("comp"))
+    rows = durable(rows)
+    spans = rows.groupBy("kind", "unit", "block").agg(F.min("comp").alias("c_lo"), F.max("comp").alias("c_hi"), F.first("lo").alias("lo"), F.first("hi").alias("hi"))
+    # units whose classes are all connected have nothing left to say, and neither have two blocks of one component
+    open_ = spans.where((F.col("kind") == UNIT) & (F.col("c_lo") < F.col("c_hi"))).select(F.col("unit"), F.lit(0).alias("block"), F.col("unit").alias("meet"))
+    x, y = (spans.where(F.col("kind") == LONG).select("unit", *[F.col(c).alias(f"{c}_{k}") for c in ("block", "c_lo", "c_hi", "lo", "hi")]) for k in "xy")
+    two = x.join(y, "unit").where("block_x <= block_y and not (c_lo_x = c_hi_x and c_lo_y = c_hi_y and c_lo_x = c_lo_y)").where(F.col("lo_y") * PERCENT <= F.col("hi_x") * 100)
+    two = two.select("unit", F.explode(F.array_distinct(F.array("block_x", "block_y"))).alias("block"), F.concat("unit", F.hex("block_x").cast("binary"), F.lit(b"|"), F.hex("block_y").cast("binary")).alias("meet"))
+    again = rows.select("unit", "block", "node", "comp").join(open_.union(two), ["unit", "block"]).select(F.col("meet").alias("unit"), "node", "comp")
+    rest = durable(candidates(again, False).join(pairs, ["a", "b"], "left_anti"))
+    if not rest.isEmpty():
+        edges = durable(edges.union(verified(rest)).distinct())
+    return first.where(F.col("heavy").isNull()).select(F.col("id").alias("doc_id"), "n", "node"), edges
+
+
+def join_report(docs: DataFrame, id_col: str = "doc_id", text: str = "text", **options) -> DataFrame:
     """doc_id, n_shingles, component_id for each row of docs."""
-    members, _, comps = linked(docs, id_col, text)
-    m = members.join(comps, F.col("class") == F.col("node"), "left")
-    return m.select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("component", "class", "doc_id").alias("component_id"))
+    members, edges = linked(docs, id_col, text, **options)
+    classes = members.where(F.col("node").isNotNull()).groupBy("node").agg(F.min("doc_id").alias("least"))
+    comps = components(edges).withColumnRenamed("node", "linked")
+    named = comps.join(classes, F.col("linked") == F.col("node")).select("linked", "component", "least")
+    named = named.join(named.groupBy("component").agg(F.min("least").alias("component_id")), "component").select("linked", "component_id")
+    classes = classes.join(named, F.col("node") == F.col("linked"), "left").select(F.col("node").alias("of"), F.coalesce("component_id", "least").alias("component_id"))
+    m = members.join(classes, F.col("node") == F.col("of"), "left")
+    return m.select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("component_id", "doc_id").alias("component_id"))
 
 
 def one_of_each(docs: DataFrame, id_col: str = "doc_id", text: str = "text") -> DataFrame:

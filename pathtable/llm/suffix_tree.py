@@ -31,6 +31,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from pathtable.llm.arrays import distinct_of, grouped, pack, unpack, widest
 from pathtable.llm.common import crc_mod, durable, placed
 from pathtable.llm.hashing import MIX, mixed, utf8, word_hashes
 
@@ -49,56 +50,10 @@ def tokens(text: str | None) -> list[bytes]:
     return utf8(text).lower().split()
 
 
-def _pack(*arrays: np.ndarray) -> bytes:
-    """Arrays of whole numbers by planes of bytes, compressed; planes of zeros cost next to nothing."""
-    import zstandard
-
-    head = np.array([len(arrays), *(x for a in arrays for x in (len(a), a.itemsize))], "<u4").tobytes()
-    return zstandard.ZstdCompressor(level=1).compress(head + b"".join(a.view(np.uint8).reshape(len(a), a.itemsize).T.tobytes() for a in arrays))
-
-
-def _unpack(data: bytes) -> list[np.ndarray]:
-    import zstandard
-
-    raw = zstandard.ZstdDecompressor().decompress(data)
-    k = int(np.frombuffer(raw, "<u4", 1)[0])
-    sizes = np.frombuffer(raw, "<u4", 2 * k, 4).astype(np.int64)
-    out, at = [], 4 + 8 * k
-    for n, item in sizes.reshape(k, 2).tolist():
-        out.append(np.ascontiguousarray(np.frombuffer(raw, np.uint8, n * item, at).reshape(item, n).T).view(f"<u{item}")[:, 0] if n else np.zeros(0, f"<u{item}"))
-        at += n * item
-    return out
-
-
-def _sorted(keys: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """(order, number of the distinct key by place in that order). The place rides in the key's low bits, so that one plain sort
-    does; where two keys differ in those bits only, they are sorted by themselves."""
-    n = len(keys)
-    low = np.uint64(max(1, n - 1).bit_length())
-    packed = (keys >> low << low) | np.arange(n, dtype=np.uint64)
-    packed.sort()
-    order = (packed & ((np.uint64(1) << low) - np.uint64(1))).astype(np.int64)
-    k = keys[order]
-    wrong = np.flatnonzero(k[1:] < k[:-1])
-    if len(wrong):
-        run = np.cumsum(np.append(0, np.diff(k >> low) != 0))
-        some = np.zeros(run[-1] + 1, bool)
-        some[run[wrong]] = True
-        at = np.flatnonzero(some[run])
-        order[at] = order[at][np.lexsort((k[at], run[at]))]
-        k = keys[order]
-    return order, np.cumsum(np.append(0, k[1:] != k[:-1])) if n else np.zeros(0, np.int64)
-
-
-def _widest(x: np.ndarray) -> np.ndarray:
-    top = int(x.max(initial=0))
-    return x.astype(np.uint8 if top < 256 else np.uint16 if top < 65536 else np.uint32 if top < 1 << 32 else np.uint64)
-
-
 def chunk_row(ids: list, held: list[bool], hashes: list[np.ndarray]) -> bytes:
     """Documents as numbers: ids, which of them are null or held out, tokens of each, distinct tokens, tokens by their number."""
     h = np.concatenate([x for w in hashes for x in (np.array([FIRST]), w, np.array([LAST]))])
-    order, number = _sorted(h)
+    order, number = grouped(h)
     vocab = h[order][np.append(True, np.diff(number) > 0)]
     # frequent tokens get small numbers, which pack better
     places = np.bincount(number)
@@ -110,7 +65,7 @@ def chunk_row(ids: list, held: list[bool], hashes: list[np.ndarray]) -> bytes:
     gone = np.array([i is None or pd.isna(i) for i in ids])
     flags = (gone * 2 + np.array(held, bool)).astype(np.uint8)
     numbers = np.array([0 if g else int(i) for i, g in zip(ids, gone, strict=True)], np.int64).view(np.uint64)
-    return _pack(numbers, flags, _widest(np.array([len(w) + 1 for w in hashes])), by_rank, _widest(tok))
+    return pack(numbers, flags, widest(np.array([len(w) + 1 for w in hashes])), by_rank, widest(tok))
 
 
 class Chunk:
@@ -118,7 +73,7 @@ class Chunk:
 
     def __init__(self, data: bytes, least: int = LEAST, hot: int = HOT):
         self.least, self.hot_from = least, hot
-        ids, flags, sizes, self.vocab, tok = _unpack(data)
+        ids, flags, sizes, self.vocab, tok = unpack(data)
         self.ids, self.null, self.held, self.sizes = ids.view(np.int64), flags >> 1 == 1, flags & 1 == 1, sizes.astype(np.int64)
         self.tok = tok.astype(np.int64)
         self.starts = np.cumsum(self.sizes + 1) - self.sizes - 1
@@ -148,14 +103,14 @@ class Chunk:
         """The next level's contexts in order of hash, with their next tokens."""
         at = np.flatnonzero(self.more & (self.n >= self.least))
         ctx = self.gram[at - 1] >> np.uint64(8)
-        order, number = _sorted(ctx)
+        order, number = grouped(ctx)
         at = at[order]
         first = np.append(True, np.diff(number) > 0)[: len(at)]
         self.ctx, ctx_n = ctx[order][first], self.n[at][first]
         # within a context by next token
         bits = np.uint64(max(1, len(self.ctx)).bit_length())
         both = (number.astype(np.uint64) << (np.uint64(64) - bits)) | (self.h[at] >> bits)
-        order, pair = _sorted(both)
+        order, pair = grouped(both)
         self.at, self.pair = at[order], pair
         start = np.append(True, np.diff(pair) > 0)[: len(pair)]
         self.of = number[order][start]  # each pair's context
@@ -194,7 +149,7 @@ ASK, HOT_ASK, HOT_CONTEXTS, BACK, HOT_BACK, PART, DISTINCT, TOTAL = range(8)
 
 
 def _row(kind: int, shard: int, chunk: int, *arrays: np.ndarray) -> tuple:
-    return kind, shard, chunk, _pack(*arrays)
+    return kind, shard, chunk, pack(*arrays)
 
 
 def _frame(rows: list[tuple]) -> pd.DataFrame:
@@ -229,7 +184,7 @@ def _asked(c: Chunk, chunk: int, shards: int) -> list[tuple]:
         for s, g in groups:
             own, size = np.unique(of[g], return_counts=True)
             ctx = c.ctx[own]
-            rows.append(_row(HOT_ASK if flag else ASK, s, chunk, np.diff(ctx, prepend=np.uint64(0)), _widest(size), nxt[g], _widest(n[g]), low[g]))
+            rows.append(_row(HOT_ASK if flag else ASK, s, chunk, np.diff(ctx, prepend=np.uint64(0)), widest(size), nxt[g], widest(n[g]), low[g]))
     return rows + _by_range(HOT_CONTEXTS, chunk, shards, c.ctx[c.hot])
 
 
@@ -241,20 +196,11 @@ def _by_range(kind: int, chunk: int, shards: int, ctx: np.ndarray, *others: np.n
 
 def _read(data: bytes) -> tuple[np.ndarray, ...]:
     """Contexts, pairs' contexts, next tokens, counts and log-probabilities of a row as _asked() gives it."""
-    step, size, nxt, n, low = _unpack(data)
+    step, size, nxt, n, low = unpack(data)
     ctx = np.cumsum(step, dtype=np.uint64)
     return ctx, np.repeat(np.arange(len(ctx)), size.astype(np.int64)), nxt, n.astype(np.int64), low
 
 
-def _joined(parts: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
-    """Distinct values of sorted parts, and the number among them of each value of each part."""
-    every = np.concatenate(parts)
-    order, number = _sorted(every)
-    out = np.empty(len(every), np.int64)
-    out[order] = number
-    return every[order][np.append(True, np.diff(number) > 0)[: len(every)]], out
-
-
 def _sums(rows: list[tuple], shards: int, least: int, gain: float) -> Iterator[tuple]:
     """The rows of one shard and kind summed: rows that go back, and parts of hot contexts."""
     kind, shard = rows[0][:2]
@@ -262,7 +208,7 @@ def _sums(rows: list[tuple], shards: int, least: int, gain: float) -> Iterator[t
         yield from rows
         return
     got = [_read(r[3]) for r in rows]
-    ctx, own = _joined([g[0] for g in got])
+    ctx, own = distinct_of([g[0] for g in got])
     at = np.cumsum([0, *(len(g[0]) for g in got)])
     of = np.concatenate([own[at[k] + g[1]] for k, g in enumerate(got)])
     nxt, n, low = (np.concatenate([g[j] for g in got]) for j in (2, 3, 4))
@@ -270,7 +216,7 @@ def _sums(rows: list[tuple], shards: int, least: int, gain: float) -> Iterator[t
     keys = (of.astype(np.uint64) << (np.uint64(64) - bits)) | (nxt.astype(np.uint64) << np.uint64(32) >> bits)
     if bits > 32:
         raise ValueError("too many contexts in a shard")
-    order, number = _sorted(keys)
+    order, number = grouped(keys)
     pair = np.empty(len(keys), np.int64)
     pair[order] = number
     first = order[np.append(True, np.diff(number) > 0)[: len(order)]]
@@ -289,7 +235,7 @@ def _sums(rows: list[tuple], shards: int, least: int, gain: float) -> Iterator[t
         here = own[at[k] : at[k + 1]]
         p = pair[done : done + len(g[1])]
         done += len(g[1])
-        yield _row(BACK, shard, r[2], _widest(x[p]), _widest(kinds[here]), np.array([kind], np.uint8))
+        yield _row(BACK, shard, r[2], widest(x[p]), widest(kinds[here]), np.array([kind], np.uint8))
 
 
 def _by_shard(batches: Iterator[pd.DataFrame], work, kinds: bool = True) -> Iterator[pd.DataFrame]:
@@ -306,27 +252,27 @@ def _by_shard(batches: Iterator[pd.DataFrame], work, kinds: bool = True) -> Iter
 
 
 def _single_sums(rows: list[tuple], *_) -> Iterator[tuple]:
-    got = [_unpack(r[3]) for r in rows]
-    keys, own = _joined([np.cumsum(g[0], dtype=np.uint64) for g in got])
+    got = [unpack(r[3]) for r in rows]
+    keys, own = distinct_of([np.cumsum(g[0], dtype=np.uint64) for g in got])
     x = np.bincount(own, np.concatenate([g[1] for g in got]), len(keys)).astype(np.int64)
     word = (x > 0) & (keys != FIRST)
     yield DISTINCT, rows[0][1], int(word.sum()), b""
     yield TOTAL, rows[0][1], int(x[word].sum()), b""
     done = 0
     for r, g in zip(rows, got, strict=True):
-        yield _row(BACK, r[1], r[2], _widest(x[own[done : done + len(g[0])]]))
+        yield _row(BACK, r[1], r[2], widest(x[own[done : done + len(g[0])]]))
         done += len(g[0])
 
 
 def _hot_sums(rows: list[tuple], gain: float) -> Iterator[tuple]:
     """Parts of a shard's hot contexts put together: distinct next tokens, or 0, for each chunk that has them."""
-    got = [_unpack(r[3]) for r in rows if r[0] == PART]
-    ctx, own = _joined([g[0] for g in got])
+    got = [unpack(r[3]) for r in rows if r[0] == PART]
+    ctx, own = distinct_of([g[0] for g in got])
     total, kinds, part = (np.bincount(own, np.concatenate([g[k].view(t) for g in got]), len(ctx)) for k, t in ((1, np.uint64), (2, np.uint64), (3, np.float64)))
     kept = np.where(part - total * np.log(np.maximum(total, 1)) >= gain, kinds, 0).astype(np.int64)
     for r in rows:
         if r[0] == HOT_CONTEXTS:
-            yield _row(HOT_BACK, r[1], r[2], _widest(kept[np.searchsorted(ctx, _unpack(r[3])[0])]))
+            yield _row(HOT_BACK, r[1], r[2], widest(kept[np.searchsorted(ctx, unpack(r[3])[0])]))
 
 
 SCORES = "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double, gain double"
@@ -374,7 +320,7 @@ def lm_report(docs: DataFrame, id_col: str = "doc_id", text: str = "text", order
             return c
         by = {k: g for k, g in known.groupby("level")}
         got = by.get(0)
-        back = [_unpack(x)[0] for x in got["data"]] if got is not None else []
+        back = [unpack(x)[0] for x in got["data"]] if got is not None else []
         c.learn_singles(np.concatenate(back).astype(np.int64), floor)
         for k in range(1, level):
             c.contexts()
@@ -384,7 +330,7 @@ def lm_report(docs: DataFrame, id_col: str = "doc_id", text: str = "text", order
             light: list[list[np.ndarray]] = [[], []]
             verdicts: list[np.ndarray] = []
             for kind, shard, packed in by[k][["kind", "shard", "data"]].itertuples(index=False) if k in by else ():
-                x = _unpack(packed)
+                x = unpack(packed)
                 if kind == HOT_BACK:
                     verdicts.append(x[0])
                 elif x[2][0] == HOT_ASK:
@@ -410,7 +356,7 @@ def lm_report(docs: DataFrame, id_col: str = "doc_id", text: str = "text", order
                     continue
                 keys, n = c.singles()
                 edge = _cut(keys >> np.uint64(8), shards)
-                rows += [_row(ASK, s, chunk, np.diff(keys[lo:hi], prepend=np.uint64(0)), _widest(n[lo:hi])) for s, (lo, hi) in enumerate(zip(edge[:-1].tolist(), edge[1:].tolist(), strict=True)) if hi > lo]
+                rows += [_row(ASK, s, chunk, np.diff(keys[lo:hi], prepend=np.uint64(0)), widest(n[lo:hi])) for s, (lo, hi) in enumerate(zip(edge[:-1].tolist(), edge[1:].tolist(), strict=True)) if hi > lo]
             return _frame(rows)
 
         return run
