@@ -2,6 +2,9 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+from contextlib import contextmanager
+
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -37,21 +40,35 @@ def crc_mod(col: Column, m: int) -> Column:
     return F.crc32(F.coalesce(col.cast("string"), F.lit("")).cast("binary")) % F.lit(m)
 
 
-def durable(df: DataFrame, spark: SparkSession | None = None) -> DataFrame:
-    """Cut the lineage with a reliable checkpoint in the folder that the cluster names.
+@contextmanager
+def setting(spark: SparkSession, name: str, value: str) -> Iterator[None]:
+    """A setting of the session's queries that holds for a while."""
+    was = spark.conf.get(name, None)
+    spark.conf.set(name, value)
+    try:
+        yield
+    finally:
+        spark.conf.unset(name) if was is None else spark.conf.set(name, was)
+
+
+def durable(df: DataFrame) -> DataFrame:
+    """Cut the lineage with a reliable checkpoint in the folder that the cluster names; its job's shuffle files go with the job.
 
-    Only where spark.checkpoint.dir is unset (tests) a folder of our own is named.
+    Only where spark.checkpoint.dir is unset (tests) a folder of our own is named, and only where the master is local.
     """
-    spark = spark or df.sparkSession
+    spark = df.sparkSession
     sc = spark.sparkContext
     if sc.getCheckpointDir() is None:
         named = spark.conf.get("spark.checkpoint.dir", None)
         if named is None:
+            if not sc.master.startswith("local["):
+                raise ValueError("spark.checkpoint.dir has to name a folder that all executors share")
             import tempfile
 
             named = tempfile.mkdtemp(prefix="ckpt")
         sc.setCheckpointDir(named)
-    return df.checkpoint(eager=True)
+    with setting(spark, "spark.sql.classic.shuffleDependency.fileCleanup.enabled", "true"):
+        return df.checkpoint(eager=True)
 
 
 def placed(df: DataFrame, parts: int, key: str) -> DataFrame:
@@ -59,11 +76,5 @@ def placed(df: DataFrame, parts: int, key: str) -> DataFrame:
 
     Only a plan that is not adaptive tells its checkpoint how its rows are placed, so adaptive planning rests for this one job.
     """
-    conf, name = df.sparkSession.conf, "spark.sql.adaptive.enabled"
-    was = conf.get(name)
-    conf.set(name, "false")
-    try:
+    with setting(df.sparkSession, "spark.sql.adaptive.enabled", "false"):
         return durable(df.repartition(parts, key))
-    finally:
-        conf.set(name, was)
-

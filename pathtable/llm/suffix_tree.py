@@ -15,8 +15,8 @@ are. A level's contexts and next tokens go from the chunks to shards by the cont
 a chunk and shard; sums and verdicts come back the same way. A context seen HOT times or more is dealt by its next tokens
 as well, its sums meet in a second step, and only they go back to the chunks that asked. The tree is never on the driver.
 
-Divergence is summed from log-probabilities in eighths of a nat. Tokens and contexts are 64-bit hashes, contexts cross the
-network as 56 bits of them and next tokens as 32 bits, within their context.
+Divergence is summed from log-probabilities in eighths of a nat. Tokens and contexts are 56-bit hashes; next tokens cross
+the network as 32 bits of theirs, within their context.
 
 Defined cases: null and empty texts have only the end token; without training documents nothing is known and no context is
 kept; an empty table gives an empty table; repeated rows are counted and scored one by one.
@@ -39,10 +39,10 @@ from pathtable.llm.hashing import MIX, mixed, utf8, word_hashes
 ORDER, LEAST, GAIN = 3, 2, 6.0
 #: Documents whose crc32 has this remainder are held out.
 HELD = (7, 2)
-#: Hashes of the text's start and end, which are no words.
-FIRST, LAST = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F)
+#: Hashes of the text's start and end, which are no words. Hashes are kept as 56 bits.
+FIRST, LAST, KEPT_BITS = np.uint64(0x9E3779B97F4A7C), np.uint64(0xC2B2AE3D27D4EB), np.uint64(8)
 #: Bytes of text of a chunk; bytes of text to a shard; count from which a context is dealt by its next tokens as well.
-CHUNK, SHARD, HOT = 6_000_000, 12_000_000, 100_000
+CHUNK, SHARD, HOT = 10_000_000, 12_000_000, 100_000
 
 
 def tokens(text: str | None) -> list[bytes]:
@@ -52,7 +52,7 @@ def tokens(text: str | None) -> list[bytes]:
 
 def chunk_row(ids: list, held: list[bool], hashes: list[np.ndarray]) -> bytes:
     """Documents as numbers: ids, which of them are null or held out, tokens of each, distinct tokens, tokens by their number."""
-    h = np.concatenate([x for w in hashes for x in (np.array([FIRST]), w, np.array([LAST]))])
+    h = np.concatenate([x for w in hashes for x in (np.array([FIRST]), w >> KEPT_BITS, np.array([LAST]))])
     order, number = grouped(h)
     vocab = h[order][np.append(True, np.diff(number) > 0)]
     # frequent tokens get small numbers, which pack better
@@ -80,8 +80,8 @@ class Chunk:
         self.train = np.repeat(~self.held, self.sizes + 1)
         self.open = np.ones(len(self.tok), bool)
         self.open[self.starts] = False
-        self.h = self.vocab[self.tok]
-        self.gram = self.h  # hash of the run of tokens that ends at a place, one longer with each level
+        self.h = self.vocab[self.tok] << KEPT_BITS
+        self.gram = mixed(self.h)  # hash of the run of tokens that ends at a place, one longer with each level
         self.level = 0
 
     def singles(self) -> tuple[np.ndarray, np.ndarray]:
@@ -102,7 +102,7 @@ class Chunk:
     def contexts(self) -> None:
         """The next level's contexts in order of hash, with their next tokens."""
         at = np.flatnonzero(self.more & (self.n >= self.least))
-        ctx = self.gram[at - 1] >> np.uint64(8)
+        ctx = self.gram[at - 1] >> KEPT_BITS
         order, number = grouped(ctx)
         at = at[order]
         first = np.append(True, np.diff(number) > 0)[: len(at)]
@@ -355,7 +355,7 @@ def lm_report(docs: DataFrame, id_col: str = "doc_id", text: str = "text", order
                     rows += _asked(c, chunk, shards)
                     continue
                 keys, n = c.singles()
-                edge = _cut(keys >> np.uint64(8), shards)
+                edge = _cut(keys, shards)
                 rows += [_row(ASK, s, chunk, np.diff(keys[lo:hi], prepend=np.uint64(0)), widest(n[lo:hi])) for s, (lo, hi) in enumerate(zip(edge[:-1].tolist(), edge[1:].tolist(), strict=True)) if hi > lo]
             return _frame(rows)
 
