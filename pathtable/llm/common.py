@@ -68,7 +68,7 @@ def durable(df: DataFrame) -> DataFrame:
             named = tempfile.mkdtemp(prefix="ckpt")
         sc.setCheckpointDir(named)
     with setting(spark, "spark.sql.classic.shuffleDependency.fileCleanup.enabled", "true"):
-        return df.checkpoint(eager=True)
+        return df.select("*").checkpoint(eager=True)  # a frame takes the setting over when it is made
 
 
 def placed(df: DataFrame, parts: int, key: str) -> DataFrame:

@@ -13,9 +13,11 @@ range of sizes. A dual walk over pairs of nodes drops a pair when even the large
 the other side lacks) is too small. Bitmaps are as wide as their sets ask for; sets of two widths meet at the narrower one, in a tree
 for each width, so that no large set is folded onto a small one. Leaf pairs that survive are candidates.
 
-Links. In a first round each unit names only a spanning forest of its candidates; these are verified on the whole
-sets and joined into components. In a second round each unit names all candidates between different components, which are
-verified in turn. So every pair is either compared in full, ruled out by its bound, or already connected.
+Links. In two rounds units name only a spanning forest of their candidates between different components, the most similar ones by
+their bounds first; these are verified on the whole sets and joined into components. The first of these rounds takes a
+quarter of the units, which connects most groups already. In a last round each unit that still holds several components names all
+candidates between them, which are verified in turn. So every pair is either compared in full, ruled out by its bound, or already
+connected.
 
 Defined cases: documents without words have an empty set and link with nothing; with fewer than five words the whole sequence
 is the one shingle; every row is a node, also where ids repeat; rows with a null id are nodes without a name, and a component
@@ -118,8 +120,8 @@ class SignatureTree:
         at = np.arange(0, len(m), k)
         return np.bitwise_or.reduceat(m, at, 0), np.minimum.reduceat(lo, at), np.maximum.reduceat(hi, at), np.maximum.reduceat(spare, at)
 
-    def pairs(self) -> Iterator[tuple[np.ndarray, np.ndarray]]:
-        """Candidate leaf pairs a < b."""
+    def pairs(self) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
+        """Candidate leaf pairs a < b, and the largest possible overlap of each."""
         walk = [(len(self.levels) - 1, 0, 0)]
         while walk:
             level, i, j = walk.pop()
@@ -158,7 +160,7 @@ class SignatureTree:
         can &= most >= needed(na, nb)
         x, y = np.nonzero(can)
         if len(x):
-            yield x + a0, y + b0
+            yield x + a0, y + b0, most[x, y]
 
 
 def unit_pairs(nodes: np.ndarray, sizes: np.ndarray, maps: list[bytes], comps: np.ndarray, forest: bool) -> list[tuple[int, int]]:
@@ -166,7 +168,7 @@ def unit_pairs(nodes: np.ndarray, sizes: np.ndarray, maps: list[bytes], comps: n
     order = np.lexsort((nodes, sizes))
     nodes, sizes, comps = nodes[order], sizes[order].astype(np.int64), comps[order]
     widths = np.array([width(int(n)) for n in sizes])
-    found: list[tuple[np.ndarray, np.ndarray]] = []
+    found: list[tuple[np.ndarray, ...]] = []
     for bits in np.unique(widths).tolist():
         own = np.flatnonzero(widths == bits)
         # wider sets that are near enough in size fold onto this width; two of them meet at their own
@@ -179,14 +181,14 @@ def unit_pairs(nodes: np.ndarray, sizes: np.ndarray, maps: list[bytes], comps: n
             while len(m) * 64 > bits:
                 m = m[: len(m) // 2] | m[len(m) // 2 :]
             rows.append(m)
-        for x, y in SignatureTree(sizes[pick], np.stack(rows)).pairs():
+        for x, y, most in SignatureTree(sizes[pick], np.stack(rows)).pairs():
             x, y = pick[x], pick[y]
             some = (comps[x] != comps[y]) & ((widths[x] == bits) | (widths[y] == bits))
             if some.any():
-                found.append((x[some], y[some]))
+                found.append((x[some], y[some], most[some]))
     if not found:
         return []
-    x, y = np.concatenate([f[0] for f in found]), np.concatenate([f[1] for f in found])
+    x, y, most = (np.concatenate(f) for f in zip(*found, strict=True))
     a, b = np.minimum(nodes[x], nodes[y]), np.maximum(nodes[x], nodes[y])
     if not forest:
         return list(zip(a.tolist(), b.tolist(), strict=True))
@@ -199,12 +201,17 @@ def unit_pairs(nodes: np.ndarray, sizes: np.ndarray, maps: list[bytes], comps: n
         return x
 
     out: list[tuple[int, int]] = []
-    # pairs are taken in one order, by node, so that overlapping units name the same ones
-    for k in np.lexsort((b, a)).tolist():
+    # the likeliest pairs first, in one order for all units, so that overlapping units name the same ones
+    likely = most / (sizes[x] + sizes[y] - most)
+    left = len(np.unique(comps)) - 1
+    for k in np.lexsort((b, a, -likely)).tolist():
         p, q = find(int(comps[x[k]])), find(int(comps[y[k]]))
         if p != q:
             root[p] = q
             out.append((int(a[k]), int(b[k])))
+            left -= 1
+            if not left:
+                break
     return out
 
 
@@ -436,16 +443,31 @@ def linked(docs: DataFrame, id_col: str = "doc_id", text: str = "text", block: i
         left, right = words.select(F.col("node").alias("a"), F.col("words").alias("x")), words.select(F.col("node").alias("b"), F.col("words").alias("y"))
         return pairs.join(left, "a").join(right, "b").select("a", "b", "x", "y").mapInPandas(check, "a long, b long").distinct()
 
-    near = placed.where(F.col("kind") != LONG).select("unit", "node", F.col("node").alias("comp"))
-    pairs = durable(candidates(near, True))
+    def in_components(kinds: tuple[int, ...], comps: DataFrame | None) -> DataFrame:
+        rows = placed.where(F.col("kind").isin(*kinds))
+        if comps is None:
+            return rows.withColumn("comp", F.col("node"))
+        return rows.join(comps, "node", "left").withColumn("comp", F.coalesce("component", "node")).drop("component")
+
+    def open_units(rows: DataFrame) -> DataFrame:
+        """Units whose classes are not all connected; the others have nothing left to say."""
+        return rows.groupBy("unit").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo < hi").select("unit")
+
+    # a quarter of the units by their names, then all that are still open
+    quarter = F.conv(F.substring(F.hex("unit"), 1, 2), 16, 10).cast("int") % 4 == 0
+    pairs = durable(candidates(in_components((UNIT, CHAIN), None).where(quarter).select("unit", "node", "comp"), True))
     edges = durable(verified(pairs))
     comps = durable(components(edges))
+    rows = in_components((UNIT, CHAIN), comps)
+    more = durable(candidates(rows.join(open_units(rows), "unit", "left_semi").select("unit", "node", "comp"), True).join(pairs, ["a", "b"], "left_anti"))
+    pairs = pairs.union(more)
+    edges = durable(edges.union(verified(more)))
+    comps = durable(components(edges))
 
-    rows = placed.where(F.col("kind") != CHAIN).join(comps, "node", "left").select("kind", "unit", "block", "lo", "hi", "node", F.coalesce("component", "node").alias("comp"))
-    rows = durable(rows)
+    rows = durable(in_components((UNIT, LONG), comps))
     spans = rows.groupBy("kind", "unit", "block").agg(F.min("comp").alias("c_lo"), F.max("comp").alias("c_hi"), F.first("lo").alias("lo"), F.first("hi").alias("hi"))
-    # units whose classes are all connected have nothing left to say, and neither have two blocks of one component
     open_ = spans.where((F.col("kind") == UNIT) & (F.col("c_lo") < F.col("c_hi"))).select(F.col("unit"), F.lit(0).alias("block"), F.col("unit").alias("meet"))
+    # two blocks of a long run meet unless all of both is one component
     x, y = (spans.where(F.col("kind") == LONG).select("unit", *[F.col(c).alias(f"{c}_{k}") for c in ("block", "c_lo", "c_hi", "lo", "hi")]) for k in "xy")
     two = x.join(y, "unit").where("block_x <= block_y and not (c_lo_x = c_hi_x and c_lo_y = c_hi_y and c_lo_x = c_lo_y)").where(F.col("lo_y") * PERCENT <= F.col("hi_x") * 100)
     two = two.select("unit", F.explode(F.array_distinct(F.array("block_x", "block_y"))).alias("block"), F.concat("unit", F.hex("block_x").cast("binary"), F.lit(b"|"), F.hex("block_y").cast("binary")).alias("meet"))
