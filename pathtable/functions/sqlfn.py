@@ -2,8 +2,10 @@
 
 from __future__ import annotations
 
+import pandas as pd
 from pyspark.sql import SparkSession
-from pyspark.sql.functions import udtf
+from pyspark.sql.functions import pandas_udf, udtf
+from pyspark.sql.types import StringType
 
 
 def register(spark: SparkSession) -> None:
@@ -13,6 +15,8 @@ def register(spark: SparkSession) -> None:
     spark.sql("CREATE OR REPLACE TEMPORARY FUNCTION dewey_trunc(k BINARY, n INT) RETURNS BINARY RETURN substring(k, 1, n)")
     spark.udtf.register("ord_prefixes", OrdPrefixes)
     spark.udtf.register("html_nodes", HtmlNodes)
+    spark.udtf.register("xpath_nodes", XpathNodes)
+    spark.udf.register("assemble_xml", assemble_xml)
 
 
 @udtf(returnType="prefix binary, depth int")
@@ -29,3 +33,20 @@ class HtmlNodes:
 
         for _, path, text, _ in parse_html(html, policy):
             yield path, text
+
+
+@udtf(returnType="place int, tag string, text string")
+class XpathNodes:
+    """The nodes of a path in an XML document, by walking it."""
+
+    def eval(self, xml: str, path: str):
+        from pathtable.operators.baselines import tree_of_xml, walk
+
+        for k, n in enumerate(walk(tree_of_xml(xml), path) if xml else []):
+            yield k, n.tag, n.text
+
+
+@pandas_udf(StringType())
+def assemble_xml(ords: pd.Series, pieces: pd.Series) -> str:
+    """A grouped aggregate that joins pieces in key order: the baseline of the native serializer's last step."""
+    return "".join(p for _, p in sorted(zip(map(bytes, ords), pieces, strict=True)))

@@ -12,7 +12,8 @@ from pyspark.sql import functions as F
 
 from pathtable.operators import layout
 from pathtable.operators.engine import Engine
-from pathtable.operators.structural import containers, lengths
+from pathtable.operators.structural import containers, join, lengths
+from pathtable.sources.store import Store
 
 #: Rows of a block and entries of an index node in the cost formulas.
 PER_BLOCK, FANOUT = 100, 200
@@ -70,7 +71,7 @@ def rebuild_cost(engine: Engine, path: str, per_block: int = PER_BLOCK, fanout:
     """
     cat, store = engine.cat, engine.store
     targets = engine.select(path)
-    pairs = {(a, d) for a in targets.ids for d in cat.rows if cat.is_prefix(a, d)}
+    pairs = {(a, d) for a in targets.ids for d in cat.below(a)}
     tags = sorted({cat.rows[d].tag for _, d in pairs})
     own = {t: sum(r.n_rows for r in cat.rows.values() if r.tag == t) for t in tags}
     heights = sum(height(n, per_block, fanout) for n in own.values())
@@ -97,6 +98,18 @@ def sorted_unique(df: DataFrame) -> dict[str, bool]:
     return {"sorted": bad == 0, "distinct": n[0] == n[1]}
 
 
+def cardinalities(store: Store, anc: str, desc: str, algo: str = "prefix_hash") -> dict[str, int]:
+    """Sizes of a structural join's inputs and of its result, seen in the one pass that makes it."""
+    from pyspark.sql import Observation
+
+    a, d = store.catalog.ids(lambda r: r.tag == anc), store.catalog.ids(lambda r: r.tag == desc)
+    seen = [Observation(n) for n in ("anc", "desc", "pairs")]
+    n = F.count(F.lit(1)).alias("n")
+    left, right = store.at(a).observe(seen[0], n), store.at(d).observe(seen[1], n)
+    join(left, right, store.catalog, a, d, algo).observe(seen[2], n).write.format("noop").mode("overwrite").save()
+    return {k: o.get["n"] for k, o in zip(("anc", "desc", "pairs"), seen, strict=True)}
+
+
 def gain(slow: float, fast: float) -> float:
     """Relative difference in percent: how much longer the slower takes."""
     return 100 * (slow - fast) / fast

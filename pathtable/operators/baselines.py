@@ -1,4 +1,8 @@
-"""Stand-ins for the methods compared with: joins for every step, one path table, walking a parsed document, pre/post intervals."""
+"""Stand-ins for the methods compared with: joins for every step, one path table, walking a parsed document, pre/post intervals.
+
+stepwise and path_table are options of the engine (Options.stepwise, Options.path_table). walk() evaluates a path on a tree of
+Python objects, all axes and predicates, without dictionary or keys: the document walk, and the brute force of the tests.
+"""
 
 from __future__ import annotations
 
@@ -9,53 +13,29 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from pathtable.functions import dewey
-from pathtable.operators.structural import containers, lengths
-from pathtable.plans.xpath import Path, parse
-from pathtable.sources.shred import Store
-
-
-def _plain(p: Path) -> None:
-    if any(s.preds or s.axis not in ("child", "descendant") for s in p.steps):
-        raise ValueError("this baseline takes child and descendant steps without predicates")
+from pathtable.operators.engine import Engine, Options
+from pathtable.operators.layout import block_map
+from pathtable.operators.structural import containers, segment
+from pathtable.plans.xpath import Bool, Path, Step, parse
+from pathtable.sources.store import Store
 
 
 def stepwise(store: Store, path: str) -> DataFrame:
     """One containment join for each step; the dictionary is used for nothing but key lengths."""
-    p, cat = parse(path), store.catalog
-    _plain(p)
-    df, ids = None, set()
-    for s in p.steps:
-        new = {i for i, r in cat.rows.items() if s.test in ("*", r.tag)}
-        cand = store.at(new)
-        if df is None:
-            df = cand.where(F.octet_length("ord") == min(r.key_len for r in cat.rows.values())) if s.axis == "child" else cand
-        else:
-            pairs = {(a, d) for d in new for a in cat.ancestors(d) if a in ids and (s.axis == "descendant" or cat.parent(d) == a)}
-            if not pairs:
-                return store.nodes.where(F.lit(False))
-            df = containers(store.at({d for _, d in pairs}), lengths(cat, pairs), "_up").join(df.select(F.col("ord").alias("_c")), F.col("_up") == F.col("_c"), "left_semi").drop("_up").dropDuplicates(["ord"])
-        ids = new
-    return df
+    return Engine(store, Options.stepwise()).select(path).df
 
 
 def path_table(store: Store, path: str) -> DataFrame:
     """One table with a path index: exact paths by the index, wildcards and // by joins."""
-    p = parse(path)
-    _plain(p)
-    if all(s.axis == "child" and s.test != "*" for s in p.steps):
-        i = store.catalog.by_path.get("".join(f"/{s.test}" for s in p.steps))
-        return store.at({i} if i else set())
-    return stepwise(store, path)
+    return Engine(store, Options.path_table()).select(path).df
 
 
 def prepost(store: Store) -> DataFrame:
-    """Interval labels (pre, post) instead of order keys. Ranks are taken below the first two levels, then offset."""
-    from pathtable.operators.layout import block_map
-
+    """Interval labels (pre, post) instead of order keys: pre is the rank in key order, post follows from the number of nodes below."""
     n = block_map(store.nodes.select("ord", "path_id", "depth", "tag"), 1).withColumnRenamed("block", "pre")
     lens = {d: sorted({store.catalog.rows[a].key_len for a in store.catalog.ancestors(d)}) for d in store.catalog.rows}
     lens = {d: v for d, v in lens.items() if v}
-    below = containers(n.where(F.col("path_id").isin(sorted(lens))).select("ord", "path_id"), lens, "_up") if lens else None
+    below = containers(store.among(n, set(lens)).select("ord", "path_id"), lens, "_up")
     sizes = below.groupBy("_up").agg(F.count(F.lit(1)).alias("below"))
     return n.join(sizes, F.col("ord") == F.col("_up"), "left").select("ord", "path_id", "tag", "depth", "pre", (F.col("pre") + F.coalesce("below", F.lit(0)) - F.col("depth") + 1).alias("post"))
 
@@ -70,40 +50,148 @@ def prepost_pairs(labels: DataFrame, anc: str, desc: str) -> DataFrame:
     return a.join(d, "bin").where("r > p and r <= last").select("anc_ord", "desc_ord")
 
 
-def staircase(ctx: DataFrame) -> DataFrame:
-    """Contexts that are not covered by another one. A key's coverer, if any, is the running maximum of upper bounds before it."""
-    cut = Window.partitionBy(F.substring("ord", 1, 24)).orderBy("ord").rowsBetween(Window.unboundedPreceding, -1)
-    bound = F.max(dewey.upper(F.col("ord"))).over(cut)
-    near = ctx.withColumn("_b", bound).where(F.col("_b").isNull() | (F.col("ord") > F.col("_b"))).drop("_b")
-    tops = ctx.where(F.octet_length("ord") < 24).select(F.col("ord").alias("_t"))  # contexts above the cut: few levels, so compared by prefix
-    for k in (8, 16):
-        near = near.join(tops.where(F.octet_length("_t") == k), (F.substring("ord", 1, k) == F.col("_t")) & (F.octet_length("ord") > k), "left_anti")
-    return near
+def staircase(ctx: DataFrame, bounds: list[bytes]) -> DataFrame:
+    """Contexts that no other one covers. In key order a context is covered if some earlier one's bound lies above it: a running maximum
+    within segments, and the maxima of the segments before."""
+    d = ctx.withColumn("_s", segment(F.col("ord"), bounds))
+    tops = d.groupBy("_s").agg(F.max(dewey.upper(F.col("ord"))).alias("_m"))  # one row a segment
+    before = Window.orderBy("_s").rowsBetween(Window.unboundedPreceding, -1)
+    tops = tops.select(F.col("_s").alias("_t"), F.max("_m").over(before).alias("_m"))
+    here = F.max(dewey.upper(F.col("ord"))).over(Window.partitionBy("_s").orderBy("ord").rowsBetween(Window.unboundedPreceding, -1))
+    d = d.withColumn("_h", here).join(F.broadcast(tops), F.col("_s") == F.col("_t"))
+    free = lambda c: F.col(c).isNull() | (F.col("ord") > F.col(c))
+    return d.where(free("_h") & free("_m")).drop("_s", "_t", "_h", "_m")
+
+
+class Node:
+    """An element of a parsed document."""
+
+    def __init__(self, tag: str, text: str | None, attrs: dict, up: Node | None):
+        self.tag, self.text, self.attrs, self.up, self.kids = tag, text, attrs, up, []
+        if up is not None:
+            up.kids.append(self)
+
+    def below(self) -> Iterator[Node]:
+        for k in self.kids:
+            yield k
+            yield from k.below()
+
+    def above(self) -> Iterator[Node]:
+        n = self.up
+        while n is not None and n.up is not None:  # the node above the root is no element
+            yield n
+            n = n.up
+
+
+def tree_of_xml(text: str) -> Node:
+    """The node above the root of an XML document."""
+    import xml.etree.ElementTree as ET
+
+    def grow(e, up):
+        n = Node(e.tag, e.text, dict(e.attrib), up)
+        for k in e:
+            grow(k, n)
+
+    top = Node("", None, {}, None)
+    grow(ET.fromstring(text), top)
+    return top
+
+
+def tree_of_rows(rows) -> Node:
+    """The node above the root of (depth, tag, text, attributes) in document order."""
+    top = Node("", None, {}, None)
+    open_ = [top]
+    for depth, tag, text, attrs in rows:
+        del open_[depth:]
+        open_.append(Node(tag, text, attrs, open_[-1]))
+    return top
+
+
+def walk(top: Node, path: str | Path) -> list[Node]:
+    """The nodes of a path in document order, each once."""
+    p = parse(path) if isinstance(path, str) else path
+    order = {id(n): k for k, n in enumerate(top.below())}
+
+    def axis(n: Node, name: str) -> list[Node]:
+        if name == "child":
+            return n.kids
+        if name == "descendant":
+            return list(n.below())
+        if name == "descendant-or-self":
+            return [*([n] if n.up else []), *n.below()]
+        if name == "self":
+            return [n]
+        if name == "parent":
+            return list(n.above())[:1]
+        if name == "ancestor":
+            return list(n.above())
+        if name == "ancestor-or-self":
+            return [n, *n.above()]
+        beside = n.up.kids if n.up else [n]
+        k = next(i for i, x in enumerate(beside) if x is n)
+        if name == "following-sibling":
+            return beside[k + 1 :]
+        if name == "preceding-sibling":
+            return beside[:k]
+        inside, above = {id(x) for x in n.below()}, {id(x) for x in n.above()}
+        at = order[id(n)]
+        if name == "following":
+            return [x for x in top.below() if order[id(x)] > at and id(x) not in inside]
+        return [x for x in top.below() if order[id(x)] < at and id(x) not in above]
+
+    def steps(now: list[Node], some: tuple[Step, ...]) -> list[Node]:
+        for s in some:
+            got = {id(x): x for n in now for x in axis(n, s.axis) if s.test in ("*", x.tag)}
+            now = [x for x in got.values() if all(holds(x, e) for e in s.preds)]
+        return now
+
+    def holds(n: Node, e) -> bool:
+        if isinstance(e, Bool):
+            got = [holds(n, x) for x in e.args]
+            return not got[0] if e.op == "not" else all(got) if e.op == "and" else any(got)
+        last = e.path.steps[-1]
+        valued = last.axis in ("attribute", "text")
+        ends = steps([n], e.path.steps[:-1] if valued else e.path.steps)
+        if not valued and e.op is None:
+            return bool(ends)
+        return any(fits(x.attrs.get(last.test) if last.axis == "attribute" else x.text, e.op, e.value) for x in ends)
+
+    def fits(v: str | None, op: str | None, want) -> bool:
+        if v is None or op is None:
+            return v is not None
+        if isinstance(want, float):
+            try:
+                v = float(v)
+            except ValueError:
+                return False
+        return {"=": v == want, "!=": v != want, "<": v < want, "<=": v <= want, ">": v > want, ">=": v >= want}[op]
+
+    last = p.steps[-1]
+    if last.axis in ("attribute", "text"):
+        ends = steps([top], p.steps[:-1])
+        out = [x for x in ends if (x.attrs.get(last.test) if last.axis == "attribute" else x.text) is not None]
+    else:
+        out = steps([top], p.steps)
+    return sorted(out, key=lambda x: order[id(x)])
 
 
 def dom(docs: DataFrame, id_col: str, xml_col: str, path: str) -> DataFrame:
     """(id, n): parse each document and walk it."""
-    p = parse(path)
-    _plain(p)
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        import xml.etree.ElementTree as ET
-
         for b in batches:
-            rows = []
-            for i, x in zip(b["id"], b["xml"], strict=True):
-                top = ET.Element("")
-                top.append(ET.fromstring(x))
-                now = [top]
-                for s in p.steps:
-                    seen, nxt = set(), []
-                    for e in now:
-                        for c in (e if s.axis == "child" else list(e.iter())[1:]):
-                            if s.test in ("*", c.tag) and id(c) not in seen:
-                                seen.add(id(c))
-                                nxt.append(c)
-                    now = nxt
-                rows.append((i, len(now)))
-            yield pd.DataFrame(rows, columns=["id", "n"])
+            yield pd.DataFrame({"id": b["id"], "n": [len(walk(tree_of_xml(x), path)) for x in b["xml"]]})
 
     return docs.select(F.col(id_col).alias("id"), F.col(xml_col).alias("xml")).mapInPandas(run, "id long, n long")
+
+
+def dom_html(pages: DataFrame, id_col: str, html_col: str, path: str, policy: str) -> DataFrame:
+    """(id, n) for lenient HTML."""
+    from pathtable.sources.shred import parse_html
+
+    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for b in batches:
+            trees = [tree_of_rows((len(v), p.rpartition("/")[2], t, a) for v, p, t, a in parse_html(h, policy)) for h in b["html"]]
+            yield pd.DataFrame({"id": b["id"], "n": [len(walk(t, path)) for t in trees]})
+
+    return pages.select(F.col(id_col).alias("id"), F.col(html_col).alias("html")).mapInPandas(run, "id long, n long")

@@ -1,51 +1,93 @@
-"""Physical layouts of the node table, with a manifest, and how many blocks a query touches under each."""
+"""Physical layouts of the node table: stores that read through them, and how many blocks, files and row groups a query touches.
+
+heap_key        rows dealt by hash, and beside them the keys alone in order
+heap_key_path   rows dealt by hash, and beside them (key, path) in order, which answers what needs no values by itself
+clustered       rows themselves in key order: the global relation
+"""
 
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from pathtable.sources.shred import Store
+from pathtable.operators.engine import numbered
+from pathtable.sources.store import COLUMNS, SCHEMA, Store, readable
 
 LAYOUTS = ("heap_key", "heap_key_path", "clustered")
 
 
+class LayoutStore(Store):
+    """A store whose reads go through one layout."""
+
+    def __init__(self, of: Store, layout: str):
+        if layout not in LAYOUTS:
+            raise ValueError(f"unknown layout {layout}")
+        super().__init__(of.spark, of.name, of.folder, of.catalog, of.docs)
+        self.layout, self.at_folder = layout, f"{of.folder}/layout-{layout}"
+        if layout == "clustered":
+            of._cluster()
+        elif not readable(of.spark, f"{self.at_folder}/index"):
+            write(of, layout, self.at_folder)
+
+    @property
+    def nodes(self) -> DataFrame:
+        return self.relation() if self.layout == "clustered" else self.spark.read.schema(SCHEMA).parquet(f"{self.at_folder}/rows")
+
+    def index(self) -> DataFrame:
+        return self.spark.read.parquet(f"{self.at_folder}/index")
+
+    def at(self, ids: set[int]) -> DataFrame:
+        """Rows of some paths. Only the (key, path) index can name their keys; the rows are then fetched by key."""
+        if self.layout != "heap_key_path":
+            return self.among(self.nodes, ids)
+        return self.fetched(self.among(self.index(), ids).select("ord"))
+
+    def narrow(self, ids: set[int]) -> DataFrame:
+        return self.among(self.index(), ids).withColumn("doc", F.lit(0).cast("long")).withColumn("parent", F.lit(None).cast("binary")) if self.layout == "heap_key_path" and self.docs == 1 else super().narrow(ids)
+
+    def between(self, ranges: list[tuple[bytes, bytes]], ids: set[int]) -> DataFrame:
+        """Rows by key range: straight from clustered rows, else the index names the keys and the heap gives the rows."""
+        if self.layout == "clustered":
+            return super().between(ranges, ids)
+        cond = F.lit(False)
+        for a, b in ranges:
+            cond = cond | ((F.col("ord") > F.lit(a)) & (F.col("ord") < F.lit(b)))
+        return self.among(self.fetched(self.index().where(cond).select("ord")), ids)
+
+    def fetched(self, keys: DataFrame) -> DataFrame:
+        return self.nodes.join(keys.withColumnRenamed("ord", "_key"), F.col("ord") == F.col("_key"), "left_semi")
+
+
 def write(store: Store, layout: str, folder: str, parts: int | None = None) -> None:
-    """heap_*: rows dealt by hash, with a narrow key-ordered table beside them; clustered: rows themselves in key order."""
-    n = store.nodes
-    if layout == "clustered":
-        r = n.repartitionByRange(parts, "ord") if parts else n.repartitionByRange("ord")
-        r.sortWithinPartitions("ord").write.mode("overwrite").parquet(f"{folder}/rows")
-        return
-    if layout not in LAYOUTS:
-        raise ValueError(f"unknown layout {layout}")
+    """The files of a heap layout."""
+    n = store.nodes.select(*COLUMNS)
     (n.repartition(parts, F.xxhash64("ord")) if parts else n.repartition(F.xxhash64("ord"))).write.mode("overwrite").parquet(f"{folder}/rows")
     cols = ["ord"] if layout == "heap_key" else ["ord", "path_id"]
     n.select(*cols).repartitionByRange("ord").sortWithinPartitions("ord").write.mode("overwrite").parquet(f"{folder}/index")
 
 
-def read(spark, folder: str) -> DataFrame:
-    return spark.read.parquet(f"{folder}/rows")
-
-
-def manifest(spark, folder: str) -> DataFrame:
-    """file, ord_min, ord_max, rows: which files a key range can lie in."""
-    r = read(spark, folder).withColumn("file", F.input_file_name())
-    return r.groupBy("file").agg(F.min("ord").alias("ord_min"), F.max("ord").alias("ord_max"), F.count(F.lit(1)).alias("rows"))
+def files_touched(store: Store, lo: bytes, hi: bytes) -> int:
+    """Files of the global relation that a key range meets."""
+    return sum(a <= hi and lo <= b for a, b, _, _ in store.segments())
 
 
-def files_touched(man: DataFrame, lo: bytes, hi: bytes) -> int:
-    return man.where((F.col("ord_max") >= F.lit(lo)) & (F.col("ord_min") <= F.lit(hi))).count()
+def scan_stats(df: DataFrame) -> dict[str, int]:
+    """Files and bytes that the scans of a frame's plan would open."""
+    names = df.inputFiles()
+    return {"files": len(names), "partitions": df.rdd.getNumPartitions()}
 
 
-def block_map(nodes: DataFrame, per_block: int, by: str | None = None, buckets: int = 64) -> DataFrame:
-    """nodes with the block each row stands in when rows lie in key order. Ranks are taken in two levels: counts per key range,
-    then rows within one."""
-    d = nodes.withColumn("_g", F.lit(0) if by is None else F.col(by)).withColumn("_b", F.substring("ord", 1, 32))
-    sizes = d.groupBy("_g", "_b").agg(F.count(F.lit(1)).alias("_n"))
-    off = sizes.select("_g", "_b", F.coalesce(F.sum("_n").over(Window.partitionBy("_g").orderBy("_b").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("_o"))
-    rank = F.row_number().over(Window.partitionBy("_g", "_b").orderBy("ord")) + F.col("_o") - 1
-    return d.join(off, ["_g", "_b"]).withColumn("block", F.floor(rank / per_block)).drop("_g", "_b", "_o")
+def block_map(nodes: DataFrame, per_block: int, by: str | None = None) -> DataFrame:
+    """nodes with the block each row stands in when rows (of each value of by) lie in key order. Ranks come from range partitions and
+    their counts; of several tables, each one's ranks begin where the numbers of the table before end."""
+    if by is None:
+        return numbered(nodes, "_rank").withColumn("block", F.floor(F.col("_rank") / per_block)).drop("_rank")
+    t = nodes.repartitionByRange(by, "ord").sortWithinPartitions(by, "ord").withColumn("_at", F.monotonically_increasing_id()).withColumn("_p", F.shiftright("_at", 33))
+    runs = t.groupBy(by, "_p").agg(F.count(F.lit(1)).alias("_n"), F.min("_at").alias("_first"))  # a row a table and partition
+    before = F.coalesce(F.sum("_n").over(Window.partitionBy(by).orderBy("_p").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+    runs = runs.select(F.col(by).alias("_by"), F.col("_p").alias("_q"), before.alias("_b"), "_first")
+    d = t.join(F.broadcast(runs), (F.col(by) == F.col("_by")) & (F.col("_p") == F.col("_q")))
+    return d.withColumn("block", F.floor((F.col("_b") + F.col("_at") - F.col("_first")) / per_block)).drop("_at", "_p", "_by", "_q", "_b", "_first")
 
 
 def scattered(nodes: DataFrame, per_block: int, total: int) -> DataFrame:
@@ -57,12 +99,12 @@ def blocks(store: Store, ids: set[int], layout: str, fetch: bool, per_block: int
     """(n, blocks): distinct blocks touched to count (fetch False) or to fetch the rows of some paths."""
     hit = F.col("path_id").isin(sorted(ids) or [-1])
     total = store.catalog.stats()["elements"]
-    index = block_map(store.nodes.select("ord", "path_id"), per_block * 8)  # narrow entries: eight times as many in a block
-    heap = scattered(store.nodes.select("ord", "path_id"), per_block, total)
+    narrow = store.nodes.select("ord", "path_id")
     if layout == "clustered":
-        return block_map(store.nodes.select("ord", "path_id"), per_block).where(hit).agg(F.count(F.lit(1)).alias("n"), F.countDistinct("block").alias("blocks"))
-    got = heap.where(hit).agg(F.count(F.lit(1)).alias("n"), F.countDistinct("block").alias("h"))
-    # without the path in the index, each entry needs its row; with it, a count reads the index alone
+        return block_map(narrow, per_block).where(hit).agg(F.count(F.lit(1)).alias("n"), F.countDistinct("block").alias("blocks"))
+    got = scattered(narrow, per_block, total).where(hit).agg(F.count(F.lit(1)).alias("n"), F.countDistinct("block").alias("h"))
+    # narrow entries: eight times as many in a block; without the path in the index, each entry needs its row
+    index = block_map(narrow, per_block * 8)
     idx = (index.where(hit) if layout == "heap_key_path" else index).agg(F.countDistinct("block").alias("i"))
     need = F.col("i") if layout == "heap_key_path" and not fetch else F.col("i") + F.col("h")
-    return got.crossJoin(F.broadcast(idx)).select("n", need.alias("blocks"))  # one row each
+    return got.withColumn("one", F.lit(1)).join(F.broadcast(idx.withColumn("one", F.lit(1))), "one").select("n", need.alias("blocks"))  # one row each

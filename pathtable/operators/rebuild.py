@@ -1,9 +1,17 @@
 """Rebuilding the subtree below each target: direct, basic, hybrid and single-relation; and rows to XML text.
 
-All four give rows (target_no, target, ord, path_id, depth, tag, text, attrs) with the target's own row first. direct and basic
-take descendants from the element tables that can hold them, hybrid and single from the global relation; single is not built yet and runs as hybrid, with the same
-targets. direct sorts everything once, basic sorts per target, hybrid leaves the order to the scan of
-key-ordered data (the serializer sorts within a target anyway, so all give the same text).
+All four give rows (target_no, target, ord, path_id, depth, tag, text, attrs) with the target's own row.
+
+direct   targets from the element tables; the union of the tables that can hold a descendant meets them in one join, and one
+         sort orders all rows
+basic    each of those tables meets the targets by itself, and rows are sorted within a target's partition
+hybrid   targets from the element tables, subtrees from the global relation alone: only its files that a target's range meets
+         are read, in key order
+single   targets as well from the global relation
+
+Serializing. A row opens its element and closes as many as the next row's depth asks for. Rows are cut by target and by the key
+ranges of the global relation's files, so that a target as large as its document is written by many tasks; only the depth of the next
+range's first row crosses a cut.
 """
 
 from __future__ import annotations
@@ -11,51 +19,60 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from pathtable.operators.engine import Engine, Result
-from pathtable.operators.structural import containers, lengths
+from pathtable.functions import dewey
+from pathtable.operators.engine import Engine, Options, Result, numbered
+from pathtable.operators.structural import by_path, containers, lengths, segment
 
 METHODS = ("direct", "basic", "hybrid", "single")
+KEEP = ["ord", "path_id", "depth", "tag", "text", "attrs"]
+#: Ranges that cover all targets, for the choice of files and row groups.
+RANGES = 64
 
 
 def number(targets: DataFrame, mode: str = "sparse") -> DataFrame:
     """target_no in key order. sparse: unique and increasing, from a range-sorted pass; dense: 0, 1, 2, ... by counts per partition."""
-    t = targets.select(F.col("ord").alias("target"), F.col("path_id").alias("target_path"))
-    t = t.repartitionByRange("target").sortWithinPartitions("target").withColumn("target_no", F.monotonically_increasing_id())
-    if mode == "sparse":
-        return t
-    part = F.shiftright("target_no", 33)
-    counts = t.groupBy(part.alias("p")).agg(F.count(F.lit(1)).alias("n"))  # one row a partition
-    before = counts.select("p", F.coalesce(F.sum("n").over(Window.orderBy("p").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("before"))
-    return t.join(before, part == F.col("p")).withColumn("target_no", F.col("before") + F.col("target_no") - F.shiftleft(part, 33)).drop("p", "before")
+    t = targets.select("ord", F.col("path_id").alias("target_path"))
+    if mode == "dense":
+        return numbered(t, "target_no").withColumnRenamed("ord", "target")
+    return t.repartitionByRange("ord").sortWithinPartitions("ord").withColumn("target_no", F.monotonically_increasing_id()).withColumnRenamed("ord", "target")
+
+
+def ranges(targets: DataFrame) -> list[tuple[bytes, bytes]]:
+    """At most RANGES key ranges (both ends out) that cover the subtrees of all targets."""
+    t = targets.select("ord").repartitionByRange(RANGES, "ord").groupBy(F.spark_partition_id().alias("p")).agg(F.min("ord").alias("lo"), F.max(dewey.upper(F.col("ord"))).alias("hi"))
+    # a target's own row is in: the range opens before it
+    return sorted((bytes(r.lo)[:-1] if bytes(r.lo)[-1:] == b"\0" else bytes(r.lo)[:-1] + bytes([bytes(r.lo)[-1] - 1]) + b"\xff" * 8, bytes(r.hi)) for r in t.collect())
 
 
 def rebuild(engine: Engine, path: str | Result, method: str = "hybrid", numbering: str = "sparse") -> DataFrame:
     if method not in METHODS:
         raise ValueError(f"unknown method {method}")
     cat, store = engine.cat, engine.store
+    if method == "single" and isinstance(path, str):
+        engine = Engine(store, Options.single_relation())
     targets = engine.select(path) if isinstance(path, str) else path
-    pairs = {(a, d) for a in targets.ids for d in cat.rows if d == a or cat.is_prefix(a, d)}
-    numbered = number(targets.df, numbering)
-    keep = ["ord", "path_id", "depth", "tag", "text", "attrs"]
+    pairs = {(a, d) for a in targets.ids for d in (a, *cat.below(a))}
+    t = number(targets.df, numbering)
+    out = ["target_no", "target", *KEEP]
     if not pairs:
-        return numbered.crossJoin(store.nodes.where(F.lit(False)).select(*keep)).select("target_no", "target", *keep)
+        return t.join(store.nodes.where(F.lit(False)).select(*KEEP), F.col("target") == F.col("ord")).select(*out)
+    lens = lengths(cat, pairs)
+    meet = lambda rows, ids: containers(rows, {i: lens[i] for i in ids}, "_up").join(t, F.col("_up") == F.col("target")).select(*out)
     if method in ("direct", "basic"):
-        # one scan for each element table that can hold a descendant, and the targets' own
-        tags = sorted(cat.descendant_tags(targets.ids) | {cat.rows[i].tag for i in targets.ids})
-        source = None
-        for t in tags:
-            ids = {d for _, d in pairs if cat.rows[d].tag == t}
-            part = store.at(ids).select(*keep)
-            source = part if source is None else source.unionByName(part)
-    else:
-        source = store.at({d for _, d in pairs}).select(*keep)
-    keyed = containers(source, lengths(cat, pairs), "_up")
-    rows = keyed.join(numbered, F.col("_up") == F.col("target")).select("target_no", "target", *keep)
-    if method == "direct":
-        return rows.orderBy("target_no", "ord")
-    if method == "basic":
+        tables: dict[str, set[int]] = {}
+        for d in lens:
+            tables.setdefault(cat.rows[d].tag, set()).add(d)
+        parts = [(store.among(store.el(tag), ids).select(*KEEP), ids) for tag, ids in sorted(tables.items())]
+        if method == "direct":
+            source = parts[0][0]
+            for p, _ in parts[1:]:
+                source = source.unionByName(p)
+            return meet(source, set(lens)).orderBy("target_no", "ord")
+        rows = meet(*parts[0])
+        for p, ids in parts[1:]:
+            rows = rows.unionByName(meet(p, ids))
         return rows.repartition("target_no").sortWithinPartitions("target_no", "ord")
-    return rows
+    return meet(store.between(ranges(targets.df), set(lens)).select(*KEEP), set(lens))
 
 
 def escape(c: Column) -> Column:
@@ -64,41 +81,69 @@ def escape(c: Column) -> Column:
     return c
 
 
-def to_xml(rows: DataFrame) -> DataFrame:
-    """(target_no, xml): each row opens its element and closes as many as the next row's depth asks for.
-
-    One string a target; targets too large for one are written row by row with fragments().
-    """
-    f = fragments(rows)
-    return f.groupBy("target_no").agg(F.array_join(F.transform(F.array_sort(F.collect_list(F.struct("ord", "piece"))), lambda x: x["piece"]), "").alias("xml"))
-
-
-def fragments(rows: DataFrame) -> DataFrame:
-    """(target_no, ord, piece): pieces of text that, in order of ord, make up the target's XML."""
-    w = Window.partitionBy("target_no").orderBy("ord")
+def fragments(engine: Engine, rows: DataFrame) -> DataFrame:
+    """(target_no, seg, ord, piece): pieces of text that, in order of ord, make up the target's XML."""
+    bounds = [lo for lo, _, _, _ in engine.store.segments()[1:]]
+    rows = rows.withColumn("seg", segment(F.col("ord"), bounds)).withColumn("_names", by_path({i: r.path[1:] for i, r in engine.cat.rows.items()}))
+    w = Window.partitionBy("target_no", "seg").orderBy("ord")
+    # of each target and range the first row's depth, for the range before it; a target has as many rows here as it meets files
+    firsts = rows.groupBy("target_no", "seg").agg(F.min(F.struct("ord", "depth")).alias("f"))
+    by_target = Window.partitionBy("target_no").orderBy("seg")
+    firsts = firsts.select("target_no", "seg", F.lead("f.depth").over(by_target).alias("_next"), F.min("f.depth").over(Window.partitionBy("target_no")).alias("_top"))
+    d = rows.join(firsts, ["target_no", "seg"])
+    closes = F.col("depth") - F.coalesce(F.lead("depth").over(w), F.col("_next"), F.col("_top")) + 1
+    d = d.withColumn("_closes", F.greatest(closes, F.lit(0)))
     pairs = F.filter(F.map_entries("attrs"), lambda e: e["value"].isNotNull())
     attrs = F.array_join(F.transform(F.array_sort(pairs), lambda e: F.concat(F.lit(" "), e["key"], F.lit('="'), escape(e["value"]), F.lit('"'))), "")
-    # the depth that stays open after a row: that of the next row's parent, or that above the target
-    first = F.min("depth").over(Window.partitionBy("target_no"))
-    closes = F.col("depth") - F.coalesce(F.lead("depth").over(w), first) + 1
-    names = F.reverse(F.split("_names", "/"))
-    closed = F.array_join(F.transform(F.slice(names, F.lit(1), F.greatest(F.col("_closes"), F.lit(0))), lambda t: F.concat(F.lit("</"), t, F.lit(">"))), "")
+    closed = F.array_join(F.transform(F.slice(F.reverse(F.split("_names", "/")), F.lit(1), F.col("_closes")), lambda t: F.concat(F.lit("</"), t, F.lit(">"))), "")
     piece = F.concat(F.lit("<"), F.col("tag"), F.coalesce(attrs, F.lit("")), F.lit(">"), F.coalesce(escape(F.col("text")), F.lit("")), closed)
-    return rows.withColumn("_closes", closes).select("target_no", "ord", piece.alias("piece"))
-
+    return d.select("target_no", "seg", "ord", piece.alias("piece"))
 
-def named(engine: Engine, rows: DataFrame) -> DataFrame:
-    """rows with the tag path of each node, which the serializer closes from. The dictionary is a literal map."""
-    from pathtable.operators.structural import by_path
 
-    return rows.withColumn("_names", by_path({i: r.path[1:] for i, r in engine.cat.rows.items()}))
+def to_xml(engine: Engine, rows: DataFrame) -> DataFrame:
+    """(target_no, xml), one string a target: strings of ranges first, then of targets. Larger ones are for write()."""
+    joined = lambda c: F.array_join(F.transform(F.array_sort(F.collect_list(F.struct(c, "piece"))), lambda x: x["piece"]), "")
+    parts = fragments(engine, rows).groupBy("target_no", "seg").agg(joined("ord").alias("piece"))
+    return parts.groupBy("target_no").agg(joined("seg").alias("xml"))
 
 
 def xml(engine: Engine, path: str | Result, method: str = "hybrid") -> DataFrame:
-    return to_xml(named(engine, rebuild(engine, path, method, "dense")))
+    return to_xml(engine, rebuild(engine, path, method, "dense"))
+
+
+def xml_stack(engine: Engine, path: str | Result, method: str = "hybrid") -> DataFrame:
+    """(target_no, xml) by a stack in Python, one pass over rows in order: the baseline of the native serializer."""
+    from collections.abc import Iterator
+    from html import escape as esc
+
+    import pandas as pd
+
+    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        now, out, stack, top = None, [], [], 0
+
+        def done():
+            return pd.DataFrame({"target_no": [now], "xml": ["".join(out) + "".join(f"</{t}>" for t in reversed(stack))]})
+
+        for b in batches:
+            for no, depth, tag, text, attrs in b[["target_no", "depth", "tag", "text", "attrs"]].itertuples(index=False):
+                if no != now:
+                    if now is not None:
+                        yield done()
+                    now, out, stack, top = no, [], [], depth
+                while len(stack) > depth - top:
+                    out.append(f"</{stack.pop()}>")
+                pairs = sorted((k, v) for k, v in (dict(attrs) if attrs is not None else {}).items() if v is not None)
+                out.append(f"<{tag}" + "".join(f' {k}="{esc(v, False).replace(chr(34), "&quot;")}"' for k, v in pairs) + ">")
+                out.append(esc(text, False).replace('"', "&quot;") if isinstance(text, str) else "")
+                stack.append(tag)
+        if now is not None:
+            yield done()
+
+    rows = rebuild(engine, path, method, "dense").repartition("target_no").sortWithinPartitions("target_no", "ord")
+    return rows.mapInPandas(run, "target_no long, xml string")
 
 
-def write(engine: Engine, path: str | Result, folder: str) -> None:
+def write(engine: Engine, path: str | Result, folder: str, method: str = "hybrid") -> None:
     """Sink for targets of any size: ordered pieces, one line each, in files split by ranges of (target, key)."""
-    f = fragments(named(engine, rebuild(engine, path)))
+    f = fragments(engine, rebuild(engine, path, method))
     f.repartitionByRange("target_no", "ord").sortWithinPartitions("target_no", "ord").select("piece").write.mode("overwrite").text(folder)

@@ -2,6 +2,10 @@
 
 anc and desc have (ord, path_id); the result has (anc_ord, desc_ord) for strict containment, or with how='left_semi' /
 'left_anti' the rows of desc that have / lack a container.
+
+Three of the algorithms work within key segments, ranges of keys that the global relation's manifest gives. A node lies in
+one segment; a context counts in each segment that its subtree meets, so that no context, however large, makes one task of its
+subtree. Nothing is fetched to the driver but the segments' bounds.
 """
 
 from __future__ import annotations
@@ -10,15 +14,18 @@ from collections.abc import Iterator
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from pathtable.functions import dewey
 from pathtable.sources.catalog import Catalog
 
 ALGORITHMS = ("theta", "index_nl", "broadcast_search", "prefix_hash", "stack_merge", "sort_merge", "bucket_range", "prefix_explode")
-#: Most contexts that the driver turns into key ranges, and most that are broadcast to be searched.
-RANGES, SEARCHED = 200, 5_000_000
+#: Most bytes of context keys that are broadcast to be searched; with more, the search goes on within segments.
+SEARCHED = 64 << 20
+#: Bounds that one CASE expression tells apart; a longer list is searched by an Arrow function.
+CASES = 128
+PAIRS = "anc_ord binary, desc_ord binary"
 
 
 def lengths(cat: Catalog, pairs: set[tuple[int, int]]) -> dict[int, list[int]]:
@@ -55,15 +62,52 @@ def all_pairs(cat: Catalog) -> set[tuple[int, int]]:
     return {(a, d) for d in cat.rows for a in cat.ancestors(d)}
 
 
-def join(anc: DataFrame, desc: DataFrame, cat: Catalog, anc_ids: set[int], desc_ids: set[int], algo: str = "prefix_hash", how: str = "inner", hint: str | None = None) -> DataFrame:
+def bounds_of(nodes: DataFrame, parts: int) -> list[bytes]:
+    """Keys that cut nodes into some parts: the first keys of a range partitioning of them."""
+    t = nodes.select("ord").repartitionByRange(parts, "ord").groupBy(F.spark_partition_id().alias("p")).agg(F.min("ord").alias("lo"))
+    return sorted(bytes(r.lo) for r in t.collect())[1:]  # one row a part
+
+
+def segment(key: Column, bounds: list[bytes]) -> Column:
+    """The number of bounds at or under a key."""
+    if not bounds:
+        return F.lit(0)
+    if len(bounds) <= CASES:
+
+        def halved(lo: int, hi: int) -> Column:
+            if lo == hi:
+                return F.lit(lo)
+            mid = (lo + hi) // 2
+            return F.when(key < F.lit(bounds[mid]), halved(lo, mid)).otherwise(halved(mid + 1, hi))
+
+        return halved(0, len(bounds))
+
+    @F.pandas_udf("int")
+    def found(keys: pd.Series) -> pd.Series:
+        from bisect import bisect_right
+
+        return pd.Series([bisect_right(bounds, bytes(k)) for k in keys], dtype="int32")
+
+    return found(key)
+
+
+def in_segments(anc: DataFrame, desc: DataFrame, bounds: list[bytes]) -> tuple[DataFrame, DataFrame]:
+    """(anc_ord, seg) once for each segment that a context's subtree meets, and (desc_ord, seg)."""
+    a = anc.withColumn("_to", segment(dewey.upper(F.col("anc_ord")), bounds)).withColumn("seg", F.explode(F.sequence(segment(F.col("anc_ord"), bounds), F.col("_to"))))
+    return a.select("anc_ord", "seg"), desc.select("desc_ord", segment(F.col("desc_ord"), bounds).alias("seg"))
+
+
+def join(anc: DataFrame, desc: DataFrame, cat: Catalog, anc_ids: set[int], desc_ids: set[int], algo: str = "prefix_hash", how: str = "inner", hint: str | None = None, bounds: list[bytes] | None = None) -> DataFrame:
+    """bounds: segment bounds for index_nl, stack_merge and sort_merge; taken from desc where they are not given."""
     a, d = anc.select(F.col("ord").alias("anc_ord")), desc.select(F.col("ord").alias("desc_ord"), "path_id", F.col("ord"))
-    pairs = {(x, y) for y in desc_ids for x in cat.ancestors(y) if x in anc_ids}
+    pairs = cat.pairs(anc_ids, desc_ids)
     if how in ("left_semi", "left_anti"):
         keyed = containers(desc, lengths(cat, pairs), "_up") if pairs else desc.withColumn("_up", F.lit(None).cast("binary"))
         hit = keyed.join(a, F.col("_up") == F.col("anc_ord"), "left_semi").drop("_up").dropDuplicates(["ord"])
         return hit if how == "left_semi" else desc.join(hit.select(F.col("ord").alias("_hit")), F.col("ord") == F.col("_hit"), "left_anti")
     inside = (F.col("desc_ord") > F.col("anc_ord")) & (F.col("desc_ord") < dewey.upper(F.col("anc_ord")))
-    if algo == "theta":
+    sizes = sorted({cat.rows[x].key_len for x in anc_ids})
+    if algo == "theta":  # what Spark makes of a range condition alone
         return a.join(d, inside).select("anc_ord", "desc_ord")
     if algo == "prefix_hash":
         k = containers(d, lengths(cat, pairs)) if pairs else d.withColumn("up", F.lit(None).cast("binary"))
@@ -71,73 +115,112 @@ def join(anc: DataFrame, desc: DataFrame, cat: Catalog, anc_ids: set[int], desc_
     if algo == "prefix_explode":
         k = d.withColumn("up", F.explode(F.transform(F.sequence(F.lit(1), dewey.depth(F.col("ord"))), lambda n: F.substring(F.col("ord"), F.lit(1), n * 8)))).where("up <> desc_ord")
         return a.join(k, F.col("anc_ord") == F.col("up")).select("anc_ord", "desc_ord")
-    if algo == "sort_merge":  # equal on the coarse part only, the range left to the join's residual
-        coarse = lambda c: F.substring(F.col(c), 1, 8)
-        return a.withColumn("g", coarse("anc_ord")).hint("merge").join(d.withColumn("h", coarse("desc_ord")), (F.col("g") == F.col("h")) & inside).select("anc_ord", "desc_ord")
     if algo == "bucket_range":
         # bins are prefixes of the shortest container key; a container lies in exactly one
-        cut = min((cat.rows[x].key_len for x in anc_ids), default=8)
+        cut = min(sizes, default=8)
         bin_ = lambda c: F.xxhash64(F.substring(F.col(c), 1, cut))
         return a.withColumn("g", bin_("anc_ord")).join(d.withColumn("h", bin_("desc_ord")), (F.col("g") == F.col("h")) & inside).select("anc_ord", "desc_ord")
-    if algo == "index_nl":
-        keys = sorted(bytes(r[0]) for r in a.limit(RANGES + 1).collect())
-        if len(keys) > RANGES:
-            return join(anc, desc, cat, anc_ids, desc_ids, "prefix_hash", how, hint)
-        tops: list[bytes] = []
-        for k in keys:  # nested contexts lie in the range of the outermost
-            if not (tops and k.startswith(tops[-1])):
-                tops.append(k)
-        cond = F.lit(False)
-        for group in (tops[i : i + 50] for i in range(0, len(tops), 50)):
-            part = F.lit(False)
-            for k in group:
-                part = part | ((F.col("ord") > F.lit(k)) & (F.col("ord") < F.lit(k + dewey.TOP)))
-            cond = cond | part
-        near = d.where(cond)
-        k = containers(near, lengths(cat, pairs)) if pairs else near.withColumn("up", F.lit(None).cast("binary"))
-        return F.broadcast(a).join(k, F.col("anc_ord") == F.col("up")).select("anc_ord", "desc_ord")
     if algo == "broadcast_search":
-        got = a.limit(SEARCHED + 1).collect()
-        if len(got) > SEARCHED:
-            return join(anc, desc, cat, anc_ids, desc_ids, "prefix_hash", how, hint)
-        keys = np.array(sorted(bytes(r[0]) for r in got), dtype=object)
-        sizes = sorted({cat.rows[x].key_len for x in anc_ids})
-        return d.select("desc_ord").mapInPandas(_searcher(keys, sizes), "anc_ord binary, desc_ord binary")
+        need = a.agg(F.sum(F.octet_length("anc_ord"))).first()[0] or 0
+        if need <= SEARCHED:
+            keys = by_length([bytes(r[0]) for r in a.collect()], sizes)
+            return d.select("desc_ord").mapInPandas(_searcher(keys), PAIRS)
+        algo = "index_nl"  # the same search, where contexts are dealt out as well
+    spark = desc.sparkSession
+    if bounds is None:
+        bounds = bounds_of(desc, max(2, int(spark.conf.get("spark.sql.shuffle.partitions"))))
+    x, y = in_segments(a, d, bounds)
+    if algo == "sort_merge":  # both sides sorted by segment, the range left to the join's residual
+        y = y.withColumnRenamed("seg", "to")
+        return x.hint("merge").join(y, (F.col("seg") == F.col("to")) & inside).select("anc_ord", "desc_ord")
+    if algo == "index_nl":
+        return x.groupBy("seg").cogroup(y.groupBy("seg")).applyInPandas(_lookup(sizes), PAIRS)
     if algo == "stack_merge":
-        cut = min((cat.rows[x].key_len for x in anc_ids), default=8)
-        both = a.select(F.col("anc_ord").alias("ord"), F.lit(True).alias("is_anc")).union(d.select(F.col("desc_ord"), F.lit(False)))
-        # what contains a node shares its prefix, so a cut at the shortest container keeps each pair together
-        both = both.repartition(F.substring("ord", 1, cut)).sortWithinPartitions("ord", F.desc("is_anc"))
-        return both.mapInPandas(_stack, "anc_ord binary, desc_ord binary")
+        both = x.select("seg", F.col("anc_ord").alias("ord"), F.lit(True).alias("is_anc")).union(y.select("seg", "desc_ord", F.lit(False)))
+        both = both.repartition("seg").sortWithinPartitions("seg", "ord", F.desc("is_anc"))
+        return both.mapInPandas(_stack(sizes), PAIRS)
     raise ValueError(f"unknown algorithm {algo}")
 
 
-def _searcher(keys: np.ndarray, sizes: list[int]):
-    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        import bisect
+def fixed(keys: list[bytes], size: int) -> np.ndarray:
+    """Keys cut to one length, as an array that compares byte by byte."""
+    return np.frombuffer(b"".join(k[:size] for k in keys), f"S{size}")
+
 
+def by_length(keys: list[bytes], sizes: list[int]) -> dict[int, np.ndarray]:
+    """Sorted keys of each length."""
+    return {n: np.sort(fixed(some, n)) for n in sizes if (some := [k for k in keys if len(k) == n])}
+
+
+def _named(codes: np.ndarray, size: int) -> list[bytes]:
+    """The keys behind fixed codes; numpy drops zero bytes at the end of its own."""
+    return [bytes(k).ljust(size, b"\0") for k in codes.tolist()]
+
+
+def _searcher(keys: dict[int, np.ndarray]):
+    """Each node's containers by one binary search a length, for whole batches."""
+
+    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for b in batches:
-            out = []
-            for y in map(bytes, b["desc_ord"]):
-                for n in sizes:
-                    if n < len(y):
-                        i = bisect.bisect_left(keys, y[:n])
-                        if i < len(keys) and keys[i] == y[:n]:
-                            out.append((keys[i], y))
-            yield pd.DataFrame(out, columns=["anc_ord", "desc_ord"])
+            every = np.array([bytes(x) for x in b["desc_ord"]], dtype=object)
+            long = np.array([len(x) for x in every])
+            for n, some in keys.items():
+                below = every[long > n]
+                if not len(below):
+                    continue
+                cut = fixed(below.tolist(), n)
+                at = np.minimum(np.searchsorted(some, cut), len(some) - 1)
+                hit = some[at] == cut
+                yield pd.DataFrame({"anc_ord": _named(cut[hit], n), "desc_ord": below[hit]})
 
     return run
 
 
-def _stack(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-    stack: list[bytes] = []
-    for b in batches:
+def _lookup(sizes: list[int]):
+    """For each context of a segment its range of the segment's sorted keys, by two binary searches."""
+
+    def run(anc: pd.DataFrame, desc: pd.DataFrame) -> pd.DataFrame:
         out = []
-        for x, is_anc in zip(map(bytes, b["ord"]), b["is_anc"], strict=True):
-            while stack and not x.startswith(stack[-1]):
-                stack.pop()
-            if is_anc:
-                stack.append(x)
-            else:
-                out += [(s, x) for s in stack if s != x]
-        yield pd.DataFrame(out, columns=["anc_ord", "desc_ord"])
+        keys = sorted(map(bytes, desc["desc_ord"]))
+        for n, some in by_length([bytes(x) for x in anc["anc_ord"]], sizes).items():
+            below = np.array([k for k in keys if len(k) > n], dtype=object)
+            if not len(below):
+                continue
+            cut = fixed(below.tolist(), n)
+            lo, hi = np.searchsorted(cut, some, "left"), np.searchsorted(cut, some, "right")
+            count = hi - lo
+            first = np.repeat(lo - (np.cumsum(count) - count), count)
+            out.append(pd.DataFrame({"anc_ord": np.repeat(np.array(_named(some, n), dtype=object), count), "desc_ord": below[first + np.arange(int(count.sum()))]}))
+        return pd.concat(out, ignore_index=True) if out else pd.DataFrame({"anc_ord": [], "desc_ord": []}, dtype=object)
+
+    return run
+
+
+def _stack(sizes: list[int]):
+    """One pass over rows sorted by key: of each length the context last seen is open; a node belongs to those whose key it begins with."""
+
+    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        open_: dict[int, bytes] = {}
+        for b in batches:
+            keys = np.array([bytes(x) for x in b["ord"]], dtype=object)
+            if not len(keys):
+                continue
+            long, is_anc = np.array([len(k) for k in keys]), b["is_anc"].to_numpy(bool)
+            place = np.arange(len(keys))
+            for n in sizes:
+                own = is_anc & (long == n)
+                last = np.maximum.accumulate(np.where(own, place, -1))
+                below = np.flatnonzero(~is_anc & (long > n))
+                before = open_.get(n)
+                if len(below):
+                    cut = fixed(keys[below].tolist(), n)
+                    got = [keys[i] if i >= 0 else before for i in last[below].tolist()]
+                    hit = np.array([g is not None for g in got])
+                    at = below[hit]
+                    named = [g for g in got if g is not None]
+                    same = fixed(named, n) == cut[hit] if len(named) else np.zeros(0, bool)
+                    yield pd.DataFrame({"anc_ord": [g for g, s in zip(named, same, strict=True) if s], "desc_ord": keys[at[same]]})
+                if own.any():
+                    open_[n] = keys[np.flatnonzero(own)[-1]]
+
+    return run

@@ -1,15 +1,17 @@
-"""The path dictionary: every distinct root-to-node tag path with a small id, held on the driver and joined by broadcast."""
+"""The path dictionary: every distinct root-to-node tag path with a small id, held on the driver and joined by broadcast.
+
+Ids follow the paths in tree order, so the paths below one are a range of ids, and a tag's paths below it are found by halving.
+The dictionary grows with the variety of paths, not with the nodes: some 200 bytes a path, no number of paths is refused.
+"""
 
 from __future__ import annotations
 
+from bisect import bisect_right
 from dataclasses import dataclass
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-#: Above this many paths the dictionary is not collected any more.
-MOST_PATHS = 50_000
-
 
 @dataclass(frozen=True)
 class PathRow:
@@ -23,24 +25,43 @@ class PathRow:
 
 class Catalog:
     def __init__(self, rows: list[PathRow]):
+        """rows in tree order: ids rise, and a path comes right before the paths below it."""
         self.rows = {r.path_id: r for r in rows}
         self.by_path = {r.path: r.path_id for r in rows}
+        self.up = {r.path_id: self.by_path.get(r.path.rpartition("/")[0]) for r in rows}
+        self.last = {i: i for i in self.rows}  # the last path below each
+        for i in sorted(self.rows, reverse=True):
+            p = self.up[i]
+            if p is not None:
+                self.last[p] = max(self.last[p], self.last[i])
+        self.by_tag: dict[str, list[int]] = {}
+        for i in sorted(self.rows):
+            self.by_tag.setdefault(self.rows[i].tag, []).append(i)
+        self.kids: dict[int | None, list[int]] = {}
+        for i in sorted(self.rows):
+            self.kids.setdefault(self.up[i], []).append(i)
+        self._all = sorted(self.rows)
 
     def ids(self, test=lambda r: True) -> set[int]:
         return {i for i, r in self.rows.items() if test(r)}
 
     def parent(self, i: int) -> int | None:
-        return self.by_path.get(self.rows[i].path.rpartition("/")[0])
+        return self.up[i]
 
     def ancestors(self, i: int) -> list[int]:
-        out, p = [], self.parent(i)
+        out, p = [], self.up[i]
         while p is not None:
             out.append(p)
-            p = self.parent(p)
+            p = self.up[p]
         return out
 
+    def below(self, i: int | None, tag: str = "*") -> list[int]:
+        """The paths below a path (None: all) that end in a tag."""
+        some = self._all if tag == "*" else self.by_tag.get(tag, [])
+        return some if i is None else some[bisect_right(some, i) : bisect_right(some, self.last[i])]
+
     def is_prefix(self, a: int, d: int) -> bool:
-        return self.rows[d].path.startswith(self.rows[a].path + "/")
+        return a < d <= self.last[a]
 
     def recursive_tags(self, mode: str = "data") -> set[str]:
         """data: tags that occur twice in a path; graph: tags on a cycle of the parent-child tag graph."""
@@ -66,11 +87,15 @@ class Catalog:
 
     def nest_free(self, ids: set[int]) -> bool:
         """No path of the set is a proper prefix of another, so no two of its nodes can nest."""
-        paths = sorted(self.rows[i].path + "/" for i in ids)
-        return not any(b.startswith(a) for a, b in zip(paths, paths[1:], strict=False))
+        some = sorted(ids)
+        return not any(self.is_prefix(a, b) for a, b in zip(some, some[1:], strict=False))
 
     def descendant_tags(self, ids: set[int]) -> set[str]:
-        return {r.tag for i, r in self.rows.items() if any(self.is_prefix(a, i) for a in ids)}
+        return {self.rows[d].tag for i in ids for d in self.below(i)}
+
+    def pairs(self, anc: set[int], desc: set[int]) -> set[tuple[int, int]]:
+        """(container path, contained path) between two sets."""
+        return {(a, d) for d in desc for a in self.ancestors(d) if a in anc}
 
     def count(self, ids: set[int]) -> int:
         return sum(self.rows[i].n_rows for i in ids)
@@ -79,16 +104,20 @@ class Catalog:
         return {"elements": sum(r.n_rows for r in self.rows.values()), "paths": len(self.rows), "recursive": sorted(self.recursive_tags())}
 
 
-def build(nodes: DataFrame) -> tuple[DataFrame, Catalog]:
-    """nodes with a path column -> (nodes with path_id instead, dictionary). Ids follow the sorted paths."""
-    found = nodes.groupBy("path").agg(F.count(F.lit(1)).alias("n"), F.min(F.octet_length("ord")).alias("lo"), F.max(F.octet_length("ord")).alias("hi")).limit(MOST_PATHS + 1).collect()
-    if len(found) > MOST_PATHS:
-        raise ValueError("too many distinct paths for a dictionary on the driver")
+def build(nodes: DataFrame) -> Catalog:
+    """The dictionary of nodes with a path column."""
+    found = nodes.groupBy("path").agg(F.count(F.lit(1)).alias("n"), F.min(F.octet_length("ord")).alias("lo"), F.max(F.octet_length("ord")).alias("hi")).collect()
     rows = []
-    for i, r in enumerate(sorted(found, key=lambda r: r["path"]), 1):
+    for i, r in enumerate(sorted(found, key=lambda r: r["path"].split("/")), 1):
         if r["lo"] != r["hi"]:
             raise ValueError(f"keys of {r['path']} have several lengths")
         rows.append(PathRow(i, r["path"], r["path"].rpartition("/")[2], r["path"].count("/"), r["lo"], r["n"]))
-    cat = Catalog(rows)
-    ids = nodes.sparkSession.createDataFrame([(r.path, r.path_id) for r in rows] or [], "path string, path_id int")
-    return nodes.join(F.broadcast(ids), "path").drop("path"), cat  # at most MOST_PATHS rows
+    return Catalog(rows)
+
+
+def coded(nodes: DataFrame, cat: Catalog) -> DataFrame:
+    """nodes with path_id, tag, depth and the parent's key in place of path; the dictionary is broadcast, a row a path."""
+    known = [(r.path, i, r.tag, r.depth, cat.rows[cat.up[i]].key_len if cat.up[i] else 0) for i, r in cat.rows.items()]
+    d = nodes.sparkSession.createDataFrame(known, "path string, path_id int, tag string, depth int, _len int")
+    out = nodes.join(F.broadcast(d), "path").drop("path")
+    return out.withColumn("parent", F.when(F.col("_len") > 0, F.substring(F.col("ord"), F.lit(1), F.col("_len")))).drop("_len")

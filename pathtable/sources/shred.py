@@ -1,4 +1,4 @@
-"""Shredding: each corpus becomes rows (ord, path_id, depth, tag, doc, text, num, attrs), one for each element.
+"""Shredding: each corpus becomes rows (ord, path, text, attrs), one for each element, which a store keeps by element type.
 
 Parents are joined once per level; all leaf children of a row come from one array that is unfolded in place.
 """
@@ -6,35 +6,18 @@ Parents are joined once per level; all leaf children of a row come from one arra
 from __future__ import annotations
 
 from collections.abc import Iterator
-from dataclasses import dataclass, field
-
 import pandas as pd
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from pathtable.functions import dewey
-from pathtable.sources.catalog import Catalog, build
+from pathtable.sources.catalog import build, coded
+from pathtable.sources.store import Store
 from pathtable.sources.tables import durable, table
 
 _NODE = "array<struct<ord:binary,path:string,text:string,attrs:map<string,string>>>"
 
 
-@dataclass
-class Store:
-    """A shredded corpus."""
-
-    name: str
-    nodes: DataFrame
-    catalog: Catalog
-    extra: dict = field(default_factory=dict)
-
-    def el(self, *tags: str) -> DataFrame:
-        return self.nodes.where(F.col("tag").isin(*tags))
-
-    def at(self, ids: set[int]) -> DataFrame:
-        return self.nodes.where(F.col("path_id").isin(*sorted(ids)) if ids else F.lit(False))
-
-
 _stores: dict[tuple, Store] = {}
 
 
@@ -65,12 +48,11 @@ def _money(c: str) -> Column:
 
 
 def _finish(spark: SparkSession, name: str, rows: DataFrame, doc: Column | None = None) -> Store:
+    """Rows (ord, path, text, attrs) become a store; doc tells documents apart, without it all rows are one."""
     rows = durable(rows.withColumn("doc", F.lit(0).cast("long") if doc is None else doc))
-    nodes, cat = build(rows)
-    known = spark.createDataFrame([(r.path_id, r.tag, r.depth) for r in cat.rows.values()], "path_id int, tag string, depth int")
-    nodes = nodes.join(F.broadcast(known), "path_id")  # one row a path, as in build
-    nodes = nodes.select("ord", "path_id", "depth", "tag", "doc", "text", F.col("text").try_cast("double").alias("num"), "attrs")
-    return Store(name, durable(nodes), cat)
+    cat = build(rows)
+    docs = 1 if doc is None else rows.agg(F.approx_count_distinct("doc")).first()[0]
+    return Store.create(spark, name, coded(rows, cat).withColumn("num", F.col("text").try_cast("double")), cat, docs)
 
 
 def _root(spark: SparkSession, tag: str, *below: tuple[int, str]) -> DataFrame:
@@ -200,6 +182,7 @@ def parse_html(html: str, policy: str) -> list[tuple[list[int], str, str | None,
 
     out: list = []
     stack: list[list] = []
+    tops = [0]
 
     class Reader(HTMLParser):
         def handle_starttag(self, tag, attrs):
@@ -207,9 +190,11 @@ def parse_html(html: str, policy: str) -> list[tuple[list[int], str, str | None,
                 while any(s[0] == "p" for s in stack):
                     stack.pop()
             up = stack[-1] if stack else None
-            if up is not None:
+            if up is None:
+                tops[0] += 1
+            else:
                 up[3] += 1
-            row = [(up[1] if up else []) + [up[3] if up else len([1 for r in out if len(r[0]) == 1]) + 1], (up[2] if up else "") + "/" + tag, None, {k: v or "" for k, v in attrs}]
+            row = [(up[1] if up else []) + [up[3] if up else tops[0]], (up[2] if up else "") + "/" + tag, None, {k: v or "" for k, v in attrs}]
             out.append(row)
             if tag not in ("br", "meta", "img", "hr", "link", "input"):
                 stack.append([tag, row[0], row[1], 0, row])
@@ -243,6 +228,35 @@ def web(spark: SparkSession, sf_dir: str, policy: str = "auto_close") -> Store:
     return _finish(spark, f"web_{policy}", got, F.col("doc"))
 
 
+def xml_rows(docs: DataFrame, id_col: str, xml_col: str) -> DataFrame:
+    """(ord, path, text, attrs, doc) of XML documents, a column of text; each is parsed where it is."""
+
+    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        import xml.etree.ElementTree as ET
+
+        for b in batches:
+            rows: list[tuple] = []
+
+            def grow(e, key, path, doc, rows=rows):
+                rows.append((key, path, e.text, {k: v for k, v in e.attrib.items()} or None, doc))
+                for k, kid in enumerate(e, 1):
+                    grow(kid, key + dewey.encode([(1, k)]), f"{path}/{kid.tag}", doc)
+
+            for i, x in zip(b["doc"], b["xml"], strict=True):
+                if x:
+                    e = ET.fromstring(x)
+                    grow(e, dewey.encode([(1, int(i)), (1, 1)]), f"/{e.tag}", int(i))
+            yield pd.DataFrame(rows, columns=["ord", "path", "text", "attrs", "doc"])
+
+    d = docs.select(F.col(id_col).cast("long").alias("doc"), F.col(xml_col).alias("xml"))
+    return d.mapInPandas(run, "ord binary, path string, text string, attrs map<string,string>, doc long")
+
+
+def xml(spark: SparkSession, docs: DataFrame, id_col: str, xml_col: str, name: str = "xml") -> Store:
+    """A store of XML documents."""
+    return _finish(spark, name, xml_rows(docs, id_col, xml_col), F.col("doc"))
+
+
 CORPORA = {"trade": trade, "library": library, "threads": threads, "log": log, "web_auto": web, "web_open": lambda s, d: web(s, d, "open_stack")}
 
 

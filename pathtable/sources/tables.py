@@ -17,14 +17,22 @@ def stream(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return s.select(*[F.col(c).cast("timestamp").alias(c) if t == "timestamp_ntz" else F.col(c) for c, t in s.dtypes])
 
 
-def durable(df: DataFrame) -> DataFrame:
-    """A checkpoint in the folder that the cluster names; a folder of our own only where none is named (tests)."""
-    sc = df.sparkSession.sparkContext
+def checkpoint_folder(spark: SparkSession) -> str:
+    """The folder that the cluster names for checkpoints; one of our own only where none is named and the master is local (tests)."""
+    sc = spark.sparkContext
     if sc.getCheckpointDir() is None:
-        named = df.sparkSession.conf.get("spark.checkpoint.dir", None)
+        named = spark.conf.get("spark.checkpoint.dir", None)
         if named is None:
+            if not sc.master.startswith("local["):
+                raise ValueError("spark.checkpoint.dir has to name a folder that all executors share")
             import tempfile
 
             named = tempfile.mkdtemp(prefix="pathtable")
         sc.setCheckpointDir(named)
+    return sc.getCheckpointDir()
+
+
+def durable(df: DataFrame) -> DataFrame:
+    """A checkpoint in the folder that the cluster names."""
+    checkpoint_folder(df.sparkSession)
     return df.checkpoint(eager=True)

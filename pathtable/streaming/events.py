@@ -20,12 +20,12 @@ def shared_folder(spark: SparkSession) -> str:
 
 def drain(stream: DataFrame, mode: str = "append") -> DataFrame:
     """Run a stream over all that is there now and read its result back. Every batch is one Parquet write, redone whole if it is
-    repeated: append keeps all batches, complete and update end in the last state written for a batch."""
+    repeated: append and update keep all batches (of update, several rows a key), complete ends in the last one."""
     spark = stream.sparkSession
     folder = shared_folder(spark)
 
     def put(batch: DataFrame, n: int) -> None:
-        batch.write.mode("overwrite").parquet(f"{folder}/out/batch={n if mode == 'append' else 0}")
+        batch.write.mode("overwrite").parquet(f"{folder}/out/batch={0 if mode == 'complete' else n}")
 
     q = stream.writeStream.outputMode(mode).foreachBatch(put).option("checkpointLocation", f"{folder}/state").trigger(availableNow=True).start()
     q.awaitTermination()
@@ -51,6 +51,10 @@ def match(spark: SparkSession, sf_dir: str, path: str) -> DataFrame:
 
 def windowed(spark: SparkSession, sf_dir: str, kind: str = "tumbling") -> DataFrame:
     e = tables.stream(spark, sf_dir, "events").withWatermark("ts", "1 day")
+    return _windows(e, kind)
+
+
+def _windows(e: DataFrame, kind: str) -> DataFrame:
     w = {"tumbling": lambda: F.window("ts", "1 day"), "sliding": lambda: F.window("ts", "1 day", "12 hours"), "session": lambda: F.session_window("ts", "10 minutes")}[kind]()
     keys = [w.alias("w"), "event_type"] if kind != "session" else [w.alias("w"), "user_id"]
     g = e.groupBy(*keys).agg(F.count(F.lit(1)).alias("n"))
@@ -66,3 +70,32 @@ def deduplicated(spark: SparkSession, sf_dir: str) -> DataFrame:
     return tables.stream(spark, sf_dir, "events").withWatermark("ts", "1 day").dropDuplicatesWithinWatermark(["event_id"]).select("event_id", "user_id", "event_type")
 
 
+def batch_windowed(spark: SparkSession, sf_dir: str, kind: str) -> DataFrame:
+    """The same windows over the whole table at once."""
+    e = tables.table(spark, sf_dir, "events").withColumn("ts", F.col("ts").cast("timestamp"))
+    return _windows(e, kind)
+
+
+def user_runs(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """(user_id, n, last_id): a running count of each user's events with state kept between batches, an update at each batch; a user
+    silent for a day of event time is dropped from the state."""
+    from collections.abc import Iterator
+
+    import pandas as pd
+
+    def step(key: tuple, batches: Iterator[pd.DataFrame], state) -> Iterator[pd.DataFrame]:
+        if state.hasTimedOut:
+            state.remove()
+            return
+        n, last = state.get if state.exists else (0, -1)
+        top = 0
+        for b in batches:
+            n += len(b)
+            last = max(last, int(b["event_id"].max()))
+            top = max(top, int(b["ms"].max()))
+        state.update((n, last))
+        state.setTimeoutTimestamp(max(top, state.getCurrentWatermarkMs()) + 86_400_000)
+        yield pd.DataFrame({"user_id": [key[0]], "n": [n], "last_id": [last]})
+
+    e = tables.stream(spark, sf_dir, "events").withWatermark("ts", "1 day").withColumn("ms", F.unix_millis("ts"))
+    return e.groupBy("user_id").applyInPandasWithState(step, "user_id long, n long, last_id long", "n long, last_id long", "update", "EventTimeTimeout")
