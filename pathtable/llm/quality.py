@@ -24,6 +24,9 @@ from pathtable.llm.common import crc_mod, fresh, pieces, table, words
 BUCKETS = 4096
 #: Base rules (fixed by the contract).
 LEAST_WORDS, REPEAT_PERCENT = 50, 50
+#: Bits of the map of labelled ids that spares most texts the way to the join; a bound on its size. Beside as many ids it only
+#: spares fewer of them.
+BITS = 1 << 20
 #: Percent of the good documents that the threshold keeps at least.
 KEEP_PERCENT = 99
 
@@ -74,21 +77,36 @@ def base_columns(docs: DataFrame, keep: list[str], names: list[str], text: str =
     return three.withColumn(names[5], failed)
 
 
-def weights(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text: str = "text") -> list[int]:
-    """Thousandths of a nat for each bucket; two counts a bucket come to the driver, whatever the corpus."""
-    trusted = labels.where((F.col("quality") == 1) & (crc_mod(F.col("doc_id"), 2) == 0)).select(F.col("doc_id").alias("t_id")).where(F.col("t_id").isNotNull()).distinct()
-    trusted = trusted.select("t_id", F.lit(1).alias("t_in"))
+def with_ids(docs: DataFrame, ids: DataFrame, id_col: str, text: str) -> DataFrame:
+    """(d_text and ids' other columns) of the rows of docs whose id is in ids (column l_id, none null), by shuffle whatever their number.
+
+    A map of BITS hashed ids, some kilobytes for 32,768 bits each, tells beforehand which rows can't be meant.
+    """
+    spot = lambda c: F.pmod(F.xxhash64(c.cast("long")), F.lit(BITS)) + 1
+    parts = ids.select(spot(F.col("l_id")).alias("s")).groupBy(F.bitmap_bucket_number("s").alias("b")).agg(F.bitmap_construct_agg(F.bitmap_bit_position("s")).alias("m")).collect()
+    maps = bytearray(BITS // 8)
+    for r in parts:
+        maps[(r["b"] - 1) * 4096 : r["b"] * 4096] = r["m"]
     d = docs.select(F.col(f"`{id_col}`").alias("d_id"), F.col(f"`{text}`").alias("d_text"))
-    # by shuffle whatever the number of trusted ids; only that side is held, a partition at a time
-    d = d.join(trusted.hint("shuffle_hash"), F.col("d_id") == F.col("t_id"), "left")
+    at = spot(F.col("d_id")) - 1
+    byte = F.conv(F.hex(F.substring(F.lit(bytes(maps)), (F.floor(at / 8) + 1).cast("int"), F.lit(1))), 16, 10).cast("int")
+    d = d.where(F.col("d_id").isNotNull() & (F.floor(byte / F.pow(F.lit(2), at % 8)) % 2 == 1))
+    return d.join(ids.hint("shuffle_hash"), F.col("d_id").cast("long") == F.col("l_id"))
+
+
+def gram_counts(texts: DataFrame, text: str) -> dict[int, int]:
+    """Words and pairs by bucket; two counts a bucket at most come to the driver, whatever the corpus."""
     # the hashes are a column of their own, or each use of them would compute them again
-    d = d.select("t_in", hashes(words(F.col("d_text"))).alias("hs"))
-    d = d.select("t_in", F.explode(pairs(F.col("hs"), lambda a, b: F.array(one_bucket(a), pair_bucket(a, b)))).alias("bs")).select("t_in", F.explode("bs").alias("b"))
-    rows = d.where(F.col("b").isNotNull()).groupBy("b").agg(F.count(F.lit(1)).alias("raw"), F.count("t_in").alias("good")).collect()
-    raw, good = [0] * (2 * BUCKETS), [0] * (2 * BUCKETS)
-    for b, r, g in rows:
-        raw[b], good[b] = r, g
-    return ratios(raw, good)
+    d = texts.select(hashes(words(F.col(f"`{text}`"))).alias("hs"))
+    d = d.select(F.explode(pairs(F.col("hs"), lambda a, b: F.array(one_bucket(a), pair_bucket(a, b)))).alias("bs")).select(F.explode("bs").alias("b"))
+    return {r["b"]: r["n"] for r in d.where(F.col("b").isNotNull()).groupBy("b").agg(F.count(F.lit(1)).alias("n")).collect()}
+
+
+def weights(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text: str = "text") -> list[int]:
+    """Thousandths of a nat for each bucket."""
+    trusted = labels.where((F.col("quality") == 1) & (crc_mod(F.col("doc_id"), 2) == 0)).select(F.col("doc_id").cast("long").alias("l_id")).where(F.col("l_id").isNotNull()).distinct()
+    raw, good = gram_counts(docs, text), gram_counts(with_ids(docs, trusted, id_col, text), "d_text")
+    return ratios([raw.get(b, 0) for b in range(2 * BUCKETS)], [good.get(b, 0) for b in range(2 * BUCKETS)])
 
 
 def ratios(raw: list[int], good: list[int]) -> list[int]:
@@ -125,9 +143,8 @@ def threshold(docs: DataFrame, labels: DataFrame, w: list[int], id_col: str = "d
 
     Counts by whole thousandths come to the driver; their number is bounded by the range of the weights.
     """
-    lab = labels.where(F.col("quality").isin(0, 1) & (crc_mod(F.col("doc_id"), 2) == 1)).select(F.col("doc_id").alias("l_id"), F.col("quality").alias("l_q")).where(F.col("l_id").isNotNull()).distinct()
-    d = docs.select(F.col(f"`{id_col}`").alias("d_id"), F.col(f"`{text}`").alias("d_text")).join(lab.hint("shuffle_hash"), F.col("d_id") == F.col("l_id"))
-    got, n = scored(d, w, ["l_q"], "d_text")
+    lab = labels.where(F.col("quality").isin(0, 1) & (crc_mod(F.col("doc_id"), 2) == 1)).select(F.col("doc_id").cast("long").alias("l_id"), F.col("quality").alias("l_q")).where(F.col("l_id").isNotNull()).distinct()
+    got, n = scored(with_ids(docs, lab, id_col, text), w, ["l_q"], "d_text")
     mean = F.floor(F.col(n[7]) / F.col(n[8]))
     rows = got.where(~F.col(n[5])).groupBy(mean.alias("m")).agg(F.sum("l_q").alias("good"), F.count(F.lit(1)).alias("all")).collect()
     return cut_of({r["m"]: (r["good"], r["all"] - r["good"]) for r in rows})
