@@ -1,3 +1,4 @@
+import re
 import xml.etree.ElementTree as ET
 
 import pytest
@@ -9,10 +10,11 @@ from pathtable import measure, queries, workloads
 from pathtable.functions import dewey, sqlfn
 from pathtable.operators import baselines, layout, rebuild, structural
 from pathtable.operators.engine import Engine, Options
-from pathtable.plans import ordering
+from pathtable.plans import ordering, sqltext
 from pathtable.plans.xpath import Fragment, fragment_pairs, parse, pattern, split
 from pathtable.sources import shred
 from pathtable.sources.catalog import Catalog, PathRow
+from pathtable.sources.store import Store
 
 VECTORS = st.lists(st.tuples(st.integers(0, 254), st.integers(0, 2**55)), min_size=1, max_size=5)
 
@@ -30,7 +32,7 @@ def test_keys_sort_like_vectors_and_bound_their_subtrees(a, b):
 
 def toy() -> Catalog:
     paths = ["/r", "/r/a", "/r/a/a", "/r/a/b", "/r/a/a/b", "/r/a/b/c", "/r/t", "/r/t/b", "/r/t/s"]
-    return Catalog([PathRow(i, p, p.rpartition("/")[2], p.count("/"), 8 * p.count("/"), 1) for i, p in enumerate(paths, 1)])
+    return Catalog([PathRow(i, p, p.rpartition("/")[2], p.count("/"), 8 * p.count("/"), 1) for i, p in enumerate(sorted(paths, key=lambda p: p.split("/")), 1)])
 
 
 def test_recursion_of_the_toy_tree():
@@ -40,8 +42,6 @@ def test_recursion_of_the_toy_tree():
 
 
 def test_pairs_agree_with_patterns():
-    import re
-
     cat = toy()
     for text in ("/r/a", "//b", "/r/*/b", "//a//b", "/r//b/c"):
         f = split(parse(text).steps)[0]
@@ -148,20 +148,133 @@ def test_hybrid_touches_no_more_than_basic(spark, sf):
     assert c.where("hybrid_blocks > basic_blocks + 1").count() == 0 and c.count() == 25
 
 
-def test_layouts(spark, sf, tmp_path):
-    st_ = shred.store(spark, sf, "library")
-    layout.write(st_, "clustered", str(tmp_path), 4)
-    m = layout.manifest(spark, str(tmp_path))
-    assert m.count() == 4 and layout.read(spark, str(tmp_path)).count() == st_.nodes.count()
-    first = m.orderBy("ord_min").first()
-    assert layout.files_touched(m, bytes(first.ord_min), bytes(first.ord_min)) == 1
+def test_layouts(spark, sf, duck, same):
+    st_ = shred.store(spark, sf, "trade")
+    assert sum(n for _, _, n, _ in st_.segments()) == st_.nodes.count()
+    first = st_.segments()[0]
+    assert layout.files_touched(st_, first[0], first[0]) == 1
+    for name in layout.LAYOUTS:
+        e = Engine(layout.LayoutStore(st_, name))
+        for q in ("T6", "T13", "T16"):
+            same(e.count(workloads.TRADE[q][0]), duck, workloads.TRADE[q][1])
+        assert sorted(r.xml for r in rebuild.xml(e, workloads.TRADE["T20"][0]).collect()) == sorted(r[0] for r in duck.sql(f"{workloads._XML} {workloads._XML_OF['T20']}").fetchall())
+
+
+def test_scans_push_paths_and_read_few_columns(spark, sf):
+    e = queries.engine(spark, sf, "trade")
+    plan = measure.plan_text(e.select(workloads.TRADE["T13"][0]).df)
+    assert "In(path_id" in plan and re.search(r"PartitionFilters: \[[^\]]*tag", plan) and "ExistingRDD" not in plan
+    count = measure.plan_text(e.count("/trade/regions/*/nation"))
+    assert "attrs" not in count and "text" not in count
+    near = measure.plan_text(e.store.between([(b"\1", b"\2")], e.cat.ids()))
+    assert "GreaterThan(ord" in near and "LessThan(ord" in near
+    following = measure.plan_text(e.select(workloads.TRADE["T20"][0]).df)
+    assert "SortMergeJoin" not in following and "GreaterThan(ord" in following
+
+
+@pytest.mark.parametrize("name", ["T5", "T9", "T14", "T18", "T20", "TA", "TB", "TG2", "B7", "C2", "C3"])
+def test_nodes_in_document_order(spark, sf, duck, same, name):
+    same(queries.QUERIES[f"{name}_nodes"](spark, sf), duck, queries.ORACLE[f"{name}_nodes"])
+
+
+def test_first_nodes_without_a_sort_of_all(spark, sf):
+    e = queries.engine(spark, sf, "trade")
+    r = e.select("//customer")
+    assert [bytes(x.ord) for x in r.iter_ordered(5)] == [bytes(x.ord) for x in r.head(5).collect()]
+
+
+def test_order_properties(spark, sf):
+    t = queries.engine(spark, sf, "threads", Options(ordering="exit"))
+    inner = t.select("//turn[@role]//turn[@role]/text")
+    assert inner.props.distinct and "Aggregate(" in measure.plan_text(inner.df)
+    flat = queries.engine(spark, sf, "trade", Options(ordering="exit")).select(workloads.TRADE["TA"][0])
+    assert flat.props.distinct and flat.props.ordered and measure.sorted_unique(flat.df)["distinct"]
+    late = queries.engine(spark, sf, "trade", Options(ordering="late")).select(workloads.TRADE["TA"][0])
+    assert measure.shape(late.df)["sorts"] > 0
+
+
+@pytest.mark.parametrize("name", ["T7", "T9", "T10", "T15", "T17", "T20", "T21", "T22", "TB"])
+def test_sql_front_gives_the_same_rows(spark, sf, name):
+    e = queries.engine(spark, sf, "trade")
+    path = workloads.TRADE[name][0]
+    rows = lambda df: [bytes(r.ord) for r in df.select("ord").collect()]
+    want = rows(e.select(path).ordered())
+    assert rows(sqltext.run(e, path)) == want == rows(sqltext.run(e, path, "merge"))
+    assert ("MERGE" in sqltext.emit(e, path, hint="merge")) == (name in ("T10", "T15", "T17", "T20", "TB"))
+
+
+@pytest.mark.parametrize("name", ["T1", "T2", "T9", "T13", "T18"])
+def test_rebuilds_equal_sql(spark, sf, duck, same, name):
+    for m in ("basic", "hybrid"):
+        same(queries.QUERIES[f"rebuild_{m}_{name}"](spark, sf), duck, workloads.REBUILT[name])
+
+
+def test_rebuild_methods_differ_in_plan(spark, sf):
+    e = queries.engine(spark, sf, "trade")
+    files = {m: set(rebuild.rebuild(e, "/trade/regions/*/nation", m).inputFiles()) for m in rebuild.METHODS}
+    assert all("/el/" in f for f in files["direct"] | files["basic"])
+    assert any("/el/" in f for f in files["hybrid"]) and any("/global/" in f for f in files["hybrid"])
+    assert all("/global/" in f for f in files["single"])
+
+
+def test_serializer_across_cuts(spark, sf):
+    e = queries.engine(spark, sf, "library")
+    want = rebuild.xml_stack(e, "/library").collect()[0].xml
+    cuts = [bytes(r.ord) for r in e.store.nodes.select("ord").orderBy("ord").collect()][7::41]
+    e.store._manifest, kept = [(b"", b"", 0, ""), *((c, c, 0, "") for c in cuts)], e.store.segments()
+    rows = e.store.relation().withColumn("target_no", F.lit(0))
+    got = rebuild.to_xml(e, rows).collect()[0].xml
+    e.store._manifest = kept
+    assert got == want
+
+
+@pytest.mark.parametrize("name", list(workloads.WEB))
+def test_web_equals_a_walk(spark, sf, name):
+    for corpus, tail in (("web_auto", ""), ("web_open", "_open")):
+        assert queries.engine(spark, sf, corpus).count(workloads.WEB[name][0]).first()[0] == queries.QUERIES[f"{name}{tail}_dom"](spark, sf).first()[0]
+
+
+def test_walk_agrees_on_the_toy_tree():
+    top = baselines.tree_of_xml("<r><a i='1'><a><b/></a><b><c>5</c></b></a><t><b/><s>x</s></t></r>")
+    n = lambda p: len(baselines.walk(top, p))
+    assert [n(p) for p in ("//a[b]/b", "//a//b", "//c/ancestor::a", "//s/preceding::b", "//a/following::b", "//b[c>=5]", "//a/@i", "//b/preceding-sibling::*", "//a[not(a)]")] == [1, 2, 1, 3, 1, 1, 1, 1, 1]
+
+
+def test_join_algorithms_have_plans_of_their_own(spark, sf):
+    st_ = shred.store(spark, sf, "trade")
+    ai, di = st_.catalog.ids(lambda r: r.tag == "order"), st_.catalog.ids(lambda r: r.tag == "returned")
+    plan = lambda a: measure.plan_text(structural.join(st_.at(ai), st_.at(di), st_.catalog, ai, di, a))
+    assert "CoGroup" in plan("index_nl") and "NestedLoop" in plan("theta") and "SortMergeJoin" in plan("sort_merge")
+    assert "MapInPandas" in plan("stack_merge") and "MapInPandas" in plan("broadcast_search") and "InPandas" not in plan("prefix_hash")
+
+
+def test_segments(spark):
+    bounds = [bytes([1, k]) for k in range(0, 250, 10)]
+    keys = [bytes([1, k, 7]) for k in range(0, 255, 3)] + [b"\0", b"\2"]
+    import bisect
+
+    d = spark.createDataFrame([(bytearray(k),) for k in keys], "ord binary")
+    for b in (bounds, bounds * 1, [bytes([1, k // 256, k % 256]) for k in range(300)], []):
+        got = d.select("ord", structural.segment(F.col("ord"), b).alias("s")).collect()
+        assert all(r.s == bisect.bisect_right(b, bytes(r.ord)) for r in got)
+
+
+def test_store_reopens(spark, sf):
+    st_ = shred.store(spark, sf, "threads")
+    again = Store.open(spark, st_.folder)
+    assert again.catalog.rows == st_.catalog.rows and again.nodes.count() == st_.nodes.count() and again.docs == st_.docs
+
+
+def test_system_methods_agree(spark, sf, duck, same):
+    for q in ("T8", "T13", "T15", "T17", "T22"):
+        for name, o in queries.SYSTEMS.items():
+            same(queries.engine(spark, sf, "trade", o).count(workloads.TRADE[q][0]), duck, workloads.TRADE[q][1])
 
 
 def test_baselines(spark, sf, duck):
     st_ = shred.store(spark, sf, "trade")
     assert baselines.stepwise(st_, "//part//name").count() == duck.sql("select count(*) from part").fetchall()[0][0]
-    with pytest.raises(ValueError):
-        baselines.stepwise(st_, "/a[b]")
+    assert baselines.path_table(st_, "/trade/regions/*/nation[@id='7']").count() == 1
     xml = rebuild.xml(queries.engine(spark, sf, "threads"), "/threads/thread").withColumn("id", F.col("target_no"))
     n = baselines.dom(xml, "id", "xml", "//turn").agg(F.sum("n")).first()[0]
     assert n == queries.engine(spark, sf, "threads").count("//turn").first()[0]
@@ -185,7 +298,7 @@ def test_plans(spark, sf):
 
 
 def test_streams(spark, sf, duck, same):
-    for q in ("stream_match", "stream_tumbling", "stream_dedup"):
+    for q in ("stream_match", "stream_tumbling", "stream_dedup", "stream_sliding", "stream_session", "stream_stateful"):
         same(queries.QUERIES[q](spark, sf), duck, queries.ORACLE[q])
 
 
@@ -195,7 +308,7 @@ def test_sql_functions(spark):
     assert spark.sql("select count(*) from ord_prefixes(X'000000000000000100000000000000020000000000000003')").first()[0] == 2
 
 
-@pytest.mark.parametrize("name", ["op_group_by_ancestor", "op_rollup", "op_top_per", "op_sibling_ordinal", "op_anti_join", "op_set_except", "op_nearest_preceding", "rebuild_basic_B3"])
+@pytest.mark.parametrize("name", ["op_group_by_ancestor", "op_rollup", "op_top_per", "op_sibling_ordinal", "op_anti_join", "op_set_except", "op_nearest_preceding", "rebuild_basic_B3", "op_cube_levels", "op_sets_levels", "op_ordered_text", "op_xml_source", "op_udaf_assemble", "op_udtf_xpath", "op_neighbours", "rebuild_cost_T6", "JT2_prepost"])
 def test_operators(spark, sf, duck, same, name):
     same(queries.QUERIES[name](spark, sf), duck, queries.ORACLE[name])
 
@@ -210,8 +323,8 @@ def test_many_paths_keep_tags_and_depths(spark):
     from pathtable.sources import shred
 
     top = spark.range(1).selectExpr("'/r' as path").withColumn("ord", dewey.component(1))
-    below = spark.range(1, 451).selectExpr("id", "concat('/r/t', id) as path").withColumn("ord", dewey.child(dewey.component(1), 1, F.col("id")))
+    below = spark.range(1, 1451).selectExpr("id", "concat('/r/t', id) as path").withColumn("ord", dewey.child(dewey.component(1), 1, F.col("id")))
     rows = top.select("ord", "path").union(below.select("ord", "path")).withColumn("text", F.lit("x")).withColumn("attrs", F.lit(None).cast("map<string,string>"))
     store = shred._finish(spark, "many", rows)
     got = [(r.tag, r.depth) for r in store.nodes.orderBy("ord").collect()]
-    assert got == [("r", 1), *((f"t{i}", 2) for i in range(1, 451))]
+    assert got == [("r", 1), *((f"t{i}", 2) for i in range(1, 1451))]
