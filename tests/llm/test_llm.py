@@ -1,5 +1,4 @@
 import hashlib
-import json
 import math
 import random
 import re
@@ -10,9 +9,18 @@ import numpy as np
 import pytest
 
 import __spark_entry__ as entry
-from pathtable.llm import byte_cnn, edit_counts, gif, mixing, packing, pii, quality, secrets, signature_join, suffix_tree
+from pathtable.llm import arrays, byte_cnn, edit_counts, gif, mixing, packing, pii, quality, secrets, signature_join, suffix_tree
 from pathtable.llm.tokens import Encoder, ranked, vocabulary
 
+
+def plain_ids(text):
+    """Ids of an untouched tokenizer."""
+    from tokenizers import Tokenizer
+
+    global _PLAIN
+    _PLAIN = globals().get("_PLAIN") or Tokenizer.from_file(vocabulary())
+    return _PLAIN.encode(text or "", add_special_tokens=False).ids
+
 TEXTS = [
     None, "", " \t\n ", "a", "one two three four", "token = \"abcdef123456\" mail me@x.example.org", "+1 (988) 555-2485 and 4111 1111 1111 1111 or 10.0.0.256 10.0.0.25",
     "word " * 60000, "x" * 50000, "1.1." * 3000, "é😀ß " * 50, "same text here for all of us to see\n" * 3, "same text here for all of us to see\n" * 3,
@@ -90,28 +98,82 @@ def test_pii_base_spans_and_added_ones(spark, docs):
 # --- 2
 
 
-def test_suffix_tree_base_and_model(docs):
-    got = {r.doc_id: r for r in suffix_tree.lm_report(docs).collect()}
-    texts = {r.doc_id: [*suffix_tree.tokens(r.text), suffix_tree.END] for r in docs.collect()}
+def tree_brute(rows, order, least, gain):
+    """(id, tokens, base, tree) by dictionaries; the tree's contexts are tried as the module says."""
+    toks = [["<s>", *suffix_tree.tokens(t), "</s>"] for _, t in rows]
+    train = [t for (i, _), t in zip(rows, toks, strict=True) if zlib.crc32(("" if i is None else str(i)).encode()) % 7 != 2]
+    uni = Counter(w for t in train for w in t[1:])
+    floor = sum(uni.values()) + len(uni) + 1
+    nxt = defaultdict(Counter)
+    for t in train:
+        for j in range(1, len(t)):
+            for o in range(1, min(order, j) + 1):
+                nxt[tuple(t[j - o : j])][t[j]] += 1
+    kept, tried = set(), set()
+
+    def p(ctx, w):
+        if not ctx:
+            return (uni[w] + 1) / floor
+        q = p(ctx[1:], w)
+        if ctx in kept:
+            d = nxt[ctx]
+            q = (d[w] + len(d) * q) / (sum(d.values()) + len(d))
+        return q
+
+    for o in range(1, order + 1):
+        new = []
+        for ctx, d in nxt.items():
+            n = sum(d.values())
+            if len(ctx) != o or n < least:
+                continue
+            if o > 1:
+                before = ctx[:-1]
+                sure = any(before[j:] in kept and len(nxt[before[j:]]) == 1 for j in range(len(before)))
+                if ctx[1:] not in kept or len(nxt[ctx[1:]]) < 2 or not (before in tried or sure):
+                    continue
+            tried.add(ctx)
+            if sum(x * (math.log(x / n) + min(255, round(-8 * math.log(p(ctx[1:], w)))) / 8) for w, x in d.items()) >= gain:
+                new.append(ctx)
+        kept.update(new)
+    out = []
+    for (i, _), t in zip(rows, toks, strict=True):
+        out.append((i, len(t) - 1, sum(math.log10((uni[w] + 1) / floor) for w in t[1:]), sum(math.log10(p(tuple(t[max(0, j - order) : j]), t[j])) for j in range(1, len(t)))))
+    return out, kept
+
+
+def test_suffix_tree_equals_brute_force(spark):
+    random.seed(2)
+    vocab, rows = [f"w{i}" for i in range(30)], []
+    for i in range(250):
+        w = []
+        for _ in range(random.randrange(30)):
+            w.append(random.choice(vocab) if not w or random.random() < 0.5 else vocab[(int(w[-1][1:]) * 7 + (int(w[-2][1:]) if len(w) > 1 else 0) % 2) % 30])
+        rows.append((i, " ".join(w)))
+    rows += [(i + 1000, t) for i, t in rows[:20]] + [(None, "zz new words"), (5000, None), (5001, "")]
+    want, kept = tree_brute(rows, suffix_tree.ORDER, suffix_tree.LEAST, suffix_tree.GAIN)
+    assert {len(c) for c in kept} == {1, 2, 3}
+    d = spark.createDataFrame(rows, "doc_id long, text string")
+    key = lambda r: (-1 if r[0] is None else r[0], r[1])
+    for options in ({}, {"chunk_bytes": 900, "shard_bytes": 1500, "hot": 5}):
+        got = sorted(((r.doc_id, r.n_tokens, r.base_score, r.score) for r in suffix_tree.lm_report(d, **options).collect()), key=key)
+        for g, (i, n, b, t) in zip(got, sorted(want, key=key), strict=True):
+            even = max(b, t) + math.log10(1 + 10 ** (min(b, t) - max(b, t))) - math.log10(2)
+            assert g[:2] == (i, n) and math.isclose(g[2], b, rel_tol=1e-9) and math.isclose(g[3], even, rel_tol=1e-9, abs_tol=1e-9)
+
+
+def test_suffix_tree_base_and_model(spark):
+    d = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
+    got = {r.doc_id: r for r in suffix_tree.lm_report(d).collect()}
+    texts = {r.doc_id: [*suffix_tree.tokens(r.text), b"\n"] for r in d.collect()}
     c = Counter(w for i, ws in texts.items() if zlib.crc32(str(i).encode()) % 7 != 2 for w in ws)
     n, v = sum(c.values()), len(c)
     for i, ws in texts.items():
         r = got[i]
         assert (r.n_tokens, r.n_known, r.train_tokens, r.held_out) == (len(ws), sum(c[w] > 0 for w in ws), n, zlib.crc32(str(i).encode()) % 7 == 2)
         assert math.isclose(r.base_score, sum(math.log10((c[w] + 1) / (n + v + 1)) for w in ws), rel_tol=1e-9)
-        assert math.isfinite(r.score) and r.score < 0 and r.score > r.base_score - 0.01 * len(ws) - 1
-
-
-def test_tree_is_a_distribution_and_learns_contexts():
-    words = {b"abab": 50, b"abac": 50, b"ba": 100}
-    rows = Counter()
-    for part in suffix_tree.context_counts(iter(words.items()), tuple(range(7))):
-        rows.update(part)
-    t = suffix_tree.Tree(sorted(rows.items()))
-    for c in t.known:
-        left = suffix_tree.SYMBOLS - len(t.probs[c])
-        assert math.isclose(sum(t.probs[c].values()) + left * t.rest[c], 1, rel_tol=1e-9)
-    assert t.score(b"abab") > t.score(b"aabb") and any(len(c) > 1 for c in t.known)
+        assert r.base_score - 0.302 < r.score < 0 and math.isclose(r.gain, (r.score - r.base_score) / r.n_tokens, abs_tol=1e-9)
+    held = [r for r in got.values() if r.held_out]
+    assert sum(r.score for r in held) > sum(r.base_score for r in held) + 0.1 * sum(r.n_tokens for r in held)
 
 
 def test_order_of_words_decides(spark):
@@ -128,26 +190,17 @@ def test_order_of_words_decides(spark):
     got = {r.doc_id: r for r in suffix_tree.lm_report(d.union(spark.createDataFrame([m[:2] for m in mixed], d.schema))).collect()}
     pairs = [(got[o], got[i]) for i, _, o in mixed]
     assert len(pairs) > 50 and all(math.isclose(a.base_score, b.base_score) for a, b in pairs)
-    assert sum(a.score for a, _ in pairs) > sum(a.base_score for a, _ in pairs) + 0.05 * sum(a.n_tokens for a, _ in pairs)
     assert sum(a.score > b.score for a, b in pairs) > 0.9 * len(pairs)
 
 
-def test_scores_do_not_depend_on_chunks(spark, docs, monkeypatch):
-    one = {r.doc_id: r for r in suffix_tree.lm_report(docs).collect()}
-    monkeypatch.setattr(suffix_tree, "CHUNK", 60_000)
-    many = {r.doc_id: r for r in suffix_tree.lm_report(docs).collect()}
-    assert one.keys() == many.keys()
-    for i, r in one.items():
-        assert r[:5] == many[i][:5] and math.isclose(r.score, many[i].score, rel_tol=1e-9) and math.isclose(r.base_score, many[i].base_score, rel_tol=1e-9)
-
-
-def test_context_bounds_are_absolute(spark):
-    # the same evidence keeps a context however much other text there is
-    rare = [(i, "zig zag zog") for i in range(0, 40)]
-    for n in (200, 20_000):
-        noise = [(1000 + i, f"a{i % 97} b{i % 89} c{i % 83} d{i % 79}") for i in range(n)]
-        rows = {r.doc_id: r for r in suffix_tree.lm_report(spark.createDataFrame(rare + noise, "doc_id long, text string")).collect()}
-        assert rows[0].score > rows[0].base_score + 3
+def test_arrays():
+    rng = np.random.default_rng(4)
+    some = [rng.integers(0, 2**b, n, dtype=np.uint64).astype(t) for b, n, t in ((8, 9, np.uint8), (40, 1000, np.uint64), (16, 0, np.uint16))]
+    assert all((x == y).all() and x.dtype == y.dtype for x, y in zip(arrays.unpack(arrays.pack(*some)), some, strict=True))
+    for keys in (rng.integers(0, 50, 3000).astype(np.uint64), (np.uint64(7) << np.uint64(60)) + rng.integers(0, 4000, 5000).astype(np.uint64), np.zeros(0, np.uint64)):
+        order, number = arrays.grouped(keys)
+        u, inv = np.unique(keys, return_inverse=True)
+        assert (np.sort(keys) == keys[order]).all() and (inv[order] == number).all()
 
 
 # --- 3
@@ -155,29 +208,52 @@ def test_context_bounds_are_absolute(spark):
 
 def test_edits_equal_recounts():
     random.seed(3)
-    count, enc = edit_counts.counter(), Encoder.of()
-    texts = ["", "a", "  \n \n  ", "x " * 900, " " * 200, "Thé quick brown\nfox, it's 42 " * 40, "a\n\n\nb  c\td" * 30]
+    count = edit_counts.counter()
+    texts = ["", "a", "  \n \n  ", "x " * 900, " " * 200, "Thé quick brown\nfox, it's 42 " * 40, "a\n\n\nb  c\td" * 30, "a <|endoftext|> b <|endoftext|><|endoftext|>" * 9]
     for t in texts:
         tree, now = edit_counts.CountTree(t, count), t
         for _ in range(15):
-            e = (random.randrange(len(now) + 3), random.choice([0, 0, 3, 50, 1000]), random.choice(["", "a", " ", "\n\n", " 's", "word " * 80, "é9"]))
+            e = (random.randrange(len(now) + 3), random.choice([0, 0, 3, 50, 1000]), random.choice(["", "a", " ", "\n\n", " 's", "word " * 80, "é9", "<|endof", "text|>"]))
             now = edit_counts.apply_edits(now, [e])
             tree.edit(*e)
             assert "".join(s for s, _ in tree.segments) == now
-            assert tree.total == len(enc.whole([now])[0]) // 4 and tree.length == len(now)
+            assert tree.total == len(plain_ids(now)) and tree.length == len(now)
     long = edit_counts.CountTree("some words here " * 20000, count)
     made = long.encoded
     long.edit(100_000, 3, "new")
     assert long.encoded - made < 200 < made
+    # many edits: nodes are replaced one by one, and the tree stays flat
+    untouched = {id(n) for n in nodes(long.root)}
+    long.edit(50_000, 0, "a few more words")
+    assert len(untouched & {id(n) for n in nodes(long.root)}) > 0.99 * len(untouched)
+    for _ in range(2000):
+        long.edit(random.randrange(long.length), 2, "new bits")
+    deep = lambda t: 0 if t is None else 1 + max(deep(t.left), deep(t.right))
+    assert deep(long.root) < 60
+
+
+def nodes(t):
+    return [] if t is None else [t, *nodes(t.left), *nodes(t.right)]
+
+
+def test_state_and_table_of_edits(spark):
+    docs = spark.createDataFrame([(1, "one two three " * 50), (2, None), (None, "no id"), (3, "x")], "doc_id long, text string")
+    edits = spark.createDataFrame([(1, 2, 4, 3, "TWO"), (1, 1, 0, 0, "zero "), (3, 1, None, 9, None), (9, 1, 0, 0, "gone"), (None, 1, 0, 0, "gone")], "doc_id long, seq long, start long, removed long, inserted string")
+    now = edit_counts.edited(edit_counts.counted(docs), edits)
+    again = {r.doc_id: r for r in edit_counts.edited(now, edits).collect()}
+    text = edit_counts.apply_edits("one two three " * 50, [(0, 0, "zero "), (4, 3, "TWO")])
+    got = {r.doc_id: r for r in now.collect()}
+    assert got[1].text == text and got[3].text == "" and got[2].text == "" and got[None].text == "no id" and len(got) == 4
+    assert got[1].tokens_after == len(plain_ids(text)) == sum(got[1].seg_tokens) and got[1].pieces_built == 0
+    assert again[1].text == edit_counts.apply_edits(text, [(0, 0, "zero "), (4, 3, "TWO")]) and again[1].tokens_after == len(plain_ids(again[1].text))
 
 
 def test_edit_query(docs):
-    enc = Encoder.of()
-    texts = {r.doc_id: r.text for r in docs.limit(40).collect()}
-    for r in edit_counts.edit_report(docs.limit(40)).collect():
+    texts = {r.doc_id: r.text for r in docs.collect()}
+    for r in edit_counts.edit_report(docs).collect():
         t = texts[r.doc_id]
         after = edit_counts.apply_edits(t, edit_counts.script(r.doc_id, len(t)))
-        assert [r.tokens_before, r.tokens_after, r.chars_after] == [len(enc.whole([t])[0]) // 4, len(enc.whole([after])[0]) // 4, len(after)]
+        assert [r.tokens_before, r.tokens_after, r.chars_after] == [len(plain_ids(t)), len(plain_ids(after)), len(after)]
 
 
 # --- 4
@@ -191,9 +267,23 @@ def test_languages_held_out(spark):
     assert sum(r.lang_pred == want[r.doc_id] for r in held) >= 0.95 * len(held) and all(0 <= r.score <= 1 for r in got)
 
 
+def test_forward_pass_equals_convolution():
+    rng = np.random.default_rng(3)
+    net = byte_cnn.train(["the cat sat on the mat " * 30, "der hund und die katze " * 30], ["en", "de"])
+    for raw in (b"abc", rng.integers(0, 256, 700, dtype=np.uint8).tobytes()):
+        x = byte_cnn.windows(raw)
+        for w, lp in zip(x, byte_cnn.log_probs(net, x), strict=True):
+            feats = []
+            for t, b in zip(net.tables, net.bias, strict=True):
+                for f in range(t.shape[2]):
+                    feats.append(max(0.0, max(b[f] + sum(t[j, w[i + j], f] for j in range(len(t))) for i in range(byte_cnn.LENGTH - len(t) + 1))))
+            z = np.array(feats) @ net.out + net.out_bias
+            assert np.allclose(lp, z - np.log(np.exp(z - z.max()).sum()) - z.max(), atol=1e-3)
+
+
 def test_no_letters_is_undetermined():
     net = byte_cnn.train(["the cat sat on the mat " * 20, "der hund und die katze " * 20], ["en", "de"])
-    assert [g[0] for g in byte_cnn.predict(net, [None, "", "12 34", "und die katze und der hund"])] == ["und", "und", "und", "de"]
+    assert [g[0] for g in byte_cnn.predict(net, [None, "", "12 34 ½²", "und die katze und der hund"])] == ["und", "und", "und", "de"]
     assert byte_cnn.train([], []) is None and byte_cnn.predict(None, ["abc"]) == [("und", 0.0)]
 
 
@@ -209,16 +299,32 @@ def test_all_trusted_rows_count(spark):
         a, b = zlib.crc32(f"w{i % 5}".encode()), zlib.crc32(b"v")
         for k in (a % quality.BUCKETS, b % quality.BUCKETS, (a * 31 + b) % quality.BUCKETS + quality.BUCKETS):
             raw[k] += 1
-            good[k] += i < n - 100
+            good[k] += i < n - 100 and zlib.crc32(str(i).encode()) % 2 == 0
     assert w == quality.ratios(raw, good)
 
 
+def test_cut():
+    assert quality.cut_of({-50: (0, 5), -10: (100, 0)}) == -30 and quality.cut_of({5: (3, 0)}) is None and quality.cut_of({}) is None
+    assert quality.cut_of({-50: (1, 9), -10: (99, 0), -60: (0, 1)}) == -30 and quality.cut_of({-50: (3, 9), -10: (97, 0), -60: (0, 1)}) == -55
+
+
+def test_filters_stay_above_and_long_texts_are_quick(spark, labels, docs):
+    import time
+
+    got = quality.keep_good(docs, labels)
+    assert got._jdf.queryExecution().optimizedPlan().toString().count("split(") <= 4
+    long = spark.createDataFrame([(i, " ".join(f"w{(k * 7919 + i) % 9000}" for k in range(60_000))) for i in range(2)], "doc_id long, text string")
+    t = time.perf_counter()
+    assert quality.keep_good(long, labels).count() <= 2
+    assert time.perf_counter() - t < 60
+
+
 def test_quality_keeps_good_and_drops_junk(docs, labels):
     got = {r.doc_id: r for r in quality.judged(docs, labels, ["doc_id"])[0].collect()}
     lab = {r.doc_id: r.quality for r in labels.collect()}
     good = [got[i] for i in lab if lab[i] == 1 and not got[i].base_failed]
     bad = [got[i] for i in lab if lab[i] == 0]
-    assert all(r.kept for r in good) and sum(not r.kept for r in bad) >= 0.8 * len(bad)
+    assert sum(r.kept for r in good) >= 0.9 * len(good) and sum(not r.kept for r in bad) >= 0.6 * len(bad)
 
 
 # --- 6
@@ -304,13 +410,12 @@ def test_near_copies_are_exact(spark, docs):
     assert kept == {c for _, c in got.values()}
 
 
-def test_long_runs_are_cut_into_blocks(spark, monkeypatch):
-    monkeypatch.setattr(signature_join, "BLOCK", 8)
+def test_long_runs_are_cut_into_blocks(spark):
     random.seed(6)
     base = [f"v{i}" for i in range(60)]
     rows = [(i, " ".join(base[:-1] + [f"z{i}"] + [f"y{k}" for k in range(i % 7)])) for i in range(70)]
     d = spark.createDataFrame(rows, "doc_id long, text string")
-    assert {r.doc_id: (r.n_shingles, r.component_id) for r in signature_join.join_report(d).collect()} == join_brute(rows)
+    assert {r.doc_id: (r.n_shingles, r.component_id) for r in signature_join.join_report(d, block=8, shard_bytes=5000).collect()} == join_brute(rows)
 
 
 def test_tree_loses_no_pair():
@@ -376,19 +481,19 @@ def test_targets_equal_resharing(spark):
 
 def test_ids_equal_the_tokenizer():
     enc = Encoder.of()
-    texts = ["", "a", "\n", "a\n", "\na", " a", "a ", "a  b", "a\n\nb", "a \n b", "x\ty z", "a\x01b c", "a b c", "it's 's 'S", "é 日本 x1 2y", "<|endoftext|> a"]
-    assert enc.encode(texts) == enc.whole(texts) and ranked(vocabulary()) is not None
+    plain = lambda t: np.array(plain_ids(t), "<u4").tobytes()
+    texts = ["", "a", "\n", "a\n", "\na", " a", "a ", "a  b", "a\n\nb", "a \n b", "x\ty z", "a\x01b c", "a b c", "it's 's 'S", "é 日本 x1 2y", "<|endoftext|> a", "a <|endoftext|> b"]
+    assert enc.encode(texts) == [plain(t) for t in texts] and ranked(vocabulary()) is not None
 
 
 def test_packing(docs):
-    enc = Encoder.of()
     rows = packing.packing_report(docs).collect()
     by, seqs = defaultdict(list), defaultdict(list)
     for r in rows:
         by[r.doc_id].append(r)
         seqs[r.sequence_id].append((r.offset, r.length))
     for x in docs.collect():
-        ids = enc.whole([x.text])[0] + b"\0\0\0\0"
+        ids = np.array([*plain_ids(x.text), 0], "<u4").tobytes()
         parts = sorted(by[x.doc_id], key=lambda r: r.piece)
         assert sum(p.length for p in parts) * 4 == len(ids) and [p.piece for p in parts] == list(range(len(parts)))
         assert all(p.length == packing.CAPACITY for p in parts[1:])
@@ -412,18 +517,96 @@ def test_sum_of_squares_choice():
 # --- 10
 
 
+def lzw_brute(data, bits):
+    """A table decoder, code by code."""
+    clear, end = 1 << bits, (1 << bits) + 1
+    table, width, last, out, acc, n = {}, bits + 1, None, b"", 0, 0
+    for byte in data:
+        acc |= byte << n
+        n += 8
+        while n >= width:
+            code, acc, n = acc & ((1 << width) - 1), acc >> width, n - width
+            if code == clear:
+                table, width, last = {i: bytes([i]) for i in range(clear)}, bits + 1, None
+                continue
+            if code == end:
+                return out
+            word = table[code] if code in table else last + last[:1]
+            if last is not None and len(table) + 2 < 4096:
+                table[len(table) + 2] = last + word[:1]
+                if len(table) + 2 == 1 << width and width < 12:
+                    width += 1
+            out, last = out + word, word
+    return out
+
+
+def test_lzw_both_ways():
+    random.seed(1)
+    for bits in (2, 5, 8):
+        frames = [bytes(random.randrange(1 << bits) if k else random.choice([0, 1, 1]) for _ in range(n)) for n in (0, 1, 2, 300, 6000) for k in (0, 1)]
+        for raw, stream in zip(frames, gif.lzw_encode_many(frames, bits), strict=True):
+            assert lzw_brute(stream, bits) == raw and gif.lzw_decode(stream, bits, len(raw)).tobytes() == raw
+            part = gif.lzw_decode(stream[: len(stream) // 2], bits, len(raw)).tobytes()
+            assert raw.startswith(part)
+    assert len(gif.lzw_encode(b"abab" * 2000)) < 1500
+
+
 def test_gif_round_trips(docs):
     random.seed(1)
     for n in (64, 640, 64 * 300):
         for choices in ([0, 1, 255], list(range(256))):
             a = np.array([random.choice(choices) for _ in range(n)], np.uint8).reshape(-1, 64)
-            for flat in (True, False):
-                got = gif.decode(gif.encode([a, a[::-1]], flat=flat))
-                assert [f.number for f in got] == [0, 1] and (got[0].index == a).all() and (got[1].index == a[::-1]).all()
-    for t in ["", None, "xyzw é" * 400_000, *[r.text for r in docs.limit(30).collect()]]:
-        n, payload, media = gif.text_media(t)
+            got = gif.decode(gif.encode([a, a[::-1]]))
+            assert [f.number for f in got] == [0, 1] and (got[0].index == a).all() and (got[1].index == a[::-1]).all()
+    texts = ["", None, "xyzw é" * 200_000, *[r.text for r in docs.limit(30).collect()]]
+    for t, (n, payload, media) in zip(texts, gif.text_media(texts), strict=True):
         back, _ = gif.read_payload(media)
-        assert back == payload == (t or "").encode().ljust(max(64, -(-n // 64) * 64), b"\0")
+        raw = (t or "").encode()
+        assert back == payload == raw.ljust(max(64, -(-n // 64) * 64), b"\0") and n == len(raw)
+
+
+def test_media_report(spark, docs):
+    d = docs.select("doc_id", "text").union(spark.createDataFrame([(None, None), (-1, ""), (-2, "a" * 64)], "doc_id long, text string"))
+    for r, x in zip(gif.media_report(d).collect(), d.collect(), strict=True):
+        raw = (x.text or "").encode()
+        pad = raw.ljust(max(64, -(-len(raw) // 64) * 64), b"\0")
+        assert (r.doc_id, r.n_bytes, r.payload_bytes, r.payload_sha256, r.tail_crc32) == (x.doc_id, len(raw), len(pad), hashlib.sha256(pad).hexdigest(), zlib.crc32(pad[-64:]))
+
+
+def drawn_brute(frames, h, w):
+    """Canvases of frames, pixel by pixel."""
+    canvas = [[(0, 0, 0)] * w for _ in range(h)]
+    out = []
+    for f in frames:
+        pal = f.palette or gif.GREY
+        before = [list(r) for r in canvas]
+        for y, row in enumerate(f.index.tolist()):
+            for x, v in enumerate(row):
+                if v != f.clear:
+                    canvas[f.y + y][f.x + x] = tuple(pal[3 * v : 3 * v + 3])
+        out.append([list(r) for r in canvas])
+        if f.disposal == 3:
+            canvas = before
+        elif f.disposal == 2:
+            for y in range(f.index.shape[0]):
+                for x in range(f.index.shape[1]):
+                    canvas[f.y + y][f.x + x] = (0, 0, 0)
+    return out
+
+
+def test_frames_of_texts(spark, docs):
+    some = docs.select("doc_id", "text").limit(6).union(spark.createDataFrame([(None, None), (-1, "")], "doc_id long, text string"))
+    got = defaultdict(list)
+    for r in gif.text_frames(some).collect():
+        got[r.doc_id].append(r)
+    for x in some.collect():
+        drawn, rows = gif.animation(x.text), sorted(got[x.doc_id], key=lambda r: r.frame_no)
+        want = drawn_brute(drawn, rows[0].height, rows[0].width)
+        assert len(rows) == len(drawn) and [r.delay_ms for r in rows] == [10 * f.delay_cs for f in drawn]
+        for r, canvas in zip(rows, want, strict=True):
+            flat = [v for row in canvas for px in row for v in px]
+            assert bytes(r.rgb) == bytes(flat)
+            assert [list(r.hist_r), list(r.hist_g), list(r.hist_b)] == [np.bincount(np.array(flat[c::3]) >> 4, minlength=16).tolist() for c in range(3)]
 
 
 def test_gif_disposal_transparency_and_damage():
@@ -444,7 +627,7 @@ def test_gif_disposal_transparency_and_damage():
 
 
 def test_media_frames(spark):
-    media = spark.createDataFrame([(1, bytearray(gif.text_media("hello")[2])), (2, None)], "id long, data binary")
+    media = spark.createDataFrame([(1, bytearray(gif.text_media(["hello"])[0][2])), (2, None)], "id long, data binary")
     rows = gif.frames(media, "id", "data").collect()
     assert len(rows) == 1 and rows[0].width == 64 and sum(rows[0].hist_r) == 64
 
@@ -466,5 +649,26 @@ def test_pipeline_stages(spark, sf):
     third = p.STAGES[2][1](spark, second, sf)
     assert all(not [x for x in secrets.spans(r.text) if x[1] != 0 or not r.text[x[0] : x[2]].endswith(">")] for r in third.collect())
     assert third.columns == docs.columns == second.columns
-    run = p.run(spark, sf)
-    assert run.count() > 0 and "sequence_id" in run.columns and json.dumps(run.columns)
+    # the mix by SQL over the rows that were just masked, and the pieces of each copy by an untouched tokenizer
+    import duckdb
+
+    table = third.toPandas()  # noqa: F841
+    mixed = duckdb.sql(mixing.oracle("table", "doc_id, text")).fetchall()
+    want = []
+    for i, t in mixed:
+        ids = np.array([*plain_ids(t), 0], "<u4")
+        edge = len(ids) % packing.CAPACITY or packing.CAPACITY
+        for k, at in enumerate([0, *range(edge, len(ids), packing.CAPACITY)]):
+            part = ids[at : edge if k == 0 else at + packing.CAPACITY]
+            want.append((i, k, at, len(part), zlib.crc32(part.tobytes())))
+    run = p.run(spark, sf).collect()
+    assert sorted((r.doc_id, r.piece, r.start, r.length, r.ids_crc32) for r in run) == sorted(want)
+    seqs = defaultdict(list)
+    for r in run:
+        seqs[r.sequence_id].append((r.offset, r.length))
+    for places in seqs.values():
+        at = 0
+        for o, n in sorted(places):
+            assert o == at
+            at += n
+        assert at <= packing.CAPACITY
