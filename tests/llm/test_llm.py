@@ -652,8 +652,8 @@ def test_pipeline_stages(spark, sf):
     # the mix by SQL over the rows that were just masked, and the pieces of each copy by an untouched tokenizer
     import duckdb
 
-    table = third.toPandas()  # noqa: F841
-    mixed = duckdb.sql(mixing.oracle("table", "doc_id, text")).fetchall()
+    masked_rows = third.toPandas()  # noqa: F841
+    mixed = duckdb.sql(mixing.oracle("masked_rows", "doc_id, text")).fetchall()
     want = []
     for i, t in mixed:
         ids = np.array([*plain_ids(t), 0], "<u4")
