@@ -45,7 +45,7 @@ STAGES = [
     ("sequence_packing", sequence_packing),
 ]
 
-#: SQL can't express the byte-pair ids of the last stage; tests/llm holds run() against a brute-force version.
+#: SQL can't express the byte-pair ids of the last stage; tests/llm holds each stage of run() against a brute-force version, its last rows included.
 ORACLE_SQL = None
 
 
