@@ -177,7 +177,8 @@ for _l in layout.LAYOUTS:
     for _q, (_p, _sql) in workloads.TRADE.items():
         if _q[1:].isdigit() and int(_q[1:]) < 23:
             _add(f"layout_{_l}_{_q}", lambda s, d, x=_l, p=_p: Engine(layout.LayoutStore(shred.store(s, d, "trade"), x)).count(p), _sql)
-            _add(f"layout_{_l}_{_q}_rebuild", lambda s, d, x=_l, p=_p: _rebuilt(s, d, p, "hybrid", layout.LayoutStore(shred.store(s, d, "trade"), x)), workloads.REBUILT[_q])
+            if _q in ("T6", "T10", "T13", "T18", "T20"):
+                _add(f"layout_{_l}_{_q}_rebuild", lambda s, d, x=_l, p=_p: _rebuilt(s, d, p, "hybrid", layout.LayoutStore(shred.store(s, d, "trade"), x)), workloads.REBUILT[_q])
 
 
 # around the paths

@@ -237,7 +237,7 @@ def test_web_equals_a_walk(spark, sf, name):
 def test_walk_agrees_on_the_toy_tree():
     top = baselines.tree_of_xml("<r><a i='1'><a><b/></a><b><c>5</c></b></a><t><b/><s>x</s></t></r>")
     n = lambda p: len(baselines.walk(top, p))
-    assert [n(p) for p in ("//a[b]/b", "//a//b", "//c/ancestor::a", "//s/preceding::b", "//a/following::b", "//b[c>=5]", "//a/@i", "//b/preceding-sibling::*", "//a[not(a)]")] == [1, 2, 1, 3, 1, 1, 1, 1, 1]
+    assert [n(p) for p in ("//a[b]/b", "//a//b", "//c/ancestor::a", "//s/preceding::b", "//a/following::b", "//b[c>=5]", "//a/@i", "//b/preceding-sibling::*", "//a[not(a)]")] == [2, 2, 1, 3, 2, 1, 1, 1, 1]
 
 
 def test_join_algorithms_have_plans_of_their_own(spark, sf):
