@@ -42,7 +42,7 @@ HELD = (7, 2)
 #: Hashes of the text's start and end, which are no words. Hashes are kept as 56 bits.
 FIRST, LAST, KEPT_BITS = np.uint64(0x9E3779B97F4A7C), np.uint64(0xC2B2AE3D27D4EB), np.uint64(8)
 #: Bytes of text of a chunk; bytes of text to a shard; count from which a context is dealt by its next tokens as well.
-CHUNK, SHARD, HOT = 10_000_000, 12_000_000, 100_000
+CHUNK, SHARD, HOT = 6_000_000, 4_000_000, 100_000
 
 
 def tokens(text: str | None) -> list[bytes]:
