@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 from pathtable import measure, queries, workloads
 from pathtable.functions import dewey, sqlfn
 from pathtable.operators import baselines, layout, rebuild, structural
-from pathtable.operators.engine import Engine, Options
+from pathtable.operators.engine import Engine, Options, numbered
 from pathtable.plans import ordering, sqltext
 from pathtable.plans.xpath import Fragment, fragment_pairs, parse, pattern, split
 from pathtable.sources import shred
@@ -328,3 +328,21 @@ def test_many_paths_keep_tags_and_depths(spark):
     store = shred._finish(spark, "many", rows)
     got = [(r.tag, r.depth) for r in store.nodes.orderBy("ord").collect()]
     assert got == [("r", 1), *((f"t{i}", 2) for i in range(1, 1451))]
+
+
+def test_numbers_hang_on_the_data_alone(spark):
+    """Partitions that adaptive planning merges by their bytes differ between the narrow counts and the wide rows."""
+    ord_ = dewey.component(1, F.col("id"))
+    wide = spark.range(20_000).select(ord_.alias("ord"), "id", F.repeat(F.sha2(F.col("id").cast("string"), 256), 8).alias("text"), (F.col("id") % 3).alias("tag"))
+    kept = {k: spark.conf.get(k, None) for k in ("spark.sql.shuffle.partitions", "spark.sql.adaptive.advisoryPartitionSizeInBytes", "spark.sql.adaptive.coalescePartitions.minPartitionSize", "spark.sql.adaptive.coalescePartitions.parallelismFirst")}
+    try:
+        for k, v in zip(kept, ("40", "64k", "1k", "false"), strict=True):
+            spark.conf.set(k, v)
+        shuffled = wide.repartition(7, "id")
+        assert numbered(shuffled, "pos").where("pos <> id").count() == 0
+        assert numbered(shuffled, "pos").agg(F.sum(F.octet_length("text") * (F.col("pos") - F.col("id")))).first()[0] == 0
+        by = layout.block_map(shuffled, 1, "tag")
+        assert by.agg(F.sum(F.octet_length("text")), F.sum(F.abs(F.col("block") * 3 + F.col("tag") - F.col("id")))).first()[1] == 0
+    finally:
+        for k, v in kept.items():
+            spark.conf.unset(k) if v is None else spark.conf.set(k, v)
