@@ -105,8 +105,8 @@ def _pairs(spark, sf_dir, name, algo):
     a, d, _ = workloads.JOINS[name]
     st = shred.store(spark, sf_dir, "trade")
     ai, di = st.catalog.ids(lambda r: r.tag == a), st.catalog.ids(lambda r: r.tag == d)
-    bounds = [lo for lo, _, _, _ in st.segments()[1:]] if algo in ("index_nl", "stack_merge") else None
-    return _n(structural.join(st.at(ai), st.at(di), st.catalog, ai, di, algo, bounds=bounds))
+    st.el(a, d)  # both tables in one go
+    return _n(structural.join(st.at(ai), st.at(di), st.catalog, ai, di, algo))
 
 
 def _sizes_of(spark, sf_dir, name):
@@ -130,7 +130,8 @@ _add("JT2_prepost", _prepost, workloads.JOINS["JT2"][2])
 
 def _tops(spark, sf_dir):
     st = shred.store(spark, sf_dir, "threads")
-    return _n(baselines.staircase(engine(spark, sf_dir, "threads").select("//turn").df, [lo for lo, _, _, _ in st.segments()[1:]]))
+    turns = engine(spark, sf_dir, "threads").select("//turn").df
+    return _n(baselines.staircase(turns, st.bounds(turns)))
 
 
 _add("C1_covered_contexts", _tops, "SELECT count(DISTINCT conv_id) AS n FROM conversations")
@@ -271,6 +272,7 @@ _add("op_udtf_xpath", _udtf, "SELECT c_name AS name FROM customer WHERE c_mktseg
 
 def _reopened(spark, sf_dir):
     st = shred.store(spark, sf_dir, "trade")
+    st.nodes  # all element tables
     return Engine(Store.open(spark, st.folder)).count(workloads.TRADE["T13"][0])
 
 

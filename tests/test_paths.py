@@ -346,3 +346,23 @@ def test_numbers_hang_on_the_data_alone(spark):
     finally:
         for k, v in kept.items():
             spark.conf.unset(k) if v is None else spark.conf.set(k, v)
+
+
+def test_a_query_leaves_what_it_reads(spark, sf):
+    """The store wrote every node three times before a path was looked up."""
+    import os
+
+    st_ = shred.trade(spark, sf)
+    assert Engine(st_).count("/trade/regions/*/nation/customer").first()[0] == st_.catalog.count(st_.catalog.ids(lambda r: r.tag == "customer"))
+    folder = st_.folder.removeprefix("file:")
+    assert [x for x in os.listdir(f"{folder}/el") if x.startswith("tag=")] == ["tag=customer"] and not os.path.exists(f"{folder}/global")
+    assert layout.LayoutStore(st_, "heap_key_path").narrow(st_.catalog.ids(lambda r: r.tag == "debt")).count() > 0
+    assert [x for x in os.listdir(f"{folder}/el") if x.startswith("tag=")] == ["tag=customer"]
+
+
+def test_ranked_blocks_equal_blocks_of_all(spark, sf):
+    st_ = shred.store(spark, sf, "trade")
+    ids = st_.catalog.ids(lambda r: r.tag == "customer")
+    want = layout.block_map(st_.nodes.select("ord", "path_id"), 100).where(F.col("path_id").isin(sorted(ids))).groupBy("block").count()
+    got = layout.ranked(st_, ids, 100).groupBy("block").count()
+    assert sorted(map(tuple, got.collect())) == sorted(map(tuple, want.collect()))
