@@ -366,3 +366,12 @@ def test_ranked_blocks_equal_blocks_of_all(spark, sf):
     want = layout.block_map(st_.nodes.select("ord", "path_id"), 100).where(F.col("path_id").isin(sorted(ids))).groupBy("block").count()
     got = layout.ranked(st_, ids, 100).groupBy("block").count()
     assert sorted(map(tuple, got.collect())) == sorted(map(tuple, want.collect()))
+
+
+def test_sort_merge_tests_pairs_of_small_segments(spark, sf, monkeypatch):
+    st_ = shred.store(spark, sf, "trade")
+    ai, di = st_.catalog.ids(lambda r: r.tag == "customer"), st_.catalog.ids(lambda r: r.tag == "lineitem")
+    asked, real = [], structural.bounds_of
+    monkeypatch.setattr(structural, "bounds_of", lambda nodes, parts: asked.append(parts) or real(nodes, parts))
+    assert structural.join(st_.at(ai), st_.at(di), st_.catalog, ai, di, "sort_merge").count() == st_.catalog.count(di)
+    assert asked and asked[0] >= st_.catalog.count(di) // 500 > 4
