@@ -41,8 +41,9 @@ ORDER, LEAST, GAIN = 3, 2, 6.0
 HELD = (7, 2)
 #: Hashes of the text's start and end, which are no words. Hashes are kept as 56 bits.
 FIRST, LAST, KEPT_BITS = np.uint64(0x9E3779B97F4A7C), np.uint64(0xC2B2AE3D27D4EB), np.uint64(8)
-#: Bytes of text of a chunk; bytes of text to a shard; count from which a context is dealt by its next tokens as well.
-CHUNK, SHARD, HOT = 6_000_000, 4_000_000, 100_000
+#: Bytes of text of a chunk; bytes of text to a shard; count from which a context is dealt by its next tokens as well. Every chunk
+#: has a row for every shard, so few large ones are cheaper; PIECE is how many pairs a shard sums at once.
+CHUNK, SHARD, HOT, PIECE = 9_000_000, 48_000_000, 400_000, 500_000
 
 
 def tokens(text: str | None) -> list[bytes]:
@@ -102,24 +103,46 @@ class Chunk:
     def contexts(self) -> None:
         """The next level's contexts in order of hash, with their next tokens."""
         at = np.flatnonzero(self.more & (self.n >= self.least))
-        ctx = self.gram[at - 1] >> KEPT_BITS
-        order, number = grouped(ctx)
-        at = at[order]
-        first = np.append(True, np.diff(number) > 0)[: len(at)]
-        self.ctx, ctx_n = ctx[order][first], self.n[at][first]
-        # within a context by next token
-        bits = np.uint64(max(1, len(self.ctx)).bit_length())
-        both = (number.astype(np.uint64) << (np.uint64(64) - bits)) | (self.h[at] >> bits)
-        order, pair = grouped(both)
-        self.at, self.pair = at[order], pair
+        if not self.level:
+            self._words(at)
+        else:
+            ctx = self.gram[at - 1] >> KEPT_BITS
+            order, number = grouped(ctx)
+            at = at[order]
+            first = np.append(True, np.diff(number) > 0)[: len(at)]
+            self.ctx = ctx[order][first]
+            # within a context by next token
+            bits = np.uint64(max(1, len(self.ctx)).bit_length())
+            both = (number.astype(np.uint64) << (np.uint64(64) - bits)) | (self.h[at] >> bits)
+            order, self.pair = grouped(both)
+            self.at = at[order]
+            self.of = number[order][np.append(True, np.diff(self.pair) > 0)[: len(at)]]  # each pair's context
+        pair = self.pair
         start = np.append(True, np.diff(pair) > 0)[: len(pair)]
-        self.of = number[order][start]  # each pair's context
+        ctx_n = self.n[self.at[start]][np.append(True, np.diff(self.of) > 0)[: len(self.of)]]
         self.next = (self.h[self.at][start] >> np.uint64(32)).astype(np.uint32)
         self.count = np.bincount(pair, self.train[self.at], len(self.of)).astype(np.int64)
         self.low = np.minimum(np.round(-8 * np.log(self.p[self.at][start])), 255).astype(np.uint8)
         self.hot = ctx_n >= self.hot_from
         self.ctx_n = ctx_n
 
+    def _words(self, at: np.ndarray) -> None:
+        """Contexts of one token and their pairs by a single sort: both tokens have small numbers already."""
+        own = mixed(self.vocab << KEPT_BITS) >> KEPT_BITS
+        by_hash = np.argsort(own)
+        rank = np.empty(len(own), np.uint64)
+        rank[by_hash] = np.arange(len(own), dtype=np.uint64)
+        bits = max(1, len(own) - 1).bit_length()
+        left = np.uint64(64 - 2 * bits)
+        key = (rank[self.tok[at - 1]] << np.uint64(bits) | self.tok[at].astype(np.uint64)) << left
+        order, self.pair = grouped(key)
+        self.at = at[order]
+        start = np.append(True, np.diff(self.pair) > 0)[: len(at)]
+        word = (key[order][start] >> np.uint64(64 - bits)).astype(np.int64)
+        first = np.append(True, np.diff(word) > 0)[: len(word)]
+        self.of = np.cumsum(first) - 1
+        self.ctx = own[by_hash][word[first]]
+
     def learn(self, total: np.ndarray, kinds: np.ndarray) -> None:
         """Counts of the pairs and distinct next tokens of the contexts (0: not kept) that contexts() named."""
         t = kinds[self.of][self.pair]
@@ -198,44 +221,62 @@ def _read(data: bytes) -> tuple[np.ndarray, ...]:
     """Contexts, pairs' contexts, next tokens, counts and log-probabilities of a row as _asked() gives it."""
     step, size, nxt, n, low = unpack(data)
     ctx = np.cumsum(step, dtype=np.uint64)
-    return ctx, np.repeat(np.arange(len(ctx)), size.astype(np.int64)), nxt, n.astype(np.int64), low
+    return ctx, np.repeat(np.arange(len(ctx), dtype=np.int32), size.astype(np.int64)), nxt, n, low
 
 
-def _sums(rows: list[tuple], shards: int, least: int, gain: float) -> Iterator[tuple]:
+def _sums(rows: list[tuple], shards: int, least: int, gain: float, piece: int = PIECE) -> Iterator[tuple]:
     """The rows of one shard and kind summed: rows that go back, and parts of hot contexts."""
     kind, shard = rows[0][:2]
     if kind == HOT_CONTEXTS:
         yield from rows
         return
     got = [_read(r[3]) for r in rows]
-    ctx, own = distinct_of([g[0] for g in got])
-    at = np.cumsum([0, *(len(g[0]) for g in got)])
-    of = np.concatenate([own[at[k] + g[1]] for k, g in enumerate(got)])
-    nxt, n, low = (np.concatenate([g[j] for g in got]) for j in (2, 3, 4))
-    bits = np.uint64(max(1, len(ctx)).bit_length())
-    keys = (of.astype(np.uint64) << (np.uint64(64) - bits)) | (nxt.astype(np.uint64) << np.uint64(32) >> bits)
-    if bits > 32:
-        raise ValueError("too many contexts in a shard")
-    order, number = grouped(keys)
-    pair = np.empty(len(keys), np.int64)
-    pair[order] = number
-    first = order[np.append(True, np.diff(number) > 0)[: len(order)]]
-    x = np.bincount(pair, n, len(first)).astype(np.int64)
-    owner = of[first]
-    seen = x > 0
-    total = np.bincount(owner, x, len(ctx))
-    kinds = np.bincount(owner, seen, len(ctx)).astype(np.int64)
-    # sum of x (ln x + low / 8); less n ln n it is the log-likelihood ratio against the shorter suffix
-    part = np.bincount(owner, x * (np.log(np.maximum(x, 1)) + low[first] / 8), len(ctx))
+    sums, verdicts = [np.zeros(len(g[1]), np.int64) for g in got], [np.zeros(len(g[0]), np.int64) for g in got]
+    for some in _pieces(kind, shard, shards, got, max(1, -(-sum(len(g[1]) for g in got) // piece))):
+        ctx, own = distinct_of([g[0][c] for g, (c, _) in zip(got, some, strict=True)])
+        at = np.cumsum([0, *(len(g[0][c]) for g, (c, _) in zip(got, some, strict=True))])
+        of = np.concatenate([own[at[k] + g[1][p] - c.start] for k, (g, (c, p)) in enumerate(zip(got, some, strict=True))])
+        nxt, n, low = (np.concatenate([g[j][p] for g, (_, p) in zip(got, some, strict=True)]) for j in (2, 3, 4))
+        bits = np.uint64(max(1, len(ctx)).bit_length())
+        keys = (of.astype(np.uint64) << (np.uint64(64) - bits)) | (nxt.astype(np.uint64) << np.uint64(32) >> bits)
+        if bits > 32:
+            raise ValueError("too many contexts in a shard")
+        order, number = grouped(keys)
+        pair = np.empty(len(keys), np.int64)
+        pair[order] = number
+        first = order[np.append(True, np.diff(number) > 0)[: len(order)]]
+        x = np.bincount(pair, n, len(first)).astype(np.int64)
+        owner = of[first]
+        total = np.bincount(owner, x, len(ctx))
+        kinds = np.bincount(owner, x > 0, len(ctx)).astype(np.int64)
+        # sum of x (ln x + low / 8); less n ln n it is the log-likelihood ratio against the shorter suffix
+        part = np.bincount(owner, x * (np.log(np.maximum(x, 1)) + low[first] / 8), len(ctx))
+        if kind == HOT_ASK:
+            yield from _by_range(PART, -1, shards, ctx, total.astype(np.uint64), kinds.astype(np.uint64), part.view(np.uint64))
+        kinds = np.where((total >= least) & (part - total * np.log(np.maximum(total, 1)) >= gain), kinds, 0)
+        done = 0
+        for k, (c, p) in enumerate(some):
+            verdicts[k][c] = kinds[own[at[k] : at[k + 1]]]
+            here = len(got[k][1][p])
+            sums[k][p] = x[pair[done : done + here]]
+            done += here
+    for r, x, kinds in zip(rows, sums, verdicts, strict=True):
+        yield _row(BACK, shard, r[2], widest(x), widest(kinds), np.array([kind], np.uint8))
+
+
+def _pieces(kind: int, shard: int, shards: int, got: list[tuple], pieces: int) -> Iterator[list[tuple]]:
+    """A shard's pairs in parts that can be summed one by one: of each row the contexts, and the pairs of this part. Parts are ranges of
+    the contexts; those of hot contexts go by next token, and each part has all contexts."""
     if kind == HOT_ASK:
-        yield from _by_range(PART, -1, shards, ctx, total.astype(np.uint64), kinds.astype(np.uint64), part.view(np.uint64))
-    kinds = np.where((total >= least) & (part - total * np.log(np.maximum(total, 1)) >= gain), kinds, 0)
-    done = 0
-    for k, (r, g) in enumerate(zip(rows, got, strict=True)):
-        here = own[at[k] : at[k + 1]]
-        p = pair[done : done + len(g[1])]
-        done += len(g[1])
-        yield _row(BACK, shard, r[2], widest(x[p]), widest(kinds[here]), np.array([kind], np.uint8))
+        part = [mixed(g[2].astype(np.uint64)) % np.uint64(pieces) for g in got]
+        for j in range(pieces):
+            yield [(slice(0, len(g[0])), np.flatnonzero(q == j)) for g, q in zip(got, part, strict=True)]
+        return
+    inner = np.array([((shard * pieces + j) << 56) // (shards * pieces) for j in range(1, pieces)], np.uint64)
+    cuts = [np.array([0, *np.searchsorted(g[0], inner), len(g[0])]) for g in got]
+    ends = [np.array([*np.searchsorted(g[1], c[:-1]), len(g[1])]) for g, c in zip(got, cuts, strict=True)]
+    for j in range(pieces):
+        yield [(slice(int(c[j]), int(c[j + 1])), slice(int(e[j]), int(e[j + 1]))) for c, e in zip(cuts, ends, strict=True)]
 
 
 def _by_shard(batches: Iterator[pd.DataFrame], work, kinds: bool = True) -> Iterator[pd.DataFrame]:
@@ -278,7 +319,7 @@ def _hot_sums(rows: list[tuple], gain: float) -> Iterator[tuple]:
 SCORES = "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double, gain double"
 
 
-def lm_report(docs: DataFrame, id_col: str = "doc_id", text: str = "text", order: int = ORDER, least: int = LEAST, gain: float = GAIN, chunk_bytes: int = CHUNK, shard_bytes: int = SHARD, hot: int = HOT) -> DataFrame:
+def lm_report(docs: DataFrame, id_col: str = "doc_id", text: str = "text", order: int = ORDER, least: int = LEAST, gain: float = GAIN, chunk_bytes: int = CHUNK, shard_bytes: int = SHARD, hot: int = HOT, piece: int = PIECE) -> DataFrame:
     """doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score, gain for each row of docs."""
     m, r = HELD
     d = docs.select(F.col(f"`{id_col}`").cast("long").alias("doc_id"), (crc_mod(F.col(f"`{id_col}`"), m) == r).alias("held_out"), F.col(f"`{text}`").alias("text"))
@@ -369,7 +410,7 @@ def lm_report(docs: DataFrame, id_col: str = "doc_id", text: str = "text", order
     for level in range(order + 1):
         work = _sums if level else _single_sums
         rows = with_known(known, asks(level, floor), ROW).repartition(shards, "shard").sortWithinPartitions("kind", "shard")
-        got = durable(rows.mapInPandas(lambda b, work=work: _by_shard(b, lambda r: work(r, shards, least, gain)), ROW))
+        got = durable(rows.mapInPandas(lambda b, work=work: _by_shard(b, lambda r: work(r, shards, least, gain, piece)), ROW))
         if not level:
             sums = dict(got.where(F.col("kind") >= DISTINCT).groupBy("kind").agg(F.sum("chunk")).collect())
             train_tokens = sums.get(TOTAL, 0)
@@ -377,7 +418,8 @@ def lm_report(docs: DataFrame, id_col: str = "doc_id", text: str = "text", order
         new = got.where(F.col("kind") == BACK)
         frequent = got.where(F.col("kind").isin(HOT_CONTEXTS, PART))
         if not frequent.isEmpty():
-            new = new.union(frequent.repartition(shards, "shard").sortWithinPartitions("shard").mapInPandas(lambda b: _by_shard(b, lambda r: _hot_sums(r, gain), False), ROW))
+            # kept, as each later level reads it again
+            new = new.union(durable(frequent.repartition(shards, "shard").sortWithinPartitions("shard").mapInPandas(lambda b: _by_shard(b, lambda r: _hot_sums(r, gain), False), ROW)))
         new = new.withColumn("level", F.lit(level))
         known = new if known is None else known.union(new)
 

@@ -161,6 +161,24 @@ def test_suffix_tree_equals_brute_force(spark):
             assert g[:2] == (i, n) and math.isclose(g[2], b, rel_tol=1e-9) and math.isclose(g[3], even, rel_tol=1e-9, abs_tol=1e-9)
 
 
+def test_suffix_tree_sums_in_pieces(spark):
+    rows = [(i, " ".join(f"w{(i * i + k * k * 7 + k) % 11}" for k in range(25 + i % 9))) for i in range(60)]
+    d = spark.createDataFrame(rows, "doc_id long, text string")
+    score = lambda **o: sorted((r.doc_id, r.n_known, r.base_score, r.score) for r in suffix_tree.lm_report(d, **o).collect())
+    want = score()
+    assert any(abs(x[3] - x[2]) > 0.5 for x in want)
+    for options in ({"piece": 7}, {"piece": 7, "hot": 20, "chunk_bytes": 900, "shard_bytes": 1500}):
+        got = score(**options)
+        assert [x[:2] for x in got] == [x[:2] for x in want]
+        assert all(abs(x[3] - y[3]) < 1e-9 for x, y in zip(got, want, strict=True))
+
+
+def test_suffix_tree_sends_few_rows():
+    """A level sends a row from each chunk to each shard: for 10 GB of text that has to stay far below a million."""
+    text = 10_000_000_000
+    assert (text // suffix_tree.CHUNK) * (text // suffix_tree.SHARD) < 300_000
+
+
 def test_suffix_tree_base_and_model(spark):
     d = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
     got = {r.doc_id: r for r in suffix_tree.lm_report(d).collect()}
