@@ -24,7 +24,7 @@ kept; an empty table gives an empty table; repeated rows are counted and scored
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Iterable, Iterator
 
 import numpy as np
 import pandas as pd
@@ -32,7 +32,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from pathtable.llm.arrays import distinct_of, grouped, pack, unpack, widest
-from pathtable.llm.common import crc_mod, durable, placed
+from pathtable.llm.common import crc_mod, durable, placed, setting
 from pathtable.llm.hashing import MIX, mixed, utf8, word_hashes
 
 #: Most tokens of a context; least count of a context; least count times divergence in nats.
@@ -43,7 +43,9 @@ HELD = (7, 2)
 FIRST, LAST, KEPT_BITS = np.uint64(0x9E3779B97F4A7C), np.uint64(0xC2B2AE3D27D4EB), np.uint64(8)
 #: Bytes of text of a chunk; bytes of text to a shard; count from which a context is dealt by its next tokens as well. Every chunk
 #: has a row for every shard, so few large ones are cheaper; PIECE is how many pairs a shard sums at once.
-CHUNK, SHARD, HOT, PIECE = 9_000_000, 48_000_000, 400_000, 500_000
+CHUNK, SHARD, HOT, PIECE = 9_000_000, 40_000_000, 400_000, 500_000
+#: Rows of a shard that come to a worker at once; bytes of rows that leave it at once. A shard's rows are tens of MB in all.
+BATCH, FRAME = 16, 4 << 20
 
 
 def tokens(text: str | None) -> list[bytes]:
@@ -179,6 +181,19 @@ def _frame(rows: list[tuple]) -> pd.DataFrame:
     return pd.DataFrame(rows, columns=["kind", "shard", "chunk", "data"])
 
 
+def _frames(rows: Iterable[tuple]) -> Iterator[pd.DataFrame]:
+    """Rows in frames of FRAME bytes, made as they are asked for."""
+    some, size = [], 0
+    for r in rows:
+        some.append(r)
+        size += len(r[3])
+        if size >= FRAME:
+            yield _frame(some)
+            some, size = [], 0
+    if some:
+        yield _frame(some)
+
+
 def _cut(hashes: np.ndarray, shards: int) -> np.ndarray:
     """Where the shards begin in sorted 56-bit hashes: each has an even range of them."""
     return np.searchsorted(hashes, (np.arange(shards + 1).astype(object) * (1 << 56) // shards).astype(np.uint64))
@@ -225,13 +240,18 @@ def _read(data: bytes) -> tuple[np.ndarray, ...]:
 
 
 def _sums(rows: list[tuple], shards: int, least: int, gain: float, piece: int = PIECE) -> Iterator[tuple]:
-    """The rows of one shard and kind summed: rows that go back, and parts of hot contexts."""
+    """The rows of one shard and kind summed: rows that go back, and parts of hot contexts. The rows given are let go as they are read."""
     kind, shard = rows[0][:2]
     if kind == HOT_CONTEXTS:
         yield from rows
         return
-    got = [_read(r[3]) for r in rows]
-    sums, verdicts = [np.zeros(len(g[1]), np.int64) for g in got], [np.zeros(len(g[0]), np.int64) for g in got]
+    chunks, got = [r[2] for r in rows], []
+    for k, r in enumerate(rows):
+        rows[k] = r[:3]
+        got.append(_read(r[3]))
+    # no sum is above that of all counts, and no context has more next tokens than there are pairs
+    narrow = max(sum(int(g[3].sum()) for g in got), sum(len(g[1]) for g in got)) < 1 << 32
+    sums, verdicts = ([np.zeros(len(g[j]), np.uint32 if narrow else np.int64) for g in got] for j in (1, 0))
     for some in _pieces(kind, shard, shards, got, max(1, -(-sum(len(g[1]) for g in got) // piece))):
         ctx, own = distinct_of([g[0][c] for g, (c, _) in zip(got, some, strict=True)])
         at = np.cumsum([0, *(len(g[0][c]) for g, (c, _) in zip(got, some, strict=True))])
@@ -260,8 +280,8 @@ def _sums(rows: list[tuple], shards: int, least: int, gain: float, piece: int =
             here = len(got[k][1][p])
             sums[k][p] = x[pair[done : done + here]]
             done += here
-    for r, x, kinds in zip(rows, sums, verdicts, strict=True):
-        yield _row(BACK, shard, r[2], widest(x), widest(kinds), np.array([kind], np.uint8))
+    for chunk, x, kinds in zip(chunks, sums, verdicts, strict=True):
+        yield _row(BACK, shard, chunk, widest(x), widest(kinds), np.array([kind], np.uint8))
 
 
 def _pieces(kind: int, shard: int, shards: int, got: list[tuple], pieces: int) -> Iterator[list[tuple]]:
@@ -285,11 +305,11 @@ def _by_shard(batches: Iterator[pd.DataFrame], work, kinds: bool = True) -> Iter
     for b in batches:
         for r in b.itertuples(index=False):
             if held and (r.shard != held[0][1] or kinds and r.kind != held[0][0]):
-                yield _frame(list(work(held)))
+                yield from _frames(work(held))
                 held = []
             held.append((r.kind, r.shard, r.chunk, bytes(r.data)))
     if held:
-        yield _frame(list(work(held)))
+        yield from _frames(work(held))
 
 
 def _single_sums(rows: list[tuple], *_) -> Iterator[tuple]:
@@ -410,7 +430,8 @@ def lm_report(docs: DataFrame, id_col: str = "doc_id", text: str = "text", order
     for level in range(order + 1):
         work = _sums if level else _single_sums
         rows = with_known(known, asks(level, floor), ROW).repartition(shards, "shard").sortWithinPartitions("kind", "shard")
-        got = durable(rows.mapInPandas(lambda b, work=work: _by_shard(b, lambda r: work(r, shards, least, gain, piece)), ROW))
+        with setting(spark, "spark.sql.execution.arrow.maxRecordsPerBatch", str(BATCH)):
+            got = durable(rows.mapInPandas(lambda b, work=work: _by_shard(b, lambda r: work(r, shards, least, gain, piece)), ROW))
         if not level:
             sums = dict(got.where(F.col("kind") >= DISTINCT).groupBy("kind").agg(F.sum("chunk")).collect())
             train_tokens = sums.get(TOTAL, 0)

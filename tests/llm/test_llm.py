@@ -179,6 +179,27 @@ def test_suffix_tree_sends_few_rows():
     assert (text // suffix_tree.CHUNK) * (text // suffix_tree.SHARD) < 300_000
 
 
+def test_suffix_tree_shard_lets_rows_go():
+    """What a shard holds at a time is bounded by its pairs: rows that were read, and sums not narrower than need be, aren't kept."""
+    import tracemalloc
+
+    rng = np.random.default_rng(1)
+
+    def batch(chunks):
+        for k in chunks:
+            ctx = np.sort(rng.integers(0, 1 << 56, 20_000, dtype=np.uint64))
+            low, nxt = np.full(40_000, 30, np.uint8), rng.integers(0, 1 << 32, 40_000, dtype=np.uint32)
+            yield suffix_tree._row(suffix_tree.ASK, 0, k, np.diff(ctx, prepend=np.uint64(0)), np.full(20_000, 2, np.uint8), nxt, np.ones(40_000, np.uint8), low)
+
+    tracemalloc.start()
+    try:
+        frames = (suffix_tree._frame(list(batch(range(k, k + 10)))) for k in range(0, 100, 10))
+        rows = sum(len(f) for f in suffix_tree._by_shard(frames, lambda r: suffix_tree._sums(r, 1, 2, 6.0, 100_000)))
+        assert rows == 100 and tracemalloc.get_traced_memory()[1] < 40 * 100 * 40_000
+    finally:
+        tracemalloc.stop()
+
+
 def test_suffix_tree_base_and_model(spark):
     d = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
     got = {r.doc_id: r for r in suffix_tree.lm_report(d).collect()}
