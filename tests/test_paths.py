@@ -1,5 +1,6 @@
 import re
 import xml.etree.ElementTree as ET
+from pathlib import Path
 
 import pytest
 from hypothesis import given
@@ -360,6 +361,32 @@ def test_a_query_leaves_what_it_reads(spark, sf):
     assert [x for x in os.listdir(f"{folder}/el") if x.startswith("tag=")] == ["tag=customer"]
 
 
+def test_only_lines_that_agree_are_ranked(spark, sf, tmp_path, monkeypatch):
+    """Lines with distinct keys aren't ranked, so that only what is asked for is dealt out; lines that agree in all keys stay apart."""
+    plan = lambda s, tag: s.families["line"].make({tag}, False)._jdf.queryExecution().executedPlan().toString()
+    lines = spark.read.parquet(f"{sf}/lineitem.parquet").limit(300)
+    lines = lines.dropDuplicates(["l_orderkey", "l_linenumber", "l_partkey", "l_suppkey"])
+    some = lines.orderBy("l_orderkey", "l_linenumber", "l_partkey", "l_suppkey").limit(40)
+    again = some.withColumn("l_returnflag", F.lit("R")).withColumn("l_quantity", F.col("l_quantity") + 1)
+    keys = {}
+    for name, rows in (("apart", lines), ("agree", lines.union(again).union(some))):
+        at = tmp_path / name
+        at.mkdir()
+        for f in Path(sf).glob("*.parquet"):
+            if f.stem != "lineitem":
+                (at / f.name).symlink_to(f)
+        rows.write.parquet(f"{at}/lineitem.parquet")
+        for most in (shred.RANKED, 0):
+            monkeypatch.setattr(shred, "RANKED", most)
+            s = shred.trade(spark, str(at))
+            got = {t: [bytes(r.ord) for r in s.passing(t).select("ord").collect()] for t in ("lineitem", "quantity", "returned")}
+            assert len(set(got["lineitem"])) == len(got["lineitem"]) == rows.count()
+            assert {k[:-8] for k in got["quantity"]} == set(got["lineitem"]) and len(got["quantity"]) == rows.count()
+            assert len(set(got["returned"])) == rows.where("l_returnflag = 'R'").count() and {k[:-8] for k in got["returned"]} <= set(got["lineitem"])
+            assert ("Window" in plan(s, "returned")) == (name == "agree") and (name == "agree" or "l_tax" not in plan(s, "returned"))
+            assert keys.setdefault(name, sorted(got["returned"])) == sorted(got["returned"])
+
+
 def test_ranked_blocks_equal_blocks_of_all(spark, sf):
     st_ = shred.store(spark, sf, "trade")
     ids = st_.catalog.ids(lambda r: r.tag == "customer")
