@@ -14,7 +14,7 @@ from pathtable.plans import sqltext
 from pathtable.functions import sqlfn
 from pathtable.sources import shred
 from pathtable.sources.store import Store
-from pathtable.sources.tables import table
+from pathtable.sources.tables import table, tidy
 from pathtable.streaming import events
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
@@ -105,6 +105,12 @@ def _pairs(spark, sf_dir, name, algo):
     a, d, _ = workloads.JOINS[name]
     st = shred.store(spark, sf_dir, "trade")
     ai, di = st.catalog.ids(lambda r: r.tag == a), st.catalog.ids(lambda r: r.tag == d)
+    if algo == "stack_merge":
+        parts = max(2, int(spark.conf.get("spark.sql.shuffle.partitions")), min(structural.CASES, st.catalog.count(di) // rebuild.SEGMENT))
+        with tidy(spark):
+            some = st.passing(d, ids=di, every=max(1, st.catalog.count(di) // rebuild.LOOKED))
+            bounds = structural.bounds_of(st.among(some, di), parts)
+        return _n(structural.one_pass(st.passing(a, d, ids=ai | di), st.catalog, ai, di, bounds))
     st.el(a, d)  # both tables in one go
     return _n(structural.join(st.at(ai), st.at(di), st.catalog, ai, di, algo))
 

@@ -402,3 +402,46 @@ def test_sort_merge_tests_pairs_of_small_segments(spark, sf, monkeypatch):
     monkeypatch.setattr(structural, "bounds_of", lambda nodes, parts: asked.append(parts) or real(nodes, parts))
     assert structural.join(st_.at(ai), st_.at(di), st_.catalog, ai, di, "sort_merge").count() == st_.catalog.count(di)
     assert asked and asked[0] >= st_.catalog.count(di) // 500 > 4
+
+
+def _held(st_, *parts) -> set[str]:
+    """The element tables, or the paths of a layout's heap, that a store has written."""
+    at = Path(st_.folder.removeprefix("file:"), *parts)
+    return {p.name.removeprefix("tag=") for p in at.glob("tag=*")}
+
+
+def test_nested_targets_deal_each_node_out_once(spark, sf, duck, same, monkeypatch):
+    st_ = shred.trade(spark, sf)
+    monkeypatch.setattr(rebuild, "SEGMENT", 50)  # many targets meet several segments
+    e = Engine(layout.LayoutStore(st_, "heap_key"))
+    x = rebuild.xml(e, workloads.TRADE["T18"][0])
+    assert "Generate explode" not in x._jdf.queryExecution().analyzed().toString().split("MapInArrow")[0]
+    got = x.select("xml")
+    want = duck.sql(f"{workloads._XML} {workloads._XML_OF['T18']}").fetchall()
+    assert sorted(r.xml for r in got.collect()) == sorted(r[0] for r in want)
+    lines = st_.families["line"].ids
+    assert not spark.read.parquet(f"{e.store.at_folder}/rows").where(F.col("path_id").isin(*lines)).count()
+
+
+@pytest.mark.parametrize("method,name", [("direct", "T4"), ("direct", "T13"), ("basic", "T22")])
+def test_rebuilding_keeps_no_table_of_what_is_below(spark, sf, duck, same, method, name):
+    st_ = shred.trade(spark, sf)
+    x = rebuild.xml(Engine(st_), workloads.TRADE[name][0], method)
+    want = duck.sql(f"{workloads._XML} {workloads._XML_OF[name]}").fetchall()
+    assert sorted(r.xml for r in x.collect()) == sorted(r[0] for r in want)
+    assert not _held(st_, "el") & {"lineitem", "quantity", "shipdate", "size", "type"}
+
+
+def test_stack_merge_keeps_no_table_of_either_side(spark, sf, duck, monkeypatch):
+    st_ = shred.trade(spark, sf)
+    monkeypatch.setattr(shred, "store", lambda *a: st_)
+    monkeypatch.setattr(structural, "PACKED", 700)
+    for j in ("JT3", "JT6"):
+        assert queries._pairs(spark, sf, j, "stack_merge").first()[0] == duck.sql(workloads.JOINS[j][2]).fetchall()[0][0]
+    assert not _held(st_, "el")
+
+
+def test_counted_rows_stand_for_several_nodes(spark, sf):
+    st_ = shred.store(spark, sf, "trade")
+    got = st_.counted(40).agg(F.count(F.lit(1)).alias("rows"), F.sum("weight").alias("n")).first()
+    assert got.n == st_.catalog.stats()["elements"] > got.rows
