@@ -128,7 +128,7 @@ for _j, (_a, _d, _sql) in workloads.JOINS.items():
 
 
 def _prepost(spark, sf_dir):
-    return _n(baselines.prepost_pairs(baselines.prepost(shred.store(spark, sf_dir, "trade")), "order", "returned"))
+    return _n(baselines.prepost_pairs(baselines.prepost(shred.store(spark, sf_dir, "trade"), "order", "returned", keys=False), "order", "returned"))
 
 
 _add("JT2_prepost", _prepost, workloads.JOINS["JT2"][2])

@@ -445,3 +445,28 @@ def test_counted_rows_stand_for_several_nodes(spark, sf):
     st_ = shred.store(spark, sf, "trade")
     got = st_.counted(40).agg(F.count(F.lit(1)).alias("rows"), F.sum("weight").alias("n")).first()
     assert got.n == st_.catalog.stats()["elements"] > got.rows
+
+
+def test_interval_labels_of_some_tags_make_no_other_nodes(spark, sf, monkeypatch):
+    """Labels came from a table of all nodes, each dealt out for every container."""
+    monkeypatch.setattr(shred, "LINES", 2)  # an order's lines take several stretches
+    st_ = shred.trade(spark, sf)
+    got = {tags: baselines.prepost(st_, *tags, keys=keys).collect() for tags, keys in ((("order", "returned"), False), ((), True))}
+    assert not _held(st_, "el")
+    assert st_.stretches(["order", "returned"], False).count() < st_.catalog.stats()["elements"] / 6
+    rows = sorted((bytes(r.ord), r.tag, r.depth) for r in st_.nodes.select("ord", "tag", "depth").collect())
+    want, open_ = {}, []
+    for pre, (k, tag, depth) in enumerate([*rows, (b"\xff", "", 0)]):
+        while open_ and not k.startswith(open_[-1][1]):
+            at, key, t, d = open_.pop()
+            want[key] = (t, d, at, pre - d)  # pre - at - 1 nodes are below
+        open_.append((pre, k, tag, depth))
+    for tags, labels in got.items():
+        some = {k: v for k, v in want.items() if not tags or v[0] in tags}
+        if "ord" in labels[0]:
+            assert {bytes(r.ord): (r.tag, r.depth, r.pre, r.post) for r in labels} == some and len(labels) == len(some)
+        else:
+            assert sorted((r.tag, r.depth, r.pre, r.post) for r in labels) == sorted(some.values())
+    pairs = {(bytes(r.anc_ord), bytes(r.desc_ord)) for r in baselines.prepost_pairs(baselines.prepost(st_, "part", "name"), "part", "name").collect()}
+    ids = lambda t: st_.catalog.ids(lambda r: r.tag == t)
+    assert pairs == {(bytes(r.anc_ord), bytes(r.desc_ord)) for r in structural.join(st_.at(ids("part")), st_.at(ids("name")), st_.catalog, ids("part"), ids("name")).collect()}
